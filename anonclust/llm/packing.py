@@ -31,10 +31,12 @@ from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 SEQUENCE = 4096
 END_ID = 2
 FILL = 512
-MEMO = 300_000
+MEMO = 800_000
 MEMO_CHARS = 40
 #: white space of str.split() that the tokenizer's own class doesn't hold
 _ODD_SPACE = re.compile("[\x1c-\x1f]")
+#: the tokenizer's own pre-token pattern, for lower-case ASCII
+_ASCII_PIECES = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-z]+|[0-9]|[^\sa-z0-9]+")
 
 
 def model_path(name: str = "word_bpe_49k.json") -> str:
@@ -55,40 +57,59 @@ class Encoder:
         self.tokenizer = Tokenizer.from_file(path)
         self.special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.memo: dict[str, bytes] = {}
+        self.words: dict[str, bytes] = {}
 
-    def learn(self, chunks: list[str]) -> dict[str, bytes]:
+    def library(self, chunks: list[str]) -> dict[str, bytes]:
         """Ids of distinct chunks, encoded joined by blanks and cut again by offsets."""
         out = {}
         for at in range(0, len(chunks), 4096):
             some = chunks[at : at + 4096]
             got = self.tokenizer.encode(" ".join(some), add_special_tokens=False)
-            ids = np.array(got.ids, "<u4")
-            first = np.fromiter((o[0] for o in got.offsets), np.int64, len(ids))
+            ids = np.array(got.ids, "<u4").tobytes()
+            first = np.fromiter((o[0] for o in got.offsets), np.int64, len(ids) // 4)
             starts = np.cumsum([0, *(len(c) + 1 for c in some)])
-            cuts = np.searchsorted(first, starts).tolist()
-            out.update((c, ids[cuts[k] : cuts[k + 1]].tobytes()) for k, c in enumerate(some))
+            cuts = (4 * np.searchsorted(first, starts)).tolist()
+            out.update(zip(some, (ids[a:b] for a, b in zip(cuts, cuts[1:]))))
+        return out
+
+    def learn(self, chunks: set[str]) -> dict[str, bytes]:
+        """Ids of new chunks; an ASCII chunk is put together from its lower-case pre-tokens."""
+        plain = {c: _ASCII_PIECES.findall(c.lower()) for c in chunks if c.isascii()}
+        if len(self.words) > MEMO:
+            self.words = {}
+        known = self.words
+        fresh = {w for ws in plain.values() for w in ws if w not in known}
+        found = self.library([*fresh, *(c for c in chunks if c not in plain)])
+        known.update((w, found[w]) for w in fresh if len(w) <= MEMO_CHARS)
+        get = lambda w: known.get(w) or found[w]
+        out = {c: b"".join(map(get, ws)) for c, ws in plain.items()}
+        out.update((c, found[c]) for c in chunks if c not in plain)
         return out
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
-        split: list[list[str] | None] = []
-        new: set[str] = set()
+        if len(self.memo) > MEMO:
+            self.memo = {}
+        known, look = self.memo, self.memo.get
+        out: list = []
+        holes: list[tuple[list, list[int], list[str]]] = []
         for t in texts:
             t = t or ""
             if _ODD_SPACE.search(t) or any(s in t for s in self.special):
-                split.append(None)
-            else:
-                split.append(t.split())
-                new.update(split[-1])
-        known = self.memo
-        if len(known) > MEMO:
-            known = self.memo = {}
-        fresh = self.learn([c for c in new if c not in known])
-        if fresh:
-            short = {c: v for c, v in fresh.items() if len(c) <= MEMO_CHARS}
-            known.update(short)
-        look = known if len(fresh) == 0 or len(short) == len(fresh) else known | fresh
-        get = look.__getitem__
-        return [b"".join(map(get, s)) if s is not None else np.array(self.tokenizer.encode(t, add_special_tokens=False).ids, "<u4").tobytes() for s, t in zip(split, texts)]
+                out.append([np.array(self.tokenizer.encode(t, add_special_tokens=False).ids, "<u4").tobytes()])
+                continue
+            chunks = t.split()
+            parts = list(map(look, chunks))
+            out.append(parts)
+            if None in parts:
+                at = [k for k, p in enumerate(parts) if p is None]
+                holes.append((parts, at, [chunks[k] for k in at]))
+        if holes:
+            fresh = self.learn({c for _, _, missing in holes for c in missing})
+            for parts, at, missing in holes:
+                for k, c in zip(at, missing):
+                    parts[k] = fresh[c]
+            known.update((c, v) for c, v in fresh.items() if len(c) <= MEMO_CHARS)
+        return [b"".join(parts) for parts in out]
 
 
 _kept: dict[str, Encoder] = {}
