@@ -6,9 +6,10 @@ bands are tuned for a recall of at least ``RECALL`` at the similarity threshold.
 
 Colliding texts are verified by exact Jaccard of five-word shingle sets, without
 making all pairs of a bucket: first each member against the bucket's smallest
-text; then, only for buckets whose members fall into several components, the
-members outside the bucket's largest component against the members of other
-components.  A pair inside one component adds nothing to it, so no component
+text; then, for buckets whose members fall into several components, each member
+against a few members of other components, chosen by hash; and at last, for the
+buckets that are still split, the members outside the largest component against
+all members of other components.  A pair inside one component adds nothing to it, so no component
 that all colliding pairs would give is lost.  Classes that reach two documents
 are returned, one row per occurrence; the first occurrence is kept.
 
@@ -33,6 +34,9 @@ SHINGLE = 5
 SIMILARITY = 0.8
 RECALL = 0.999
 ROWS = 4
+#: rounds of probing before the exhaustive step, and members probed a bucket and round
+ROUNDS = 2
+PROBES = 4
 _U = np.uint64
 
 
@@ -143,6 +147,17 @@ def passage_texts(docs: DataFrame, holders: DataFrame) -> DataFrame:
     return cut.groupBy("pid").agg(F.max("passage").alias("passage"))
 
 
+def _split_buckets(members: DataFrame, links: DataFrame) -> DataFrame:
+    """Members (key, pid, root, main) of the buckets that hold several components; main: the largest."""
+    from anonclust.llm.base import write
+
+    roots = write(connected_components(links), "roots").read()
+    rooted = members.select("key", "pid").join(roots, F.col("pid") == F.col("node"), "left").select("key", "pid", F.coalesce("root", "pid").alias("root"))
+    sizes = rooted.groupBy("key", "root").agg(F.count("*").alias("c"))
+    largest = sizes.groupBy("key").agg(F.max(F.struct("c", "root")).alias("x"), F.count("*").alias("parts")).where("parts > 1").select("key", F.col("x.root").alias("main"))
+    return write(rooted.join(largest, "key"), "split").read()
+
+
 def classes(docs: DataFrame, similarity: float = SIMILARITY, min_words: int = MIN_WORDS) -> DataFrame:
     """One row per paragraph occurrence in a class that reaches two documents."""
     from anonclust.llm.base import write
@@ -159,11 +174,13 @@ def classes(docs: DataFrame, similarity: float = SIMILARITY, min_words: int = MI
     texts = write(passage_texts(docs, holders), "passages").read()
     first = members.where("pid <> least").select(F.col("least").alias("a"), F.col("pid").alias("b")).distinct()
     links = write(_verified(first, texts, similarity), "links").read()
-    roots = write(connected_components(links), "roots").read()
-    rooted = members.select("key", "pid").join(roots, F.col("pid") == F.col("node"), "left").select("key", "pid", F.coalesce("root", "pid").alias("root"))
-    sizes = rooted.groupBy("key", "root").agg(F.count("*").alias("c"))
-    largest = sizes.groupBy("key").agg(F.max(F.struct("c", "root")).alias("x"), F.count("*").alias("parts")).where("parts > 1").select("key", F.col("x.root").alias("main"))
-    split = write(rooted.join(largest, "key"), "split").read()
+    for seed in range(ROUNDS):
+        split = _split_buckets(members, links)
+        probes = split.groupBy("key").agg(*[F.min_by(F.struct("pid", "root"), F.xxhash64("pid", F.lit(seed * PROBES + k))).alias(f"p{k}") for k in range(PROBES)])
+        tried = split.join(probes.select("key", F.array_distinct(F.array(*[f"p{k}" for k in range(PROBES)])).alias("probes")), "key")
+        pairs = tried.select("pid", F.explode(F.filter("probes", lambda x: x["root"] != F.col("root"))).alias("x")).select(F.least("pid", "x.pid").alias("a"), F.greatest("pid", "x.pid").alias("b")).distinct()
+        links = write(links.union(_verified(pairs, texts, similarity)), "links").read()
+    split = _split_buckets(members, links)
     minor = split.where("root <> main").select("key", F.col("pid").alias("a"), F.col("root").alias("ra"))
     cross = minor.join(split.select("key", F.col("pid").alias("b"), F.col("root").alias("rb")), "key").where("ra <> rb").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
     more = write(links.union(_verified(cross, texts, similarity)), "links").read()
