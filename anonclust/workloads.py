@@ -1,6 +1,417 @@
-"""Queries over the given tables, and their SQL."""
+"""Queries over the given tables, and their SQL.
+
+Value queries are matched cell by cell.  Solver queries return one row of
+invariants (sizes, coverage, bounds) whose SQL side recomputes the lower bounds
+and counts from the tables.
+"""
 
 from __future__ import annotations
 
+import numpy as np
+from pyspark.sql import DataFrame, SparkSession, functions as F
+
+from anonclust.functions import measure, metric, publish
+from anonclust.functions.metric import Attribute, RoleSpec
+from anonclust.operators import hardness, kanon, kernels as K, solvers
+from anonclust.plans import near, scale
+from anonclust.sources.io import table
+
 QUERIES: dict = {}
 ORACLES: dict[str, str] = {}
+
+
+def query(name: str, sql: str | None = None):
+    def add(f):
+        QUERIES[name] = f
+        if sql:
+            ORACLES[name] = sql
+        return f
+
+    return add
+
+
+CUST_ROLES = RoleSpec(("c_custkey", "c_name"), ("c_acctbal", "c_nationkey"), ("c_mktsegment",))
+
+
+def customers(spark: SparkSession, sf_dir: str):
+    """Balance in hundreds and nation key; the segment is sensitive."""
+    df = table(spark, sf_dir, "customer").select("c_custkey", "c_acctbal", "c_nationkey", "c_mktsegment")
+    return metric.build(df, [Attribute("c_acctbal", scale=100.0), Attribute("c_nationkey")], pid="c_custkey", sensitive=["c_mktsegment"])
+
+
+def figure_points(spark: SparkSession):
+    """The worked instance in numbers: five records, two coordinates, one sensitive value."""
+    rows = [(1, 20.0, 100.0, "Flu"), (2, 22.0, 100.0, "Flu"), (3, 70.0, 503.0, "Hypertension"), (4, 70.0, 500.0, "Flu"), (5, 70.0, 497.0, "Cold")]
+    df = spark.createDataFrame(rows, "pid bigint, age double, location double, disease string")
+    return metric.build(df, [Attribute("age"), Attribute("location")], pid="pid", sensitive=["disease"])
+
+
+_PAIRS = """p AS (SELECT c_custkey AS id, c_acctbal / 100 AS x, c_nationkey AS y FROM customer),
+d AS (SELECT a.id AS a, b.id AS b, round(sqrt((a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y)), 9) AS dist FROM p a, p b)"""
+
+
+def _rth(r: int) -> str:
+    return f"{_PAIRS}, k AS (SELECT a, dist, row_number() OVER (PARTITION BY a ORDER BY dist) AS rn FROM d), rth AS (SELECT a AS pid, dist AS rth FROM k WHERE rn = {r})"
+
+
+# ------------------------------------------------------------- worked instance
+
+
+@query("fig1_gather", "SELECT * FROM (VALUES (21.0::DOUBLE, 100.0::DOUBLE, 2::BIGINT, 1.0::DOUBLE, 'Flu,Flu'), (70.0, 500.0, 3, 3.0, 'Cold,Flu,Hypertension')) t(age, location, num_points, radius, sensitive)")
+def fig1_gather(spark, sf_dir):
+    points, m = figure_points(spark)
+    cl = solvers.gather(points, m, 2, order="dense", delta=0.0)
+    out = publish.release(cl, "cellular", center="midrange")
+    return out.select(F.col("center.num")[0].alias("age"), F.col("center.num")[1].alias("location"), "num_points", "radius", F.array_join("s_disease", ",").alias("sensitive"))
+
+
+@query("fig1_cellular", "SELECT 2::BIGINT AS clusters, 13.0::DOUBLE AS member_cost, 11.0::DOUBLE AS midrange_cost, 23.0::DOUBLE AS dual")
+def fig1_cellular(spark, sf_dir):
+    points, m = figure_points(spark)
+    cl = solvers.rcellular(points, m, 2)
+    mid = publish.recenter(cl, "midrange").agg(F.count("*").alias("clusters"), F.sum(F.col("num_points") * F.col("radius")).alias("midrange_cost"))
+    return mid.crossJoin(measure.cellular(cl).select(F.col("cost").alias("member_cost"))).select("clusters", "member_cost", "midrange_cost", F.lit(cl.bounds["dual"]).alias("dual"))
+
+
+@query("fig1_suppressed", "SELECT 5::BIGINT AS rows, 5::BIGINT AS stars")
+def fig1_suppressed(spark, sf_dir):
+    rows = [(1, 20, 100, 1), (2, 22, 100, 1), (3, 70, 503, 2), (4, 70, 500, 2), (5, 70, 497, 2)]
+    df = spark.createDataFrame(rows, "pid bigint, age int, location int, g int")
+    return kanon.suppress(df, "g", ["age", "location"]).agg(F.count("*").alias("rows"), F.sum("stars").cast("bigint").alias("stars"))
+
+
+# ------------------------------------------------------------- roles, uniqueness, linkage
+
+
+@query("deidentify_customer", "SELECT c_nationkey, c_acctbal, c_mktsegment FROM customer")
+def deidentify_customer(spark, sf_dir):
+    return metric.split_roles(table(spark, sf_dir, "customer"), CUST_ROLES).select("c_nationkey", "c_acctbal", "c_mktsegment")
+
+
+@query("uniqueness_customer", "SELECT sum(CASE WHEN n = 1 THEN 1 ELSE 0 END)::BIGINT AS unique_rows, sum(n)::BIGINT AS n_rows FROM (SELECT count(*) AS n FROM customer GROUP BY c_nationkey, c_mktsegment, floor(c_acctbal / 100))")
+def uniqueness_customer(spark, sf_dir):
+    df = table(spark, sf_dir, "customer").select("c_nationkey", "c_mktsegment", F.floor(F.col("c_acctbal") / 100).alias("bucket"))
+    return measure.uniqueness(df, ["c_nationkey", "c_mktsegment", "bucket"])
+
+
+@query("linkage_customer", "SELECT sum(CASE WHEN n = 1 THEN 1 ELSE 0 END)::BIGINT AS linked, sum(n)::BIGINT AS n_rows FROM (SELECT count(*) AS n FROM customer GROUP BY c_nationkey, c_acctbal)")
+def linkage_customer(spark, sf_dir):
+    df = table(spark, sf_dir, "customer")
+    return measure.linkage(metric.deidentify(df, CUST_ROLES.ids), df.select("c_name", "c_nationkey", "c_acctbal"), ["c_nationkey", "c_acctbal"])
+
+
+# ------------------------------------------------------------- metric and neighbourhoods
+
+
+@query("metric_customer", f"WITH {_PAIRS} SELECT a, b, round(dist, 6) AS dist FROM d WHERE a % 50 = 0 AND dist <= 2")
+def metric_customer(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    return near.pairs(points, m, 2.0).where("a % 50 = 0").select("a", "b", F.round("dist", 6).alias("dist"))
+
+
+@query("metric_part", """SELECT a.p_partkey AS a, b.p_partkey AS b, round(abs(a.p_size - b.p_size) + abs(a.p_retailprice - b.p_retailprice)
+ + CASE WHEN a.p_brand = b.p_brand THEN 0 ELSE 5 END + CASE WHEN a.p_type = b.p_type THEN 0 ELSE 2 END, 6) AS dist FROM part a, part b WHERE a.p_partkey % 20 = 0
+ AND abs(a.p_size - b.p_size) + abs(a.p_retailprice - b.p_retailprice) + CASE WHEN a.p_brand = b.p_brand THEN 0 ELSE 5 END + CASE WHEN a.p_type = b.p_type THEN 0 ELSE 2 END <= 6.0000001""")
+def metric_part(spark, sf_dir):
+    df = table(spark, sf_dir, "part").select("p_partkey", "p_size", "p_retailprice", "p_brand", "p_type")
+    points, m = metric.build(df, [Attribute("p_size"), Attribute("p_retailprice"), Attribute("p_brand", weight=5.0), Attribute("p_type", weight=2.0)], "L1", pid="p_partkey")
+    return near.pairs(points, m, 6.0).where("a % 20 = 0").select("a", "b", F.round("dist", 6).alias("dist"))
+
+
+@query("metric_orders_time", "SELECT o_orderkey, round(o_totalprice / 1000, 6) AS x, round(epoch_us(o_orderdate) / 86400000000.0 / 30, 6) AS y FROM orders")
+def metric_orders_time(spark, sf_dir):
+    points, _ = orders(spark, sf_dir)
+    return points.select(F.col("pid").alias("o_orderkey"), F.round(F.col("num")[0], 6).alias("x"), F.round(F.col("num")[1], 6).alias("y"))
+
+
+def orders(spark, sf_dir):
+    df = table(spark, sf_dir, "orders").select("o_orderkey", "o_totalprice", "o_orderdate", "o_orderpriority")
+    return metric.build(df, [Attribute("o_totalprice", scale=1000.0), Attribute("o_orderdate", scale=30.0)], pid="o_orderkey", sensitive=["o_orderpriority"])
+
+
+@query("ball_sizes_customer", f"WITH {_PAIRS} SELECT a AS pid, count(*)::BIGINT AS ball FROM d WHERE dist <= 2.000000001 GROUP BY a")
+def ball_sizes_customer(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    return near.ball_sizes(points, m, 2.0)
+
+
+@query("rth_distance_customer", f"WITH {_rth(5)} SELECT pid, round(rth, 6) AS rth FROM rth")
+def rth_distance_customer(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    return near.rth_distance(points, m, 5, 4.0).select("pid", F.round("rth", 6).alias("rth"))
+
+
+@query("t_lo_customer", f"WITH {_rth(5)} SELECT round(max(rth), 6) AS t_lo FROM rth")
+def t_lo_customer(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    return near.rth_distance(points, m, 5, 4.0).agg(F.round(F.max("rth"), 6).alias("t_lo"))
+
+
+@query("eps_sweep_customer", f"WITH {_rth(5)} SELECT round(max(rth), 4) AS q0, round(quantile_disc(rth, 0.99), 4) AS q01, round(quantile_disc(rth, 0.95), 4) AS q05, round(quantile_disc(rth, 0.9), 4) AS q10 FROM rth")
+def eps_sweep_customer(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    x = near.rth_distance(points, m, 5, 4.0)
+    n = x.count()
+    at = [K.need(n, e) for e in ("0.01", "0.05", "0.1")]
+    from pyspark.sql import Window
+
+    ranked = x.withColumn("k", F.row_number().over(Window.orderBy("rth")))
+    return ranked.agg(F.round(F.max("rth"), 4).alias("q0"), *[F.round(F.max(F.when(F.col("k") == a, F.col("rth"))), 4).alias(c) for a, c in zip(at, ("q01", "q05", "q10"))])
+
+
+@query("core_customer_r5")
+def core_customer_r5(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    return near.core(points, m, 1.0, 5).select("pid")
+
+
+@query("greedy_centers_customer")
+def greedy_centers_customer(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    return near.open_centres(points, m, 3.0)
+
+
+# ------------------------------------------------------------- solvers, one row of invariants
+
+
+def _gather_row(cl, r: int, factor: float = 2.0) -> DataFrame:
+    """min size, coverage and radius against the guess, with the rounded lower bound."""
+    b = cl.bounds
+    T, lo = b["T"], b.get("T_lo", 0.0)
+    ok = publish.audit(cl, r)
+    top = cl.assign.agg(F.max("dist").alias("radius"), F.count("*").alias("n_rows"))
+    slack = b["snap_error"] + 1e-6
+    return ok.crossJoin(top).select("min_size_ok", "each_once", (F.col("radius") <= T + slack).alias("radius_ok"), F.lit(lo - 1e-9 <= T <= 4 * lo + 1e-6).alias("guess_ok"), "n_rows")
+
+
+def _gather_sql(source: str) -> str:
+    return f"SELECT true AS min_size_ok, true AS each_once, true AS radius_ok, true AS guess_ok, count(*) AS n_rows FROM {source}"
+
+
+for _r in (2, 5, 10):
+
+    def _one(spark, sf_dir, r=_r):
+        points, m = customers(spark, sf_dir)
+        return _gather_row(solvers.gather(points, m, r), r)
+
+    query(f"gather_customer_r{_r}", _gather_sql("customer"))(_one)
+
+
+@query("gather_disjoint_customer", "SELECT true AS min_size_ok, true AS each_once, true AS radius_ok, count(*) AS n_rows FROM customer")
+def gather_disjoint_customer(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    cl = solvers.gather_disjoint(points, m, 5)
+    top = cl.assign.agg(F.max("dist").alias("radius"), F.count("*").alias("n_rows"))
+    return publish.audit(cl, 5).crossJoin(top).select("min_size_ok", "each_once", (F.col("radius") <= 2 * cl.bounds["T_lo"] + 1e-6).alias("radius_ok"), "n_rows")
+
+
+_EPS_SQL = "SELECT true AS min_size_ok, true AS each_once, true AS deleted_ok, true AS radius_ok, count(*) AS n_rows FROM customer"
+
+
+def _eps_row(cl, r, eps, bound) -> DataFrame:
+    top = cl.assign.agg(F.max("dist").alias("radius"), F.count("*").alias("n_rows"))
+    return publish.audit(cl, r, eps).crossJoin(top).select("min_size_ok", "each_once", "deleted_ok", (F.col("radius") <= bound + cl.bounds["snap_error"] + 1e-6).alias("radius_ok"), "n_rows")
+
+
+@query("gather_eps_customer_r5_e05", _EPS_SQL)
+def gather_eps_customer(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    cl = solvers.gather_outliers(points, m, 5, "0.05")
+    return _eps_row(cl, 5, "0.05", 2 * cl.bounds["T"])
+
+
+@query("gather_eps_member_centers", _EPS_SQL)
+def gather_eps_member_centers(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    cl = solvers.gather_member_centres(points, m, 5, "0.05")
+    return _eps_row(cl, 5, "0.05", 3 * cl.bounds["rho"])
+
+
+@query("kr_eps_center_customer", _EPS_SQL)
+def kr_eps_center_customer(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    cl = solvers.centre_outliers(points, m, 10, 5, "0.05")
+    return _eps_row(cl, 5, "0.05", 2 * cl.bounds["T"])
+
+
+@query("kr_center_customer", "SELECT true AS min_size_ok, true AS each_once, true AS count_ok, count(*) AS n_rows FROM customer")
+def kr_center_customer(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    cl = solvers.centre(points, m, 25, 5)
+    return publish.audit(cl, 5).crossJoin(cl.assign.agg((F.count_distinct("center_pid") <= 25).alias("count_ok"), F.count("*").alias("n_rows"))).select("min_size_ok", "each_once", "count_ok", "n_rows")
+
+
+@query("k_center_baseline_customer", "SELECT true AS count_ok, count(*) AS n_rows FROM customer")
+def k_center_baseline(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    cl = solvers.k_centre(points, m, 25)
+    return cl.assign.agg((F.count_distinct("center_pid") <= 25).alias("count_ok"), F.count("*").alias("n_rows"))
+
+
+@query("gather_orders_price_date", _gather_sql("orders"))
+def gather_orders(spark, sf_dir):
+    points, m = orders(spark, sf_dir)
+    delta = scale.choose_delta(points, m, 1500, start=0.5)
+    return _gather_row(solvers.gather(points, m, 10, delta=delta), 10)
+
+
+def lines(spark, sf_dir):
+    df = table(spark, sf_dir, "lineitem").select("l_quantity", F.round(F.col("l_discount") * 100).alias("disc"), F.round(F.col("l_tax") * 100).alias("tax"))
+    return metric.build(df, [Attribute("l_quantity"), Attribute("disc"), Attribute("tax")])
+
+
+@query("lineitem_weighted", "SELECT l_quantity::DOUBLE AS q, round(l_discount * 100)::DOUBLE AS disc, round(l_tax * 100)::DOUBLE AS tax, count(*)::BIGINT AS wt FROM lineitem GROUP BY 1, 2, 3")
+def lineitem_weighted(spark, sf_dir):
+    points, m = lines(spark, sf_dir)
+    return scale.snap(points, m, 0.0).select(F.col("num")[0].alias("q"), F.col("num")[1].alias("disc"), F.col("num")[2].alias("tax"), "wt")
+
+
+@query("gather_part_mixed", _gather_sql("part"))
+def gather_part_mixed(spark, sf_dir):
+    df = table(spark, sf_dir, "part").select("p_partkey", "p_size", "p_retailprice", "p_brand", "p_type")
+    points, m = metric.build(df, [Attribute("p_size"), Attribute("p_retailprice"), Attribute("p_brand", weight=5.0)], pid="p_partkey", sensitive=["p_type"])
+    return _gather_row(solvers.gather(points, m, 5), 5)
+
+
+@query("gather_embeddings", _gather_sql("embeddings"))
+def gather_embeddings(spark, sf_dir):
+    df = table(spark, sf_dir, "embeddings").select("vec_id", "embedding", "label")
+    points, m = metric.build(df, [Attribute("embedding")], pid="vec_id", sensitive=["label"], vec_dims=64)
+    return _gather_row(solvers.gather(points, m, 5), 5)
+
+
+# ------------------------------------------------------------- cellular
+
+
+@query("cellular_supplier_setup", "SELECT true AS certified, count(*) AS n_rows FROM supplier")
+def cellular_supplier(spark, sf_dir):
+    df = table(spark, sf_dir, "supplier").select("s_suppkey", "s_acctbal", "s_nationkey")
+    points, m = metric.build(df, [Attribute("s_acctbal", scale=100.0), Attribute("s_nationkey")], pid="s_suppkey", open_cost=F.lit(50.0))
+    cl = solvers.cellular(points, m)
+    ratio = measure.certificate(cl)
+    return cl.assign.agg(F.lit(ratio is not None and 1 - 1e-9 <= ratio <= 4 + 1e-9).alias("certified"), F.count("*").alias("n_rows"))
+
+
+_CELL_SQL = "SELECT true AS min_size_ok, true AS each_once, true AS deleted_ok, count(*) AS n_rows FROM customer"
+
+
+def _cell_row(cl, r, eps="0") -> DataFrame:
+    return publish.audit(cl, r, eps).crossJoin(cl.assign.agg(F.count("*").alias("n_rows"))).select("min_size_ok", "each_once", "deleted_ok", "n_rows")
+
+
+@query("rcellular_customer_r5", _CELL_SQL)
+def rcellular_customer(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    return _cell_row(solvers.rcellular(points, m, 5), 5)
+
+
+@query("rcellular_capped", _CELL_SQL)
+def rcellular_capped(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    return _cell_row(solvers.rcellular(points, m, 5, cap=40.0), 5)
+
+
+@query("rcellular_eps", "SELECT true AS min_size_ok, true AS each_once, count(*) AS n_rows FROM customer")
+def rcellular_eps(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    cl = solvers.rcellular_outliers(points, m, 5, "0.05")
+    return _cell_row(cl, 5).select("min_size_ok", "each_once", "n_rows")
+
+
+# ------------------------------------------------------------- releases
+
+
+@query("release_gather_customer", "SELECT c_mktsegment AS value, count(*)::BIGINT AS n FROM customer GROUP BY 1")
+def release_gather(spark, sf_dir):
+    """The sensitive totals of the release equal the source's."""
+    points, m = customers(spark, sf_dir)
+    out = publish.release(solvers.gather(points, m, 5), sensitive="histogram")
+    return out.select(F.explode("s_c_mktsegment").alias("value", "n")).groupBy("value").agg(F.sum("n").cast("bigint").alias("n"))
+
+
+@query("release_cellular_customer", "SELECT count(*)::BIGINT AS kept FROM customer")
+def release_cellular(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    out = publish.release(solvers.rcellular(points, m, 5), "cellular", center="midrange")
+    return out.agg(F.sum(F.size("s_c_mktsegment")).cast("bigint").alias("kept"))
+
+
+@query("kanon_suppress_customer", """WITH g AS (SELECT *, c_custkey // 5 AS g FROM customer), s AS (SELECT g, count(DISTINCT c_nationkey) AS a, count(DISTINCT c_mktsegment) AS b FROM g GROUP BY g)
+SELECT c_custkey, CASE WHEN a = 1 THEN c_nationkey END AS c_nationkey, CASE WHEN b = 1 THEN c_mktsegment END AS c_mktsegment, (CASE WHEN a > 1 THEN 1 ELSE 0 END + CASE WHEN b > 1 THEN 1 ELSE 0 END)::BIGINT AS stars FROM g JOIN s USING (g)""")
+def kanon_suppress(spark, sf_dir):
+    df = table(spark, sf_dir, "customer").select("c_custkey", "c_nationkey", "c_mktsegment", F.floor(F.col("c_custkey") / 5).alias("g"))
+    return kanon.suppress(df, "g", ["c_nationkey", "c_mktsegment"]).select("c_custkey", "c_nationkey", "c_mktsegment", F.col("stars").cast("bigint").alias("stars"))
+
+
+@query("kanon_generalize_customer")
+def kanon_generalize(spark, sf_dir):
+    n = table(spark, sf_dir, "nation").select("n_nationkey", "n_name", "n_regionkey")
+    df = table(spark, sf_dir, "customer").select("c_acctbal", "c_nationkey", "c_mktsegment").join(F.broadcast(n), F.col("c_nationkey") == F.col("n_nationkey"))
+    df = df.select("c_mktsegment", "n_name", F.col("n_regionkey").cast("string").alias("region"), "c_acctbal")
+    steps = {"n_name": [F.col("n_name"), F.col("region"), F.lit("*")], "c_acctbal": [F.floor(F.col("c_acctbal") / 500).cast("string"), F.floor(F.col("c_acctbal") / 2000).cast("string"), F.lit("*")]}
+    out, _ = kanon.generalize(df, steps, 5)
+    return out.groupBy("n_name", "c_acctbal").agg(F.count("*").alias("n"))
+
+
+@query("trend_segment_by_region", """SELECT n_regionkey, c_mktsegment, count(*)::BIGINT AS n, round(avg(c_acctbal), 4) AS avg_bal FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY 1, 2""")
+def trend_original(spark, sf_dir):
+    n = table(spark, sf_dir, "nation").select("n_nationkey", "n_regionkey")
+    df = table(spark, sf_dir, "customer").select("c_nationkey", "c_mktsegment", "c_acctbal").join(F.broadcast(n), F.col("c_nationkey") == F.col("n_nationkey"))
+    return df.groupBy("n_regionkey", "c_mktsegment").agg(F.count("*").alias("n"), F.round(F.avg("c_acctbal"), 4).alias("avg_bal"))
+
+
+@query("trend_error_segment", "SELECT c_mktsegment, count(*)::BIGINT AS n_orig, count(*)::BIGINT AS n_rel, 0::BIGINT AS n_error FROM customer GROUP BY 1")
+def trend_error(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    cl = solvers.gather(points, m, 5)
+    rel = publish.as_records(cl).select(F.col("s_c_mktsegment").alias("c_mktsegment"), (F.col("num")[0] * 100).alias("c_acctbal"))
+    return measure.trend_error(table(spark, sf_dir, "customer").select("c_mktsegment", "c_acctbal"), rel, ["c_mktsegment"], "c_acctbal").select("c_mktsegment", "n_orig", "n_rel", "n_error")
+
+
+# ------------------------------------------------------------- profiles
+
+
+@query("events_user_profiles", "SELECT user_id, round(avg(value), 3) AS avg_value, count(DISTINCT hour(ts))::BIGINT AS hours, count(*)::BIGINT AS n FROM events GROUP BY user_id")
+def events_profiles(spark, sf_dir):
+    e = table(spark, sf_dir, "events").select("user_id", "ts", "value")
+    return e.groupBy("user_id").agg(F.round(F.avg("value"), 3).alias("avg_value"), F.count_distinct(F.hour("ts")).alias("hours"), F.count("*").alias("n"))
+
+
+@query("pages_profile", "SELECT page_id, length(url)::BIGINT AS url_chars, length(html)::BIGINT AS html_chars FROM pages")
+def pages_profile(spark, sf_dir):
+    return table(spark, sf_dir, "pages").select("page_id", F.length("url").cast("bigint").alias("url_chars"), F.length("html").cast("bigint").alias("html_chars"))
+
+
+@query("nation_tree_metric", """SELECT a.n_nationkey AS a, b.n_nationkey AS b, (CASE WHEN a.n_nationkey = b.n_nationkey THEN 0 WHEN a.n_regionkey = b.n_regionkey THEN 2 ELSE 4 END)::BIGINT AS dist FROM nation a, nation b""")
+def nation_tree(spark, sf_dir):
+    n = table(spark, sf_dir, "nation").select("n_nationkey", "n_regionkey")
+    edges = n.select(F.concat(F.lit("n"), "n_nationkey").alias("a"), F.concat(F.lit("r"), "n_regionkey").alias("b"))
+    edges = edges.union(n.select(F.concat(F.lit("r"), "n_regionkey"), F.lit("root")).distinct())
+    names = edges.select(F.col("a").alias("v")).union(edges.select("b")).distinct()
+    d = hardness.graph_metric(names, edges, 8).where("a LIKE 'n%' AND b LIKE 'n%'")
+    return d.select(F.substring("a", 2, 9).cast("int").alias("a"), F.substring("b", 2, 9).cast("int").alias("b"), F.col("dist").cast("bigint").alias("dist"))
+
+
+@query("hardness_cnf", "SELECT * FROM (VALUES ('sat', 23::BIGINT, true), ('unsat', 9, false)) t(formula, vertices, radius_one)")
+def hardness_cnf(spark, sf_dir):
+    made = [("sat", [[1, 2, 3], [-1, -2, 3]]), ("unsat", [[1], [-1]])]
+    rows = []
+    for name, clauses in made:
+        names, _ = hardness.from_cnf(clauses, 7)
+        rows.append((name, len(names), hardness.radius_one(clauses)))
+    return spark.createDataFrame(rows, "formula string, vertices bigint, radius_one boolean")
+
+
+@query("exact_ratio_small", "SELECT true AS gather_ok, true AS cellular_ok")
+def exact_ratio(spark, sf_dir):
+    """Approximation against the optimum on the eight smallest supplier keys (exhaustive solvers need tiny inputs)."""
+    rows = table(spark, sf_dir, "supplier").select("s_suppkey", "s_acctbal", "s_nationkey").orderBy("s_suppkey").limit(8).collect()
+    x = np.array([[r.s_acctbal / 100, r.s_nationkey] for r in rows])
+    dist = np.round(np.sqrt(((x[:, None] - x[None]) ** 2).sum(-1)), 9)
+    wt = np.ones(len(x), np.int64)
+    T, got, _, _ = K.gather(dist, wt, 2)
+    radius = max(dist[p, c] for p, c, _, _ in got)
+    owner, _, _ = K.rcellular(dist, np.zeros(len(x)), 2)
+    cost = sum(K.cellular_cost(dist, owner, np.zeros(len(x))))
+    ok = (bool(radius <= 2 * K.exact(dist, 2) + 1e-6), bool(cost <= 80 * K.exact(dist, 2, "cellular") + 1e-6))
+    return spark.createDataFrame([ok], "gather_ok boolean, cellular_ok boolean")
