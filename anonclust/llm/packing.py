@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 SEQUENCE = 4096
 END_ID = 2
 FILL = 512
-MEMO = 800_000
+MEMO = 450_000
 MEMO_CHARS = 40
 #: white space of str.split() that the tokenizer's own class doesn't hold
 _ODD_SPACE = re.compile("[\x1c-\x1f]")
