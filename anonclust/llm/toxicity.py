@@ -26,8 +26,8 @@ from anonclust.llm import textcore as tc
 #: hashed dimension (bits)
 BITS = 20
 #: bound of the training sample
-MAX_TRAIN_ROWS = 16_000
-MAX_TRAIN_BYTES = 64_000_000
+MAX_TRAIN_ROWS = 12_000
+MAX_TRAIN_BYTES = 48_000_000
 EPOCHS = 2
 BATCH = 16
 ALPHA, BETA, L1, L2 = 0.1, 1.0, 5.0, 0.1
