@@ -14,7 +14,7 @@ from decimal import ROUND_CEILING, Decimal
 
 import numpy as np
 
-MAX_POINTS = 4000
+MAX_POINTS = 2000
 EPS = 1e-9
 
 
