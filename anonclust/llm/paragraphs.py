@@ -9,7 +9,9 @@ making all pairs of a bucket: first each member against the bucket's smallest
 text; then, for buckets whose members fall into several components, each member
 against a few members of other components, chosen by hash; and at last, for the
 buckets that are still split, the members outside the largest component against
-all members of other components.  A pair inside one component adds nothing to it, so no component
+all members of other components.  A pair inside one component adds nothing to it,
+and neither does a pair whose similarity an upper bound keeps under the threshold:
+shingles that no other such member holds are not shared with any.  So no component
 that all colliding pairs would give is lost.  Classes that reach two documents
 are returned, one row per occurrence; the first occurrence is kept.
 
@@ -147,17 +149,53 @@ def passage_texts(docs: DataFrame, holders: DataFrame) -> DataFrame:
     return cut.groupBy("pid").agg(F.max("passage").alias("passage"))
 
 
+def shared_counts(texts: DataFrame) -> DataFrame:
+    """(pid, n, c): the shingles of each of these texts, and how many of them another one may hold.
+
+    Shingles are told apart by 32 bits of their hashes; an agreement by chance only
+    raises ``c``, so it stays an upper bound.
+    """
+    from anonclust.llm.base import write
+
+    def run(batches):
+        for batch in batches:
+            data, offsets = tc.buffers(batch.column(1))
+            for lo, hi in tc.blocks(offsets):
+                _, _, h, counts = tc.words(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
+                sh, k = tc.shingles(h, counts, SHINGLE)
+                own = tc.owners(k)
+                order = np.lexsort((sh, own))
+                sh, own = sh[order], own[order]
+                fresh = np.ones(len(sh), bool)
+                fresh[1:] = (sh[1:] != sh[:-1]) | (own[1:] != own[:-1])
+                ends = np.concatenate([[0], np.cumsum(np.bincount(own[fresh], minlength=hi - lo))])
+                lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array((sh[fresh] >> _U(32)).astype(np.uint32).view(np.int32)))
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), lists], ["pid", "s"])
+
+    sets = write(texts.select("pid", "passage").mapInArrow(run, "pid bigint, s array<int>"), "shingles").read()
+    held = sets.select("pid", F.explode("s").alias("s")).groupBy("s").agg(F.min("pid").alias("pid"), F.count("*").alias("holders"))
+    alone = held.where("holders = 1").groupBy("pid").agg(F.count("*").alias("own"))
+    return sets.select("pid", F.size("s").alias("n")).join(alone, "pid", "left").select("pid", "n", (F.col("n") - F.coalesce("own", F.lit(0))).alias("c"))
+
+
 def _split_buckets(members: DataFrame, links: DataFrame) -> DataFrame:
-    """Members (key, pid, root, main) of the buckets that hold several components; main: the largest."""
+    """Members (key, pid, root, main, ...) of the buckets that hold several components; main: the largest."""
     from anonclust.llm.base import write
 
+    kept = [c for c in members.columns if c not in ("least", "root", "main")]
     roots = write(connected_components(links), "roots").read()
-    rooted = members.select("key", "pid").join(roots, F.col("pid") == F.col("node"), "left").select("key", "pid", F.coalesce("root", "pid").alias("root"))
-    sizes = rooted.groupBy("key", "root").agg(F.count("*").alias("c"))
-    largest = sizes.groupBy("key").agg(F.max(F.struct("c", "root")).alias("x"), F.count("*").alias("parts")).where("parts > 1").select("key", F.col("x.root").alias("main"))
+    rooted = members.select(*kept).join(roots, F.col("pid") == F.col("node"), "left").select(*kept, F.coalesce("root", "pid").alias("root"))
+    sizes = rooted.groupBy("key", "root").agg(F.count("*").alias("m"))
+    largest = sizes.groupBy("key").agg(F.max(F.struct("m", "root")).alias("x"), F.count("*").alias("parts")).where("parts > 1").select("key", F.col("x.root").alias("main"))
     return write(rooted.join(largest, "key"), "split").read()
 
 
+def _may_match(n, c, m, d, least: float):
+    """Whether sets of n and m shingles, c and d of them held by others, can be ``least`` alike."""
+    common = F.least(c, d)
+    return common >= F.lit(least) * (n + m - common)
+
+
 def classes(docs: DataFrame, similarity: float = SIMILARITY, min_words: int = MIN_WORDS) -> DataFrame:
     """One row per paragraph occurrence in a class that reaches two documents."""
     from anonclust.llm.base import write
@@ -174,15 +212,20 @@ def classes(docs: DataFrame, similarity: float = SIMILARITY, min_words: int = MI
     texts = write(passage_texts(docs, holders), "passages").read()
     first = members.where("pid <> least").select(F.col("least").alias("a"), F.col("pid").alias("b")).distinct()
     links = write(_verified(first, texts, similarity), "links").read()
+    apart = _split_buckets(members, links)
+    bounds = shared_counts(texts.join(apart.select("pid").distinct(), "pid", "left_semi"))
+    least = similarity - 1e-9
+    open_members = apart.join(bounds.where(F.col("c") >= least * F.col("n")), "pid").select("key", "pid", "n", "c")
+    open_members = write(open_members, "open").read()
     for seed in range(ROUNDS):
-        split = _split_buckets(members, links)
-        probes = split.groupBy("key").agg(*[F.min_by(F.struct("pid", "root"), F.xxhash64("pid", F.lit(seed * PROBES + k))).alias(f"p{k}") for k in range(PROBES)])
+        split = _split_buckets(open_members, links)
+        probes = split.groupBy("key").agg(*[F.min_by(F.struct("pid", "root", "n", "c"), F.xxhash64("pid", F.lit(seed * PROBES + k))).alias(f"p{k}") for k in range(PROBES)])
         tried = split.join(probes.select("key", F.array_distinct(F.array(*[f"p{k}" for k in range(PROBES)])).alias("probes")), "key")
-        pairs = tried.select("pid", F.explode(F.filter("probes", lambda x: x["root"] != F.col("root"))).alias("x")).select(F.least("pid", "x.pid").alias("a"), F.greatest("pid", "x.pid").alias("b")).distinct()
-        links = write(links.union(_verified(pairs, texts, similarity)), "links").read()
-    split = _split_buckets(members, links)
-    minor = split.where("root <> main").select("key", F.col("pid").alias("a"), F.col("root").alias("ra"))
-    cross = minor.join(split.select("key", F.col("pid").alias("b"), F.col("root").alias("rb")), "key").where("ra <> rb").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+        pairs = tried.select("pid", "root", "n", "c", F.explode("probes").alias("x")).where((F.col("x.root") != F.col("root")) & _may_match(F.col("n"), F.col("c"), F.col("x.n"), F.col("x.c"), least))
+        links = write(links.union(_verified(pairs.select(F.least("pid", "x.pid").alias("a"), F.greatest("pid", "x.pid").alias("b")).distinct(), texts, similarity)), "links").read()
+    split = _split_buckets(open_members, links)
+    minor = split.where("root <> main").select("key", *[F.col(c).alias(f"a_{c}") for c in ("pid", "root", "n", "c")])
+    cross = minor.join(split, "key").where((F.col("a_root") != F.col("root")) & _may_match(F.col("n"), F.col("c"), F.col("a_n"), F.col("a_c"), least)).select(F.least("a_pid", "pid").alias("a"), F.greatest("a_pid", "pid").alias("b")).distinct()
     more = write(links.union(_verified(cross, texts, similarity)), "links").read()
     final = connected_components(more)
     labelled = rows.join(final, rows["pid"] == final["node"], "left").select("doc_id", doc.alias("__doc"), "para", "start", "end", "n_words", F.coalesce("root", "pid").alias("root"))
