@@ -36,8 +36,8 @@ SHINGLE = 5
 SIMILARITY = 0.8
 RECALL = 0.999
 ROWS = 4
-#: rounds of probing before the exhaustive step, and members probed a bucket and round
-ROUNDS = 2
+#: rounds of probing before the prefix join, and members probed a bucket and round
+ROUNDS = 1
 PROBES = 4
 _U = np.uint64
 
@@ -149,13 +149,12 @@ def passage_texts(docs: DataFrame, holders: DataFrame) -> DataFrame:
     return cut.groupBy("pid").agg(F.max("passage").alias("passage"))
 
 
-def shared_counts(texts: DataFrame) -> DataFrame:
-    """(pid, n, c): the shingles of each of these texts, and how many of them another one may hold.
+def shingle_sets(texts: DataFrame) -> DataFrame:
+    """(pid, n, s): number of different shingles of each text, and 32 bits of their hashes.
 
-    Shingles are told apart by 32 bits of their hashes; an agreement by chance only
-    raises ``c``, so it stays an upper bound.
+    Different shingles that agree in these bits only make sets look more alike, so
+    what is derived from them stays an upper bound.
     """
-    from anonclust.llm.base import write
 
     def run(batches):
         for batch in batches:
@@ -172,18 +171,37 @@ def shared_counts(texts: DataFrame) -> DataFrame:
                 lists = pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array((sh[fresh] >> _U(32)).astype(np.uint32).view(np.int32)))
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, hi - lo), lists], ["pid", "s"])
 
-    sets = write(texts.select("pid", "passage").mapInArrow(run, "pid bigint, s array<int>"), "shingles").read()
-    held = sets.select("pid", F.explode("s").alias("s")).groupBy("s").agg(F.min("pid").alias("pid"), F.count("*").alias("holders"))
-    alone = held.where("holders = 1").groupBy("pid").agg(F.count("*").alias("own"))
-    return sets.select("pid", F.size("s").alias("n")).join(alone, "pid", "left").select("pid", "n", (F.col("n") - F.coalesce("own", F.lit(0))).alias("c"))
+    return texts.select("pid", "passage").mapInArrow(run, "pid bigint, s array<int>").select("pid", F.size("s").alias("n"), F.array_distinct("s").alias("s"))
+
+
+def _holders(sets: DataFrame) -> DataFrame:
+    return sets.select("pid", F.explode("s").alias("s")).groupBy("s").agg(F.min("pid").alias("pid"), F.count("*").alias("holders"))
+
+
+def shared_counts(sets: DataFrame) -> DataFrame:
+    """(pid, n, c): c of the n shingles of a text may be held by another one of ``sets``."""
+    alone = _holders(sets).where("holders = 1").groupBy("pid").agg(F.count("*").alias("own"))
+    return sets.select("pid", "n").join(alone, "pid", "left").select("pid", "n", (F.col("n") - F.coalesce("own", F.lit(0))).alias("c"))
+
 
+def prefixes(sets: DataFrame, chosen: DataFrame, least: float) -> DataFrame:
+    """(key, pid, n, c): shingles of which two ``chosen`` texts (pid, n, c) alike enough share one.
 
-def _split_buckets(members: DataFrame, links: DataFrame) -> DataFrame:
-    """Members (key, pid, root, main, ...) of the buckets that hold several components; main: the largest."""
+    Shingles are ordered by holders, rarest first; ``c`` here counts the shared ones
+    from this one on.
+    """
+    shared = _holders(sets).where("holders > 1").select("s", "holders")
+    flat = sets.select("pid", F.explode("s").alias("s")).join(chosen, "pid").join(shared, "s")
+    lists = flat.groupBy("pid", "n", "c").agg(F.sort_array(F.collect_list(F.struct("holders", "s"))).alias("order"))
+    length = F.col("n") - F.ceil(F.lit(least) * F.col("n")) + 1 - (F.col("n") - F.col("c"))
+    return lists.where(length > 0).select("pid", "n", "c", F.posexplode(F.slice("order", F.lit(1), length.cast("int"))).alias("i", "x")).select(F.col("x.s").alias("key"), "pid", "n", (F.col("c") - F.col("i")).alias("c"))
+
+
+def _split_groups(members: DataFrame, roots: DataFrame) -> DataFrame:
+    """Members (key, pid, root, main, ...) of the groups that hold several components; main: the largest."""
     from anonclust.llm.base import write
 
     kept = [c for c in members.columns if c not in ("least", "root", "main")]
-    roots = write(connected_components(links), "roots").read()
     rooted = members.select(*kept).join(roots, F.col("pid") == F.col("node"), "left").select(*kept, F.coalesce("root", "pid").alias("root"))
     sizes = rooted.groupBy("key", "root").agg(F.count("*").alias("m"))
     largest = sizes.groupBy("key").agg(F.max(F.struct("m", "root")).alias("x"), F.count("*").alias("parts")).where("parts > 1").select("key", F.col("x.root").alias("main"))
@@ -191,7 +209,7 @@ def _split_buckets(members: DataFrame, links: DataFrame) -> DataFrame:
 
 
 def _may_match(n, c, m, d, least: float):
-    """Whether sets of n and m shingles, c and d of them held by others, can be ``least`` alike."""
+    """Whether sets of n and m shingles, at most c and d of them in common with others, can be ``least`` alike."""
     common = F.least(c, d)
     return common >= F.lit(least) * (n + m - common)
 
@@ -212,18 +230,21 @@ def classes(docs: DataFrame, similarity: float = SIMILARITY, min_words: int = MI
     texts = write(passage_texts(docs, holders), "passages").read()
     first = members.where("pid <> least").select(F.col("least").alias("a"), F.col("pid").alias("b")).distinct()
     links = write(_verified(first, texts, similarity), "links").read()
-    apart = _split_buckets(members, links)
-    bounds = shared_counts(texts.join(apart.select("pid").distinct(), "pid", "left_semi"))
+    roots = write(connected_components(links), "roots").read()
+    apart = _split_groups(members, roots)
+    sets = write(shingle_sets(texts.join(apart.select("pid").distinct(), "pid", "left_semi")), "shingles").read()
     least = similarity - 1e-9
-    open_members = apart.join(bounds.where(F.col("c") >= least * F.col("n")), "pid").select("key", "pid", "n", "c")
+    open_members = apart.join(shared_counts(sets).where(F.col("c") >= least * F.col("n")), "pid").select("key", "pid", "n", "c")
     open_members = write(open_members, "open").read()
     for seed in range(ROUNDS):
-        split = _split_buckets(open_members, links)
+        split = _split_groups(open_members, roots)
         probes = split.groupBy("key").agg(*[F.min_by(F.struct("pid", "root", "n", "c"), F.xxhash64("pid", F.lit(seed * PROBES + k))).alias(f"p{k}") for k in range(PROBES)])
         tried = split.join(probes.select("key", F.array_distinct(F.array(*[f"p{k}" for k in range(PROBES)])).alias("probes")), "key")
         pairs = tried.select("pid", "root", "n", "c", F.explode("probes").alias("x")).where((F.col("x.root") != F.col("root")) & _may_match(F.col("n"), F.col("c"), F.col("x.n"), F.col("x.c"), least))
         links = write(links.union(_verified(pairs.select(F.least("pid", "x.pid").alias("a"), F.greatest("pid", "x.pid").alias("b")).distinct(), texts, similarity)), "links").read()
-    split = _split_buckets(open_members, links)
+        roots = write(connected_components(links), "roots").read()
+    chosen = _split_groups(open_members, roots).select("pid", "n", "c").distinct()
+    split = _split_groups(prefixes(sets, chosen, least), roots)
     minor = split.where("root <> main").select("key", *[F.col(c).alias(f"a_{c}") for c in ("pid", "root", "n", "c")])
     cross = minor.join(split, "key").where((F.col("a_root") != F.col("root")) & _may_match(F.col("n"), F.col("c"), F.col("a_n"), F.col("a_c"), least)).select(F.least("a_pid", "pid").alias("a"), F.greatest("a_pid", "pid").alias("b")).distinct()
     more = write(links.union(_verified(cross, texts, similarity)), "links").read()
