@@ -7,11 +7,12 @@ bands are tuned for a recall of at least ``RECALL`` at the similarity threshold.
 Colliding texts are verified by exact Jaccard of five-word shingle sets, without
 making all pairs of a bucket: first each member against the bucket's smallest
 text; then, for buckets whose members fall into several components, each member
-against a few members of other components, chosen by hash; and at last, for the
-buckets that are still split, the members outside the largest component against
-all members of other components.  A pair inside one component adds nothing to it,
-and neither does a pair whose similarity an upper bound keeps under the threshold:
-shingles that no other such member holds are not shared with any.  So no component
+against a few members of other components, chosen by hash; and at last the members
+of the buckets that are still split, by prefixes: two sets alike enough share one of
+their rarest shingles, and its place bounds how much they share after it.  A pair
+inside one component adds nothing to it, so per shingle the members outside the
+largest component meet those of other components.  Texts with too many shingles that
+no other such member holds are alike to none.  These bounds are exact: no component
 that all colliding pairs would give is lost.  Classes that reach two documents
 are returned, one row per occurrence; the first occurrence is kept.
 
