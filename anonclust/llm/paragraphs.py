@@ -30,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from anonclust.llm import textcore as tc
-from anonclust.llm.components import connected_components
+from anonclust.llm.components import connected_components, labels, shrink
 
 MIN_WORDS = 40
 SHINGLE = 5
@@ -40,6 +40,8 @@ ROWS = 4
 #: rounds of probing before the prefix join, and members probed a bucket and round
 ROUNDS = 1
 PROBES = 4
+#: rounds of stars between the steps; too few only let pairs of one component be verified again
+STARS = 2
 _U = np.uint64
 
 
@@ -230,8 +232,8 @@ def classes(docs: DataFrame, similarity: float = SIMILARITY, min_words: int = MI
     holders = rows.join(colliding, "pid", "left_semi").groupBy("pid").agg(F.min(F.struct(doc.alias("doc"), F.col("start"), F.col("end"), F.col("n_words"))).alias("x")).select("pid", "x.*")
     texts = write(passage_texts(docs, holders), "passages").read()
     first = members.where("pid <> least").select(F.col("least").alias("a"), F.col("pid").alias("b")).distinct()
-    links = write(_verified(first, texts, similarity), "links").read()
-    roots = write(connected_components(links), "roots").read()
+    links = shrink(write(_verified(first, texts, similarity), "links").read(), STARS).read()
+    roots = labels(links)
     apart = _split_groups(members, roots)
     sets = write(shingle_sets(texts.join(apart.select("pid").distinct(), "pid", "left_semi")), "shingles").read()
     least = similarity - 1e-9
@@ -242,14 +244,14 @@ def classes(docs: DataFrame, similarity: float = SIMILARITY, min_words: int = MI
         probes = split.groupBy("key").agg(*[F.min_by(F.struct("pid", "root", "n", "c"), F.xxhash64("pid", F.lit(seed * PROBES + k))).alias(f"p{k}") for k in range(PROBES)])
         tried = split.join(probes.select("key", F.array_distinct(F.array(*[f"p{k}" for k in range(PROBES)])).alias("probes")), "key")
         pairs = tried.select("pid", "root", "n", "c", F.explode("probes").alias("x")).where((F.col("x.root") != F.col("root")) & _may_match(F.col("n"), F.col("c"), F.col("x.n"), F.col("x.c"), least))
-        links = write(links.union(_verified(pairs.select(F.least("pid", "x.pid").alias("a"), F.greatest("pid", "x.pid").alias("b")).distinct(), texts, similarity)), "links").read()
-        roots = write(connected_components(links), "roots").read()
+        probed = write(_verified(pairs.select(F.least("pid", "x.pid").alias("a"), F.greatest("pid", "x.pid").alias("b")).distinct(), texts, similarity), "links").read()
+        links = shrink(links.union(probed), STARS).read()
+        roots = labels(links)
     chosen = _split_groups(open_members, roots).select("pid", "n", "c").distinct()
     split = _split_groups(prefixes(sets, chosen, least), roots)
     minor = split.where("root <> main").select("key", *[F.col(c).alias(f"a_{c}") for c in ("pid", "root", "n", "c")])
     cross = minor.join(split, "key").where((F.col("a_root") != F.col("root")) & _may_match(F.col("n"), F.col("c"), F.col("a_n"), F.col("a_c"), least)).select(F.least("a_pid", "pid").alias("a"), F.greatest("a_pid", "pid").alias("b")).distinct()
-    more = write(links.union(_verified(cross, texts, similarity)), "links").read()
-    final = connected_components(more)
+    final = connected_components(links.union(_verified(cross, texts, similarity)))
     labelled = rows.join(final, rows["pid"] == final["node"], "left").select("doc_id", doc.alias("__doc"), "para", "start", "end", "n_words", F.coalesce("root", "pid").alias("root"))
     spread = labelled.groupBy("root").agg(F.min("__doc").alias("lo"), F.max("__doc").alias("hi"), F.min(F.struct("__doc", "para")).alias("kept")).where("lo < hi")
     out = labelled.join(spread, "root")

@@ -216,3 +216,22 @@ def test_pipeline_stages(spark):
         assert after.columns == docs.columns
         assert 0 < after.count() <= docs.count(), name
         docs = after
+
+
+def test_components_of_chains_and_stars(spark):
+    from anonclust.llm.components import connected_components, labels, shrink
+
+    rng = random.Random(5)
+    edges = [(k, k + 1) for k in range(30)] + [(100, k) for k in range(101, 120)] + [(rng.randint(200, 260), rng.randint(200, 260)) for _ in range(45)]
+    edges += [(7, 7), (3, 2), (3, 2)]
+    root = {v: v for e in edges for v in e}
+    for _ in root:
+        for a, b in edges:
+            root[a] = root[b] = min(root[a], root[b])
+    df = spark.createDataFrame(edges, "a bigint, b bigint")
+    linked = {v for a, b in edges if a != b for v in (a, b)}
+    assert {r.node: r.root for r in connected_components(df).collect()} == {v: root[v] for v in linked}
+    halfway = shrink(df, 2).read()
+    assert all(root[r.node] == root[r.root] for r in labels(halfway).collect())
+    assert {r.node: r.root for r in connected_components(halfway).collect()} == {v: root[v] for v in linked}
+    assert connected_components(df.limit(0)).count() == 0
