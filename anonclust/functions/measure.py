@@ -80,3 +80,23 @@ def trend_error(original: DataFrame, released: DataFrame, by: list[str], value:
     side = lambda df, tag: df.groupBy(*by).agg(F.count("*").alias(f"n_{tag}"), F.avg(value).alias(f"avg_{tag}"))
     both = side(original, "orig").join(side(released, "rel"), by, "full_outer")
     return both.withColumn("n_error", F.abs(F.coalesce("n_orig", F.lit(0)) - F.coalesce("n_rel", F.lit(0)))).withColumn("avg_error", F.abs(F.col("avg_orig") - F.col("avg_rel")))
+
+
+def order_statistics(df: DataFrame, value: str, positions: list[int]) -> list:
+    """The values at 1-based positions in ascending order, exactly.
+
+    Rows are dealt by ranges of the value, so only counts of ranges meet, and rank
+    runs inside a range.
+    """
+    from anonclust.plans.near import _cut
+
+    dealt = _cut(df.select(F.col(value).alias("v")).repartitionByRange("v").withColumn("part", F.spark_partition_id()))
+    before, wanted = 0, []
+    for r in dealt.groupBy("part").agg(F.count("*").alias("n")).orderBy("part").collect():
+        wanted += [(r.part, p - before, p) for p in positions if before < p <= before + r.n]
+        before += r.n
+    spots = df.sparkSession.createDataFrame(wanted, "part int, k int, position bigint")
+    near = dealt.join(F.broadcast(spots.select("part").distinct()), "part", "left_semi")
+    ranked = near.withColumn("k", F.row_number().over(Window.partitionBy("part").orderBy("v")))
+    found = {r.position: r.v for r in ranked.join(F.broadcast(spots), ["part", "k"]).collect()}
+    return [found.get(p) for p in positions]

@@ -149,3 +149,16 @@ def _scale(df: DataFrame, a: Attribute, kind: str) -> float:
     c = F.col(a.col).cast("double")
     how = {"range": F.max(c) - F.min(c), "stddev": F.stddev(c), "iqr": F.percentile_approx(c, 0.75) - F.percentile_approx(c, 0.25)}[a.scale]
     return float(df.agg(how.alias("s")).first().s or 1.0) or 1.0
+
+
+def edit_pairs(df: DataFrame, id: str, text: str, bound: int = 2000) -> DataFrame:
+    """PAIRS(a, b, dist) of edit distances (code points) between all rows of a table of at most ``bound`` rows.
+
+    The size is checked before one side is broadcast.  Null texts count as empty.
+    """
+    t = df.select(F.col(id).cast("bigint").alias("id"), F.coalesce(text, F.lit("")).alias("x"))
+    n = t.limit(bound + 1).count()
+    if n > bound:
+        raise ValueError(f"more than {bound} texts")
+    wide = t.repartition(min(max(n, 1), 32), "id").alias("l")
+    return wide.join(F.broadcast(t.alias("r")), F.lit(True)).select(F.col("l.id").alias("a"), F.col("r.id").alias("b"), F.levenshtein("l.x", "r.x").cast("double").alias("dist"))

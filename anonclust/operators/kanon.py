@@ -78,10 +78,11 @@ def greedy_suppress(df: DataFrame, pid: str, qis: list[str], k: int, target: int
 
     n = max(1, df.count() // max(target, 2 * k))
     order = df.select(pid, *qis)
-    cut = order.withColumn("__r", F.pmod(F.xxhash64(*[F.col(q).cast("string") for q in qis[:1]]), F.lit(n)))
-    small = cut.groupBy("__r").agg(F.count("*").alias("c")).where(F.col("c") < k).limit(1)
-    if not small.isEmpty():
-        cut = cut.withColumn("__r", F.lit(0))
+    while True:
+        cut = order.withColumn("__r", F.pmod(F.xxhash64(*[F.col(q).cast("string") for q in qis[:1]]), F.lit(n)))
+        if n == 1 or cut.groupBy("__r").agg(F.count("*").alias("c")).where(F.col("c") < k).isEmpty():
+            break
+        n //= 2
 
     def one(frame):
         frame = frame.sort_values([*qis, pid], kind="stable").reset_index(drop=True)
@@ -93,3 +94,34 @@ def greedy_suppress(df: DataFrame, pid: str, qis: list[str], k: int, target: int
 
     groups = cut.groupBy("__r").applyInPandas(one, f"{pid} bigint, block bigint")
     return suppress(df.join(groups, pid), "block", qis)
+
+
+def partition(df: DataFrame, dims: list[str], k: int, max_depth: int = 60) -> DataFrame:
+    """Median-split multidimensional partition: adds ``block`` (path of splits), each of at least k rows.
+
+    Level by level every open block splits at the median of its widest column
+    (relative to the whole table) that leaves k rows on both sides.  A level is two
+    aggregations with map-side combining and joins of one row a block; rows never
+    gather.  Columns must be numeric and not null; fewer than k rows stay one block.
+    """
+    from anonclust.plans.near import _cut
+
+    whole = df.agg(*[(F.max(c).cast("double") - F.min(c).cast("double")).alias(c) for c in dims]).first()
+    rows = _cut(df.withColumn("block", F.lit("")).withColumn("__open", F.lit(True)))
+    for _ in range(max_depth):
+        live = rows.where("__open")
+        spans = [((F.max(c) - F.min(c)).cast("double") / F.lit(float(whole[c] or 1.0))).alias(f"__w{i}") for i, c in enumerate(dims)]
+        stats = live.groupBy("block").agg(*spans, *[F.percentile_approx(F.col(c).cast("double"), 0.5, 10_000).alias(f"__m{i}") for i, c in enumerate(dims)])
+        sides = live.join(stats, "block").groupBy("block").agg(
+            F.count("*").alias("__n"),
+            *[F.sum((F.col(c) <= F.col(f"__m{i}")).cast("bigint")).alias(f"__l{i}") for i, c in enumerate(dims)],
+            *[F.max(f"__{x}{i}").alias(f"__{x}{i}") for i in range(len(dims)) for x in "wm"],
+        )
+        able = [F.when((F.col(f"__l{i}") >= k) & (F.col("__n") - F.col(f"__l{i}") >= k), F.struct(F.col(f"__w{i}").alias("w"), F.lit(-i).alias("i"), F.col(f"__m{i}").alias("m"))) for i in range(len(dims))]
+        cuts = sides.select("block", F.array_max(F.array_compact(F.array(*able))).alias("__cut")).where("__cut IS NOT NULL")
+        value = F.coalesce(*[F.when(F.col("__cut.i") == -i, F.col(c).cast("double")) for i, c in enumerate(dims)])
+        step = F.when(F.col("__cut").isNull(), "").when(value <= F.col("__cut.m"), "0").otherwise("1")
+        rows = _cut(rows.join(cuts, "block", "left").withColumn("block", F.concat("block", step)).withColumn("__open", F.col("__cut").isNotNull()).select(*df.columns, "block", "__open"))
+        if rows.where("__open").isEmpty():
+            break
+    return rows.drop("__open")

@@ -154,3 +154,42 @@ def rcellular(points: DataFrame, metric: Metric, r: int, cap: float = float("inf
 def rcellular_outliers(points: DataFrame, metric: Metric, r: int, eps: str, target: int = REGION) -> Clustering:
     """As rcellular, an eps share of every region deleted (our construction, no proven constant)."""
     return _regional(points, metric, r, lambda d, f: K.rcellular_outliers(d, f, r, eps), {"r": r, "eps": eps}, target)
+
+
+def rcellular_shared(points: DataFrame, metric: Metric, r: int, target: int = REGION) -> DataFrame:
+    """SHARED(region, center_pid, pid, dist): cells of at least r that may share records, per region; factor 8."""
+    cut = regions(points, r, target)
+
+    def one(frame):
+        frame = frame.sort_values("pid", kind="stable").reset_index(drop=True)
+        num = np.array(frame["num"].tolist(), float).reshape(len(frame), -1)
+        cat = np.array([["\0" if x is None else x for x in c] for c in frame["cat"]], object).reshape(len(frame), -1)
+        dist, ids = metric.matrix(num, cat), frame["pid"].to_numpy()
+        _, _, cells = K.rcellular(dist, frame["open_cost"].to_numpy(float), r)
+        rows = [(int(frame["region"][0]), int(ids[c["centre"]]), int(ids[p]), float(dist[c["centre"], p])) for c in cells for p in c["members"]]
+        return pd.DataFrame(rows, columns=["region", "center_pid", "pid", "dist"])
+
+    return cut.groupBy("region").applyInPandas(one, "region bigint, center_pid bigint, pid bigint, dist double")
+
+
+def gather_by_distances(pairs: DataFrame, r: int, bound: int = K.MAX_POINTS) -> tuple[DataFrame, dict]:
+    """Gather under any metric given as all PAIRS (a, b, dist) of at most ``bound`` records: assignment and facts."""
+    n = pairs.select("a").distinct().limit(bound + 1).count()
+    if n > bound:
+        raise K.TooLargeForExact(n)
+    schema = "pid bigint, center_pid bigint, dist double, T double, t_lo double"
+
+    def one(batches):
+        frames = [b for b in batches if len(b)]
+        if not frames:
+            return
+        frame = pd.concat(frames)
+        ids = np.unique(frame["a"].to_numpy())
+        dist = np.zeros((len(ids), len(ids)))
+        dist[np.searchsorted(ids, frame["a"]), np.searchsorted(ids, frame["b"])] = frame["dist"]
+        T, rows, _, t_lo = K.gather(dist, np.ones(len(ids), np.int64), r)
+        yield pd.DataFrame([(int(ids[p]), int(ids[c]), float(dist[p, c]), T, t_lo) for p, c, _, _ in rows], columns=["pid", "center_pid", "dist", "T", "t_lo"])
+
+    got = pairs.select("a", "b", "dist").coalesce(1).mapInPandas(one, schema).persist()
+    first = got.select("T", "t_lo").first()
+    return got.select("pid", "center_pid", "dist"), {"T": first.T, "T_lo": first.t_lo} if first else {}

@@ -8,11 +8,12 @@ and counts from the tables.
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from anonclust.functions import measure, metric, publish
 from anonclust.functions.metric import Attribute, RoleSpec
-from anonclust.operators import hardness, kanon, kernels as K, solvers
+from anonclust.operators import baselines, hardness, kanon, kernels as K, solvers
 from anonclust.plans import near, scale
 from anonclust.sources.io import table
 
@@ -150,13 +151,10 @@ def t_lo_customer(spark, sf_dir):
 @query("eps_sweep_customer", f"WITH {_rth(5)} SELECT round(max(rth), 4) AS q0, round(quantile_disc(rth, 0.99), 4) AS q01, round(quantile_disc(rth, 0.95), 4) AS q05, round(quantile_disc(rth, 0.9), 4) AS q10 FROM rth")
 def eps_sweep_customer(spark, sf_dir):
     points, m = customers(spark, sf_dir)
-    x = near.rth_distance(points, m, 5, 4.0)
+    x = near.rth_distance(points, m, 5, 4.0).persist()
     n = x.count()
-    at = [K.need(n, e) for e in ("0.01", "0.05", "0.1")]
-    from pyspark.sql import Window
-
-    ranked = x.withColumn("k", F.row_number().over(Window.orderBy("rth")))
-    return ranked.agg(F.round(F.max("rth"), 4).alias("q0"), *[F.round(F.max(F.when(F.col("k") == a, F.col("rth"))), 4).alias(c) for a, c in zip(at, ("q01", "q05", "q10"))])
+    found = measure.order_statistics(x, "rth", [n, *[K.need(n, e) for e in ("0.01", "0.05", "0.1")]])
+    return spark.createDataFrame([tuple(found)], "q0 double, q01 double, q05 double, q10 double").select(*[F.round(c, 4).alias(c) for c in ("q0", "q01", "q05", "q10")])
 
 
 @query("core_customer_r5")
@@ -283,10 +281,14 @@ def gather_embeddings(spark, sf_dir):
 # ------------------------------------------------------------- cellular
 
 
+def suppliers(spark, sf_dir):
+    df = table(spark, sf_dir, "supplier").select("s_suppkey", "s_acctbal", "s_nationkey")
+    return metric.build(df, [Attribute("s_acctbal", scale=100.0), Attribute("s_nationkey")], pid="s_suppkey", open_cost=F.lit(50.0))
+
+
 @query("cellular_supplier_setup", "SELECT true AS certified, count(*) AS n_rows FROM supplier")
 def cellular_supplier(spark, sf_dir):
-    df = table(spark, sf_dir, "supplier").select("s_suppkey", "s_acctbal", "s_nationkey")
-    points, m = metric.build(df, [Attribute("s_acctbal", scale=100.0), Attribute("s_nationkey")], pid="s_suppkey", open_cost=F.lit(50.0))
+    points, m = suppliers(spark, sf_dir)
     cl = solvers.cellular(points, m)
     ratio = measure.certificate(cl)
     return cl.assign.agg(F.lit(ratio is not None and 1 - 1e-9 <= ratio <= 4 + 1e-9).alias("certified"), F.count("*").alias("n_rows"))
@@ -402,16 +404,126 @@ def hardness_cnf(spark, sf_dir):
     return spark.createDataFrame(rows, "formula string, vertices bigint, radius_one boolean")
 
 
-@query("exact_ratio_small", "SELECT true AS gather_ok, true AS cellular_ok")
+@query("exact_ratio_small", "SELECT true AS gather_ok, true AS cellular_ok, (SELECT count(*) FROM (SELECT s_suppkey // 6 AS b FROM supplier GROUP BY 1 HAVING count(*) >= 2))::BIGINT AS blocks")
 def exact_ratio(spark, sf_dir):
-    """Approximation against the optimum on the eight smallest supplier keys (exhaustive solvers need tiny inputs)."""
-    rows = table(spark, sf_dir, "supplier").select("s_suppkey", "s_acctbal", "s_nationkey").orderBy("s_suppkey").limit(8).collect()
-    x = np.array([[r.s_acctbal / 100, r.s_nationkey] for r in rows])
-    dist = np.round(np.sqrt(((x[:, None] - x[None]) ** 2).sum(-1)), 9)
-    wt = np.ones(len(x), np.int64)
-    T, got, _, _ = K.gather(dist, wt, 2)
-    radius = max(dist[p, c] for p, c, _, _ in got)
-    owner, _, _ = K.rcellular(dist, np.zeros(len(x)), 2)
-    cost = sum(K.cellular_cost(dist, owner, np.zeros(len(x))))
-    ok = (bool(radius <= 2 * K.exact(dist, 2) + 1e-6), bool(cost <= 80 * K.exact(dist, 2, "cellular") + 1e-6))
-    return spark.createDataFrame([ok], "gather_ok boolean, cellular_ok boolean")
+    """Approximation against the optimum on every block of six consecutive supplier keys (exhaustive solvers need tiny instances)."""
+    df = table(spark, sf_dir, "supplier").select("s_suppkey", "s_acctbal", "s_nationkey", F.floor(F.col("s_suppkey") / 6).alias("block"))
+
+    def one(frame):
+        frame = frame.sort_values("s_suppkey")
+        if len(frame) < 2:
+            return pd.DataFrame({"gather_ok": [], "cellular_ok": []})
+        x = np.column_stack([frame["s_acctbal"].to_numpy(float) / 100, frame["s_nationkey"].to_numpy(float)])
+        dist = np.round(np.sqrt(((x[:, None] - x[None]) ** 2).sum(-1)), 9)
+        _, got, _, _ = K.gather(dist, np.ones(len(x), np.int64), 2)
+        radius = max(dist[p, c] for p, c, _, _ in got)
+        owner, _, _ = K.rcellular(dist, np.zeros(len(x)), 2)
+        cost = sum(K.cellular_cost(dist, owner, np.zeros(len(x))))
+        return pd.DataFrame({"gather_ok": [bool(radius <= 2 * K.exact(dist, 2) + 1e-6)], "cellular_ok": [bool(cost <= 80 * K.exact(dist, 2, "cellular") + 1e-6)]})
+
+    made = df.groupBy("block").applyInPandas(one, "gather_ok boolean, cellular_ok boolean")
+    return made.agg(F.every("gather_ok").alias("gather_ok"), F.every("cellular_ok").alias("cellular_ok"), F.count("*").alias("blocks"))
+
+
+# ------------------------------------------------------------- other metrics, sharing, sources, sweeps
+
+
+@query("gather_benchmark_edit", _gather_sql("benchmark"))
+def gather_benchmark_edit(spark, sf_dir):
+    assign, facts = solvers.gather_by_distances(metric.edit_pairs(table(spark, sf_dir, "benchmark"), "item_id", "text"), 5)
+    least = assign.groupBy("center_pid").agg(F.count("*").alias("n")).agg((F.min("n") >= 5).alias("min_size_ok"))
+    guess = F.lit(facts["T_lo"] - 1e-9 <= facts["T"] <= 4 * facts["T_lo"] + 1e-6).alias("guess_ok")
+    top = assign.agg((F.count("*") == F.count_distinct("pid")).alias("each_once"), (F.max("dist") <= facts["T"] + 1e-6).alias("radius_ok"), guess, F.count("*").alias("n_rows"))
+    return least.crossJoin(top)
+
+
+@query("rcellular_shared", "SELECT true AS min_size_ok, count(*) AS covered FROM customer")
+def rcellular_shared(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    cells = solvers.rcellular_shared(points, m, 5).persist()
+    least = cells.groupBy("region", "center_pid").agg(F.count_distinct("pid").alias("n")).agg((F.min("n") >= 5).alias("min_size_ok"))
+    return least.crossJoin(cells.agg(F.count_distinct("pid").alias("covered")))
+
+
+@query("hospital_union", "SELECT true AS union_ok, true AS apart_ok, true AS lower_ok, count(*) AS n_rows FROM customer")
+def hospital_union(spark, sf_dir):
+    """Three sources released together and apart; together the lower bound can only fall."""
+    points, m = customers(spark, sf_dir)
+    source = F.pmod(F.col("num")[1].cast("bigint"), F.lit(3))
+    both = solvers.gather(points, m, 5)
+    apart = [solvers.gather(points.where(source == k), m, 5) for k in range(3)]
+    ok = [publish.audit(cl, 5).select((F.col("min_size_ok") & F.col("each_once")).alias("ok")) for cl in apart]
+    one = ok[0].union(ok[1]).union(ok[2]).agg(F.every("ok").alias("apart_ok"))
+    slack = both.bounds["snap_error"] + 1e-6
+    lower = both.bounds["T_lo"] <= max(cl.bounds["T_lo"] for cl in apart) + slack
+    return publish.audit(both, 5).select((F.col("min_size_ok") & F.col("each_once")).alias("union_ok")).crossJoin(one).crossJoin(both.assign.agg(F.lit(lower).alias("lower_ok"), F.count("*").alias("n_rows")))
+
+
+@query("r_sweep_customer", f"WITH {_PAIRS}, k AS (SELECT a, dist, row_number() OVER (PARTITION BY a ORDER BY dist) AS rn FROM d) SELECT rn AS r, round(max(dist), 6) AS t_lo, true AS factor_ok FROM k WHERE rn IN (2, 5, 10, 20) GROUP BY rn")
+def r_sweep(spark, sf_dir):
+    """Lower bound and factor of gather as r grows: the bound rises, the factor does not."""
+    points, m = customers(spark, sf_dir)
+    rows = []
+    for r in (2, 5, 10, 20):
+        cl = solvers.gather(points, m, r)
+        lo = cl.bounds["T_lo"]
+        rows.append((r, round(lo, 6), measure.max_radius(cl) <= 4 * lo + cl.bounds["snap_error"] + 1e-6))
+    return spark.createDataFrame(rows, "r bigint, t_lo double, factor_ok boolean")
+
+
+# ------------------------------------------------------------- further baselines
+
+
+@query("facility_location_supplier", "SELECT true AS certified, count(*) AS n_rows FROM supplier")
+def facility_location(spark, sf_dir):
+    points, m = suppliers(spark, sf_dir)
+    cl = baselines.facility_location(points, m)
+    cost = baselines.service_cost(cl).first().cost
+    return cl.assign.agg(F.lit(cl.bounds["dual"] - 1e-6 <= cost <= baselines.GREEDY * cl.bounds["dual"] + 1e-6).alias("certified"), F.count("*").alias("n_rows"))
+
+
+@query("facility_location_eps_supplier", "SELECT true AS deleted_ok, count(*) AS n_rows FROM supplier")
+def facility_location_eps(spark, sf_dir):
+    points, m = suppliers(spark, sf_dir)
+    return baselines.facility_location(points, m, "0.1").assign.agg((F.sum(F.col("center_pid").isNull().cast("int")) <= 0.1 * F.count("*")).alias("deleted_ok"), F.count("*").alias("n_rows"))
+
+
+@query("lower_bounded_facility_customer", "SELECT true AS half_ok, true AS each_once, count(*) AS n_rows FROM customer")
+def lower_bounded_facility(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    cl = baselines.lower_bounded_facility(points, m, 5)
+    return publish.audit(cl, 3).select(F.col("min_size_ok").alias("half_ok"), "each_once").crossJoin(cl.assign.agg(F.count("*").alias("n_rows")))
+
+
+@query("capacitated_k_center_supplier", "SELECT true AS most_ok, true AS each_once, count(*) AS n_rows FROM supplier")
+def capacitated_k_center(spark, sf_dir):
+    points, m = suppliers(spark, sf_dir)
+    most = -(-points.count() // 4)
+    cl = baselines.capacitated_k_centre(points, m, 5, most)
+    held = cl.assign.groupBy("center_pid").agg(F.count("*").alias("n")).agg((F.max("n") <= most).alias("most_ok"))
+    return held.crossJoin(cl.assign.agg((F.count("*") == F.count_distinct("pid")).alias("each_once"), F.count("*").alias("n_rows")))
+
+
+@query("kanon_partition_customer", "SELECT true AS min_size_ok, true AS split_ok, count(*)::BIGINT AS n_rows FROM customer")
+def kanon_partition(spark, sf_dir):
+    df = table(spark, sf_dir, "customer").select("c_custkey", "c_acctbal", "c_nationkey")
+    blocks = kanon.partition(df, ["c_acctbal", "c_nationkey"], 5).groupBy("block").agg(F.count("*").alias("n"))
+    return blocks.agg((F.min("n") >= 5).alias("min_size_ok"), (F.count("*") > F.sum("n") / 40).alias("split_ok"), F.sum("n").alias("n_rows"))
+
+
+# ------------------------------------------------------------- text tables
+
+
+@query("documents_profile_labels", "SELECT true AS min_size_ok, true AS each_once, true AS radius_ok, true AS guess_ok, count(*) AS n_rows FROM documents JOIN labels USING (doc_id)")
+def documents_profile(spark, sf_dir):
+    d = table(spark, sf_dir, "documents").select("doc_id", F.log1p(F.coalesce("n_chars", F.lit(0))).alias("size"), "lang", "source")
+    df = d.join(table(spark, sf_dir, "labels").select("doc_id", "toxic", "quality"), "doc_id")
+    points, m = metric.build(df, [Attribute("size"), Attribute("lang", weight=2.0), Attribute("source")], "L1", pid="doc_id", sensitive=["toxic", "quality"], null_qi="category")
+    return _gather_row(solvers.gather(points, m, 5), 5)
+
+
+@query("conversations_profile", "SELECT conv_id, count(*)::BIGINT AS turns, coalesce(sum(length(text)), 0)::BIGINT AS chars, round(avg(CASE WHEN role = 'assistant' THEN 1.0 ELSE 0.0 END), 6) AS assistant_share, max(CASE WHEN role = 'system' THEN 1 ELSE 0 END)::BIGINT AS has_system FROM conversations GROUP BY conv_id")
+def conversations_profile(spark, sf_dir):
+    is_role = lambda x: F.when(F.col("role") == x, 1).otherwise(0)
+    c = table(spark, sf_dir, "conversations")
+    return c.groupBy("conv_id").agg(F.count("*").alias("turns"), F.coalesce(F.sum(F.length("text")), F.lit(0)).cast("bigint").alias("chars"), F.round(F.avg(is_role("assistant").cast("double")), 6).alias("assistant_share"), F.max(is_role("system")).cast("bigint").alias("has_system"))
