@@ -1,6 +1,9 @@
-"""Substring dedup: near-duplicate paragraphs by MinHash banding.
+"""Substring dedup: near-duplicate paragraphs by MinHash banding, and exact repeated passages.
 
-A paragraph is a line of at least ``MIN_WORDS`` words.  Equal word sequences
+A paragraph is a line of at least ``MIN_WORDS`` words, or a run of neighbouring shorter
+lines with words that have as many together.  Passages that repeat word for word but
+lie inside longer paragraphs or across their ends come from ``passages``; those whose
+occurrences all lie inside returned paragraphs are not returned again.  Equal word sequences
 are one text (64-bit hash of the normalised words).  Distinct texts are banded;
 bands are tuned for a recall of at least ``RECALL`` at the similarity threshold.
 
@@ -29,7 +32,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from anonclust.llm import textcore as tc
+from anonclust.llm import passages, textcore as tc
 from anonclust.llm.components import connected_components, labels, shrink
 
 MIN_WORDS = 40
@@ -82,7 +85,7 @@ def paragraph_ids(h: np.ndarray, first: np.ndarray, counts: np.ndarray) -> np.nd
     return tc.mix(np.add.reduceat(weighted, np.cumsum(counts) - counts) + counts.astype(_U)) if len(counts) else np.zeros(0, _U)
 
 
-_PARA = "doc_id bigint, para int, start bigint, end bigint, n_words int, pid bigint, bands array<bigint>"
+_PARA = "doc_id bigint, row bigint, para int, start bigint, end bigint, at int, n_words int, pid bigint, bands array<bigint>"
 
 
 def _code_points(data: np.ndarray, offsets: np.ndarray, at: np.ndarray, own: np.ndarray) -> np.ndarray:
@@ -90,35 +93,51 @@ def _code_points(data: np.ndarray, offsets: np.ndarray, at: np.ndarray, own: np.
     return lead[at] - lead[offsets[own]]
 
 
+def units(counts: np.ndarray, own: np.ndarray, min_words: int = MIN_WORDS) -> tuple[np.ndarray, np.ndarray]:
+    """First and last lines of the paragraphs: long lines, and runs of shorter lines that are as long together."""
+    long = np.flatnonzero(counts >= min_words)
+    short = (counts > 0) & (counts < min_words)
+    joined = short[1:] & short[:-1] & (own[1:] == own[:-1])
+    first = np.flatnonzero(short & ~np.concatenate([[False], joined]))
+    last = np.flatnonzero(short & ~np.concatenate([joined, [False]]))
+    total = np.concatenate([[0], np.cumsum(counts)])
+    enough = total[last + 1] - total[first] >= min_words
+    first, last = np.concatenate([long, first[enough]]), np.concatenate([long, last[enough]])
+    order = np.argsort(first)
+    return first[order], last[order]
+
+
 def paragraphs(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
-    """One row per long paragraph: place (code points), text id and band hashes."""
+    """One row per paragraph of docs (doc_id, row, text): place (code points, first word), text id and band hashes."""
 
     def run(batches):
         for b in batches:
-            data, offsets = tc.buffers(b.column(1))
-            ids = b.column(0)
+            data, offsets = tc.buffers(b.column(2))
+            ids, keys = b.column(0), b.column(1)
             for lo, hi in tc.blocks(offsets):
                 d, o = data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo]
                 starts, ends, per_doc = tc.split_lines(d, o)
-                ws, _, h, _ = tc.words(d, o)
+                ws, _, h, per_text = tc.words(d, o)
                 first = np.searchsorted(ws, starts)
                 counts = np.searchsorted(ws, ends) - first
                 own = tc.owners(per_doc)
                 number = np.arange(len(own)) - np.repeat(np.cumsum(per_doc) - per_doc, per_doc)
-                long = np.flatnonzero(counts >= min_words)
+                long, last = units(counts, own, min_words)
                 if not len(long):
                     continue
-                c, f = counts[long], first[long]
+                f = first[long]
+                c = first[last] + counts[last] - f
+                at = f - (np.cumsum(per_text) - per_text)[own[long]]
                 inside = np.arange(int(c.sum())) - np.repeat(np.cumsum(c) - c, c)
                 flat = h[np.repeat(f, c) + inside]
                 sh, k = tc.shingles(flat, c, SHINGLE)
                 sig = signatures(sh, k)
                 pid = paragraph_ids(h, f, c)
-                a, e = _code_points(d, o, starts[long], own[long]), _code_points(d, o, ends[long], own[long])
+                a, e = _code_points(d, o, starts[long], own[long]), _code_points(d, o, ends[last], own[long])
                 lists = pa.ListArray.from_arrays(pa.array(np.arange(len(long) + 1) * BANDS, pa.int32()), pa.array(sig.view(np.int64).ravel()))
-                yield pa.RecordBatch.from_arrays([ids.take(pa.array(lo + own[long])), pa.array(number[long], pa.int32()), pa.array(a, pa.int64()), pa.array(e, pa.int64()), pa.array(c, pa.int32()), pa.array(pid.view(np.int64)), lists], [x.split()[0] for x in _PARA.split(", ")])
+                yield pa.RecordBatch.from_arrays([ids.take(pa.array(lo + own[long])), keys.take(pa.array(lo + own[long])), pa.array(number[long], pa.int32()), pa.array(a, pa.int64()), pa.array(e, pa.int64()), pa.array(at, pa.int32()), pa.array(c, pa.int32()), pa.array(pid.view(np.int64)), lists], [x.split()[0] for x in _PARA.split(", ")])
 
-    return docs.select("doc_id", "text").mapInArrow(run, _PARA)
+    return docs.select("doc_id", "row", "text").mapInArrow(run, _PARA)
 
 
 def shingle_set(text: str) -> set:
@@ -218,10 +237,10 @@ def _may_match(n, c, m, d, least: float):
 
 
 def classes(docs: DataFrame, similarity: float = SIMILARITY, min_words: int = MIN_WORDS) -> DataFrame:
-    """One row per paragraph occurrence in a class that reaches two documents."""
+    """One row per occurrence of a paragraph or exact passage in a class that reaches two documents."""
     from anonclust.llm.base import write
 
-    docs = docs.select("doc_id", "text")
+    docs = docs.select("doc_id", F.xxhash64("doc_id", "text").alias("row"), "text")
     found = write(paragraphs(docs, min_words), "paragraphs")
     rows = found.read()
     doc = F.coalesce("doc_id", F.lit(-(1 << 63)))
@@ -252,10 +271,12 @@ def classes(docs: DataFrame, similarity: float = SIMILARITY, min_words: int = MI
     minor = split.where("root <> main").select("key", *[F.col(c).alias(f"a_{c}") for c in ("pid", "root", "n", "c")])
     cross = minor.join(split, "key").where((F.col("a_root") != F.col("root")) & _may_match(F.col("n"), F.col("c"), F.col("a_n"), F.col("a_c"), least)).select(F.least("a_pid", "pid").alias("a"), F.greatest("a_pid", "pid").alias("b")).distinct()
     final = connected_components(links.union(_verified(cross, texts, similarity)))
-    labelled = rows.join(final, rows["pid"] == final["node"], "left").select("doc_id", doc.alias("__doc"), "para", "start", "end", "n_words", F.coalesce("root", "pid").alias("root"))
+    labelled = rows.join(final, rows["pid"] == final["node"], "left").select("doc_id", doc.alias("__doc"), "row", "at", "para", "start", "end", "n_words", F.coalesce("root", "pid").alias("root"))
     spread = labelled.groupBy("root").agg(F.min("__doc").alias("lo"), F.max("__doc").alias("hi"), F.min(F.struct("__doc", "para")).alias("kept")).where("lo < hi")
-    out = labelled.join(spread, "root")
-    return out.select("doc_id", "para", "start", "end", "n_words", F.col("lo").alias("class_id"), F.col("root").alias("passage_id"), (F.struct("__doc", "para") == F.col("kept")).alias("kept"))
+    out = write(labelled.join(spread, "root").select("doc_id", "__doc", "row", "at", "para", "start", "end", "n_words", F.col("lo").alias("class_id"), F.col("root").alias("passage_id"), (F.struct("__doc", "para") == F.col("kept")).alias("kept")), "classes").read()
+    exact = passages.beside(passages.runs(docs.select(doc.alias("doc"), "row", "text")), out.select(F.col("__doc").alias("doc"), "row", "at", "n_words"))
+    columns = ["doc_id", "para", "start", "end", "n_words", "class_id", "passage_id", "kept"]
+    return out.select(*columns).unionByName(exact.withColumn("doc_id", F.nullif("doc", F.lit(-(1 << 63)))).select(*columns))
 
 
 def op9_paragraphs(spark: SparkSession, sf_dir: str) -> DataFrame:

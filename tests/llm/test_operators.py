@@ -10,7 +10,7 @@ import numpy as np
 import pyarrow as pa
 import pytest
 
-from anonclust.llm import decontam, licenses, linededup, minhash, packing, paragraphs, secrets, simhash, textcore as tc, tokencount, toxicity
+from anonclust.llm import decontam, licenses, linededup, minhash, packing, paragraphs, passages, secrets, simhash, textcore as tc, tokencount, toxicity
 
 DOCS = "doc_id bigint, text string, score double, part int"
 WORD = re.compile("[^\x00-\x2f\x3a-\x60\x7b-\x7f]+")
@@ -186,6 +186,38 @@ def test_paragraph_classes(spark):
     assert 1 - (1 - paragraphs.SIMILARITY**paragraphs.ROWS) ** paragraphs.BANDS >= paragraphs.RECALL
 
 
+def test_wrapped_and_embedded_passages(spark):
+    rng = random.Random(11)
+    make = lambda n: [rng.choice("abcdefghij") + str(rng.randint(0, 10_000)) for _ in range(n)]
+    wrap = lambda w, n: "\n".join(" ".join(w[k : k + n]) for k in range(0, len(w), n))
+    inner, wrapped, short = make(51), make(60), make(50)
+    near = wrapped.copy()
+    near[20] = "other"
+    texts = {1: " ".join(make(70) + inner + make(30)), 2: "é é\n" + " ".join(make(9) + inner + make(80)), 3: "x\n\n" + wrap(wrapped, 12), 4: wrap(near, 12) + "\n\ny", 5: " ".join(make(40) + short + make(90)), 6: " ".join(make(90) + short + make(40)), 7: wrap(make(20) + inner + make(35), 8)}
+    got = paragraphs.classes(spark.createDataFrame(list(texts.items()), "doc_id bigint, text string")).collect()
+    assert Counter((r.doc_id, r.class_id, r.n_words, r.kept) for r in got) == Counter([(1, 1, 51, True), (2, 1, 51, False), (7, 1, 51, False), (3, 3, 60, True), (4, 3, 60, False)])
+    for r in got:
+        held = texts[r.doc_id][r.start : r.end].split()
+        assert held == (inner if r.class_id == 1 else wrapped if r.doc_id == 3 else near)
+    assert len({r.passage_id for r in got}) == 2
+
+
+def test_passages_against_all_windows(spark):
+    rng = random.Random(12)
+    pool = [[rng.choice("abc") + str(rng.randint(0, 99)) for _ in range(rng.randint(30, 140))] for _ in range(8)]
+    texts = {k: [w for _ in range(4) for w in rng.choice(pool)[rng.randint(0, 20) :]] for k in range(30)}
+    n = passages.RUN
+    holders = {}
+    for k, w in texts.items():
+        for i in range(len(w) - n + 1):
+            holders.setdefault(tuple(w[i : i + n]), set()).add(k)
+    want = {(k, i) for k, w in texts.items() for i in range(len(w) - n + 1) if len(holders[tuple(w[i : i + n])]) > 1}
+    docs = spark.createDataFrame([(k, k, " ".join(w)) for k, w in texts.items()], "doc bigint, row bigint, text string")
+    got = passages.runs(docs).collect()
+    assert {(r.doc, i) for r in got for i in range(r["at"], r["at"] + r.n_words - n + 1)} == want
+    assert sum(r.n_words - n + 1 for r in got) == len(want)
+
+
 def test_fingerprints_against_exact_jaccard(spark, docs):
     got = minhash.compare_with_next(docs).collect()
     rows = sorted(odd_rows(), key=lambda r: (r[0] is None, -(r[0] or 0)))
