@@ -4,8 +4,9 @@ Word trigrams of every template are hashed and winnowed (the smallest hash of
 each window of ``WINNOW`` trigrams); the inverted index maps a fingerprint to
 (template, word).  A document's own winnowed fingerprints are looked up; hits
 on neighbouring diagonals of one template make a candidate, whose document words
-are aligned with the template inside a band.  A match is reported if at least
-``COVERAGE`` of the template's words are matched.
+are aligned with the template inside a band of ``2 * BAND`` words around these
+diagonals, wherever the document begins or ends.  A match is reported if at least
+``COVERAGE`` of the template's words are matched; the words beside it are aligned again.
 
 The index grows with the templates, never with the data.  Defined results: a
 null or empty text has no match; a template found twice is reported twice; one
@@ -84,18 +85,18 @@ class Index:
         self.prints, self.template, self.word = grams[chosen], own[chosen], place[chosen]
 
 
-def align(template: np.ndarray, words: np.ndarray, band: int = BAND) -> tuple[int, int, int]:
-    """(matched, first, end): longest common subsequence inside a band around the diagonal,
-    with the document words of its first and after its last match; free ends in the document."""
+def align(template: np.ndarray, words: np.ndarray, least: int = -2 * BAND, most: int = 2 * BAND) -> tuple[int, int, int]:
+    """(matched, first, end): longest common subsequence on the diagonals (document less template word)
+    from ``least`` to ``most``, with the document words of its first and after its last match; free ends in the document."""
     m, n = len(template), len(words)
-    width = n - m + 1 + 2 * band
+    width = most - least + 1
     none = (0, -1, -1)
-    row = [none] * max(1, width)
+    row = [none] * width
     best = none
     for i in range(m):
         new = [none] * len(row)
         for k in range(len(row)):
-            j = i - band + k
+            j = i + least + k
             if not 0 <= j < n:
                 continue
             cell = row[k + 1] if k + 1 < len(row) else none
@@ -147,18 +148,29 @@ def scan_block(data: np.ndarray, offsets: np.ndarray, index: Index) -> list[tupl
     out = []
     for (t, template), diagonals in sorted(seen.items()):
         words = index.words[template]
-        last = None
-        for d in sorted(set(diagonals)):
-            if last is not None and d - last <= BAND:
+        held: list[tuple[int, int]] = []
+        every = sorted(set(diagonals))
+        for at, d in enumerate(every):
+            if any(d < y and x < d + len(words) for x, y in held):
                 continue
-            a = max(0, d - BAND)
-            b = min(int(counts[t]), d + len(words) + BAND)
-            part = h[base[t] + a : base[t] + b]
-            matched, first, end = align(words.tolist(), part.tolist(), BAND)
-            if matched >= COVERAGE * len(words):
-                i, j = int(base[t]) + a + first, int(base[t]) + a + end - 1
-                out.append((t, index.names[template], int(starts[i]), int(ends[j]), matched / len(words), matched))
-                last = d
+            reach = d
+            for other in every[at + 1 :]:
+                if other > min(reach + 2 * BAND, d + len(words)):
+                    break
+                reach = other
+            free = [(max(0, d - BAND), min(int(counts[t]), reach + len(words) + BAND))]
+            while free:
+                a, b = free.pop()
+                a, b = max([a, *[y for x, y in held if x <= a < y]]), min([b, *[x for x, y in held if a <= x < b]])
+                if b - a < COVERAGE * len(words):
+                    continue
+                part = h[base[t] + a : base[t] + b]
+                matched, first, end = align(words.tolist(), part.tolist(), d - a - 2 * BAND, reach - a + 2 * BAND)
+                if matched >= COVERAGE * len(words):
+                    i, j = int(base[t]) + a + first, int(base[t]) + a + end - 1
+                    out.append((t, index.names[template], int(starts[i]), int(ends[j]), matched / len(words), matched))
+                    held.append((a + first, a + end))
+                    free += [(a, a + first), (a + end, b)]
     return best_of_overlapping(out)
 
 

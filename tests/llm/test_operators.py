@@ -76,6 +76,17 @@ def test_licences():
     assert data[got[0][2] : got[0][3]].tobytes() == b"Released under the MIT License"
 
 
+def test_licences_at_the_ends_and_in_a_row():
+    cut = lambda name, a, b: " ".join(licenses.TEMPLATES[name].split()[a:b])
+    gap = licenses.TEMPLATES["mit-grant"].split()
+    texts = ["A text. " + cut("mit-grant", 0, -10), cut("mit-grant", 10, None) + " And more.", cut("gpl3-notice", 0, -8), "Released under the MIT License. " * 2, "Licensed under CC BY 4.0.\n" * 3]
+    texts += [" ".join(gap[:30] + ["word"] * 10 + gap[30:50] + ["word"] * 10 + gap[50:]), cut("mit-grant", 0, -20)]
+    data, offsets = tc.buffers(pa.array(texts))
+    got = licenses.scan_block(data, offsets, licenses.Index(licenses.TEMPLATES))
+    assert [(t, n) for t, n, *_ in got] == [(0, "mit-grant"), (1, "mit-grant"), (2, "gpl3-notice"), (3, "mit-line"), (3, "mit-line"), *[(4, "cc-by-line")] * 3, (5, "mit-grant")]
+    assert [round(x[4], 2) for x in got if x[0] < 3] == [0.85, 0.85, 0.81]
+
+
 def test_toxicity(spark):
     rng = random.Random(2)
     rows = [(k, " ".join(rng.choice(["a", "b", "c", "d"]) for _ in range(30)) + (" vile thing" if k % 5 == 0 else "")) for k in range(900)] + [(1000, None), (1001, "")]
