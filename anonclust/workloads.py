@@ -119,6 +119,22 @@ def metric_part(spark, sf_dir):
     return near.pairs(points, m, 6.0).where("a % 20 = 0").select("a", "b", F.round("dist", 6).alias("dist"))
 
 
+@query("metric_customer_whole", f"WITH {_PAIRS} SELECT a, b, round(dist, 6) AS dist FROM d WHERE dist <= 2.000000001")
+def metric_customer_whole(spark, sf_dir):
+    """As metric_customer, for every row."""
+    points, m = customers(spark, sf_dir)
+    return near.pairs(points, m, 2.0).select("a", "b", F.round("dist", 6).alias("dist"))
+
+
+@query("metric_part_whole", """SELECT * FROM (SELECT a.p_partkey AS a, b.p_partkey AS b, round(abs(a.p_size - b.p_size) + abs(a.p_retailprice - b.p_retailprice)
+ + CASE WHEN a.p_brand = b.p_brand THEN 0 ELSE 5 END + CASE WHEN a.p_type = b.p_type THEN 0 ELSE 2 END, 6) AS dist FROM part a, part b) WHERE dist <= 6""")
+def metric_part_whole(spark, sf_dir):
+    """As metric_part, for every row."""
+    df = table(spark, sf_dir, "part").select("p_partkey", "p_size", "p_retailprice", "p_brand", "p_type")
+    points, m = metric.build(df, [Attribute("p_size"), Attribute("p_retailprice"), Attribute("p_brand", weight=5.0), Attribute("p_type", weight=2.0)], "L1", pid="p_partkey")
+    return near.pairs(points, m, 6.0).select("a", "b", F.round("dist", 6).alias("dist"))
+
+
 @query("metric_orders_time", "SELECT o_orderkey, round(o_totalprice / 1000, 6) AS x, round(epoch_us(o_orderdate) / 86400000000.0 / 30, 6) AS y FROM orders")
 def metric_orders_time(spark, sf_dir):
     points, _ = orders(spark, sf_dir)

@@ -37,6 +37,13 @@ def test_matches_sql(spark, name):
     spark.catalog.clearCache()
 
 
+@pytest.mark.parametrize("name", ["metric_customer_whole", "metric_part_whole"])
+def test_every_row_has_its_pairs(spark, name):
+    """Each row is at distance 0 of itself, so none may be left out."""
+    got = workloads.QUERIES[name](spark, SF).select("a").distinct().count()
+    assert got == spark.read.parquet(f"{SF}/{name.split('_')[1]}.parquet").count()
+
+
 def test_rounds_equal_the_sequential_walk(spark):
     import numpy as np
 
