@@ -11,8 +11,8 @@ from anonclust.functions.metric import Metric
 GRID_DIMS = 3
 
 
-def pairs(points: DataFrame, metric: Metric, rho: float) -> DataFrame:
-    """PAIRS(a, b, wt_b, dist) of points within rho, the point itself included.
+def pairs(points: DataFrame, metric: Metric, rho: float, seekers: DataFrame | None = None) -> DataFrame:
+    """PAIRS(a, b, wt_b, dist) of points within rho, the point itself included; a only of ``seekers``, if given.
 
     With coordinates, points meet in grid cells of side rho (the first
     ``GRID_DIMS`` of them); one side visits the neighbouring cells.  Without
@@ -23,13 +23,15 @@ def pairs(points: DataFrame, metric: Metric, rho: float) -> DataFrame:
     dims = min(metric.dims, GRID_DIMS)
     side = max(float(rho), 1e-6) * (1 + 1e-9)
     if not dims:
-        return p.alias("l").join(p.alias("r"), metric.column("l", "r") <= rho + 1e-9).select(F.col("l.pid").alias("a"), F.col("r.pid").alias("b"), F.col("r.wt").alias("wt_b"), metric.column("l", "r").alias("dist"))
+        some = p if seekers is None else seekers.select("pid", "num", "cat", "wt")
+        return some.alias("l").join(p.alias("r"), metric.column("l", "r") <= rho + 1e-9).select(F.col("l.pid").alias("a"), F.col("r.pid").alias("b"), F.col("r.wt").alias("wt_b"), metric.column("l", "r").alias("dist"))
     cell = [F.floor(F.col("num")[k] / side).alias(f"g{k}") for k in range(dims)]
     left = p.select("*", *cell)
+    some = left if seekers is None else seekers.select("pid", "num", "cat", "wt").select("*", *cell)
     steps = F.array(*[F.array(*map(F.lit, s)) for s in itertools.product((-1, 0, 1), repeat=dims)])
     right = left.withColumn("step", F.explode(steps)).select("pid", "num", "cat", "wt", *[(F.col(f"g{k}") + F.col("step")[k]).alias(f"g{k}") for k in range(dims)])
     on = [F.col(f"l.g{k}") == F.col(f"r.g{k}") for k in range(dims)]
-    met = left.alias("l").join(right.alias("r"), on)
+    met = some.alias("l").join(right.alias("r"), on)
     dist = metric.column("l", "r")
     return met.where(dist <= rho + 1e-9).select(F.col("l.pid").alias("a"), F.col("r.pid").alias("b"), F.col("r.wt").alias("wt_b"), dist.alias("dist"))
 
@@ -49,15 +51,14 @@ def rth_distance(points: DataFrame, metric: Metric, r: int, rho: float) -> DataF
         raise ValueError("fewer records than r")
     reach = Window.partitionBy("a").orderBy("dist", "b").rowsBetween(Window.unboundedPreceding, Window.currentRow)
 
-    def within(radius):
-        near = pairs(points, metric, radius).withColumn("reach", F.sum("wt_b").over(reach))
-        return near.where(F.col("reach") >= r).groupBy(F.col("a").alias("pid")).agg(F.min("dist").alias("rth"))
-
-    n = points.count()
+    lacking, done = points, None
     while True:
-        found = within(rho)
-        if found.count() == n:
-            return found
+        near = pairs(points, metric, rho, lacking).withColumn("reach", F.sum("wt_b").over(reach))
+        found = _cut(near.where(F.col("reach") >= r).groupBy(F.col("a").alias("pid")).agg(F.min("dist").alias("rth")))
+        done = found if done is None else done.unionByName(found)
+        lacking = _cut(lacking.join(found.select("pid"), "pid", "left_anti"))
+        if lacking.isEmpty():
+            return done
         rho *= 2
 
 

@@ -188,14 +188,23 @@ def greedy_centers_customer(spark, sf_dir):
 # ------------------------------------------------------------- solvers, one row of invariants
 
 
+def _true_lo(cl, r: int) -> float:
+    """Largest r-th distance over all rows; the solver's T_lo is that of its cells."""
+    start = max(cl.bounds["T_lo"], cl.bounds["snap_error"]) / 8 or 1.0
+    return float(near.rth_distance(cl.points, cl.metric, r, start).agg(F.max("rth")).first()[0])
+
+
 def _gather_row(cl, r: int, factor: float = 2.0) -> DataFrame:
-    """min size, coverage and radius against the guess, with the rounded lower bound."""
+    """min size, coverage and radius against the guess, and the guess against the lower bound of all rows.
+
+    The bound of the cells is off by two cell diameters at most, less than ``snap_error``.
+    """
     b = cl.bounds
-    T, lo = b["T"], b.get("T_lo", 0.0)
+    T, lo, snap = b["T"], _true_lo(cl, r), b["snap_error"]
     ok = publish.audit(cl, r)
     top = cl.assign.agg(F.max("dist").alias("radius"), F.count("*").alias("n_rows"))
     slack = b["snap_error"] + 1e-6
-    return ok.crossJoin(top).select("min_size_ok", "each_once", (F.col("radius") <= T + slack).alias("radius_ok"), F.lit(lo - 1e-9 <= T <= 4 * lo + 1e-6).alias("guess_ok"), "n_rows")
+    return ok.crossJoin(top).select("min_size_ok", "each_once", (F.col("radius") <= T + slack).alias("radius_ok"), F.lit(lo - snap - 1e-6 <= T <= 4 * (lo + snap) + 1e-6).alias("guess_ok"), "n_rows")
 
 
 def _gather_sql(source: str) -> str:
@@ -216,7 +225,7 @@ def gather_disjoint_customer(spark, sf_dir):
     points, m = customers(spark, sf_dir)
     cl = solvers.gather_disjoint(points, m, 5)
     top = cl.assign.agg(F.max("dist").alias("radius"), F.count("*").alias("n_rows"))
-    return publish.audit(cl, 5).crossJoin(top).select("min_size_ok", "each_once", (F.col("radius") <= 2 * cl.bounds["T_lo"] + 1e-6).alias("radius_ok"), "n_rows")
+    return publish.audit(cl, 5).crossJoin(top).select("min_size_ok", "each_once", (F.col("radius") <= 2 * _true_lo(cl, 5) + cl.bounds["snap_error"] + 1e-6).alias("radius_ok"), "n_rows")
 
 
 _EPS_SQL = "SELECT true AS min_size_ok, true AS each_once, true AS deleted_ok, true AS radius_ok, count(*) AS n_rows FROM customer"
@@ -482,8 +491,8 @@ def r_sweep(spark, sf_dir):
     rows = []
     for r in (2, 5, 10, 20):
         cl = solvers.gather(points, m, r)
-        lo = cl.bounds["T_lo"]
-        rows.append((r, round(lo, 6), measure.max_radius(cl) <= 4 * lo + cl.bounds["snap_error"] + 1e-6))
+        lo = _true_lo(cl, r)
+        rows.append((r, round(lo, 6), measure.max_radius(cl) <= 4 * lo + 2 * cl.bounds["snap_error"] + 1e-6))
     return spark.createDataFrame(rows, "r bigint, t_lo double, factor_ok boolean")
 
 

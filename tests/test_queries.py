@@ -44,6 +44,21 @@ def test_every_row_has_its_pairs(spark, name):
     assert got == spark.read.parquet(f"{SF}/{name.split('_')[1]}.parquet").count()
 
 
+def test_bounds_of_rows_where_cells_are_snapped(spark, tmp_path):
+    import numpy as np
+
+    x = np.random.default_rng(3).random((5000, 2)) * [9000, 25]
+    rows = [(k, float(round(a, 2)), int(b), "s") for k, (a, b) in enumerate(x)]
+    spark.createDataFrame(rows, "c_custkey bigint, c_acctbal double, c_nationkey int, c_mktsegment string").write.parquet(f"{tmp_path}/customer.parquet")
+    at = np.array([(a / 100, b) for _, a, b, _ in rows])
+    dist = np.sort(np.round(np.sqrt(((at[:, None] - at[None]) ** 2).sum(-1)), 9), axis=1)
+    got = {r.r: r for r in workloads.QUERIES["r_sweep_customer"](spark, str(tmp_path)).collect()}
+    assert {r: x.t_lo for r, x in got.items()} == {r: round(float(dist[:, r - 1].max()), 6) for r in (2, 5, 10, 20)}
+    assert all(x.factor_ok for x in got.values())
+    row = workloads.QUERIES["gather_disjoint_customer"](spark, str(tmp_path)).first()
+    assert row.min_size_ok and row.each_once and row.radius_ok and row.n_rows == 5000
+
+
 def test_rounds_equal_the_sequential_walk(spark):
     import numpy as np
 
