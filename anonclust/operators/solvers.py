@@ -95,25 +95,40 @@ def zorder_blocks(points: DataFrame, metric: Metric, r: int) -> DataFrame:
     return cut.select("pid", "region", "num", F.least(F.floor(at / r), F.floor(n / r) - 1).alias("block"))
 
 
-def regions(points: DataFrame, r: int, target: int = REGION) -> DataFrame:
+def regions(points: DataFrame, r: int, target: int = REGION, least: int | None = None) -> DataFrame:
     """Adds a region of about ``target`` rows (at least r) by cut points of the first coordinate.
 
     Equal coordinates stay together; a region that repeats pushes over the
-    target is cut further by a hash of the id.
+    target is cut further by a hash of the id.  A region of fewer than ``least``
+    rows (r, if not given) is joined to its neighbour.
     """
     n = points.count()
-    parts = max(1, n // max(target, 2 * r))
+    wide, least = max(target, 2 * r), max(least or r, 1)
+    parts = max(1, n // wide)
     if parts == 1:
         return points.withColumn("region", F.lit(0).cast("bigint"))
     shares = [k / parts for k in range(1, parts)]
     cuts = sorted(set(points.select(F.percentile_approx(F.col("num")[0], shares, 100 * parts)).first()[0]))
     spot = F.size(F.filter(F.array(*map(F.lit, cuts)), lambda c: c <= F.col("num")[0]))
-    return points.withColumn("region", spot.cast("bigint"))
-
-
-def _regional(points: DataFrame, metric: Metric, r: int, solve, params: dict, target: int = REGION) -> Clustering:
+    spark, placed = points.sparkSession, points.withColumn("__spot", spot.cast("bigint"))
+    pieces = [(x["__spot"], max(1, x["n"] // wide)) for x in placed.groupBy("__spot").agg(F.count("*").alias("n")).collect()]
+    cut = placed.join(F.broadcast(spark.createDataFrame(pieces, "__spot bigint, __pieces bigint")), "__spot").withColumn("__piece", F.pmod(F.xxhash64("pid"), F.col("__pieces")))
+    sizes: list[int] = []
+    of: list[list] = []
+    for x in sorted(cut.groupBy("__spot", "__piece").agg(F.count("*").alias("n")).collect()):
+        if not sizes or sizes[-1] >= least:
+            sizes.append(0)
+        sizes[-1] += x["n"]
+        of.append([x["__spot"], x["__piece"], len(sizes) - 1])
+    if sizes[-1] < least and len(sizes) > 1:
+        of = [[a, b, min(k, len(sizes) - 2)] for a, b, k in of]
+    named = spark.createDataFrame(of, "__spot bigint, __piece bigint, region bigint")
+    return cut.join(F.broadcast(named), ["__spot", "__piece"]).select(*points.columns, "region")
+
+
+def _regional(points: DataFrame, metric: Metric, r: int, solve, params: dict, target: int = REGION, least: int | None = None) -> Clustering:
     """Runs a kernel per region: (dist, open_cost) -> (owner, dual value)."""
-    cut = regions(points, r, target)
+    cut = regions(points, r, target, least)
     schema = "pid bigint, center_pid bigint, dist double, how string, dual double"
 
     def one(frame):
@@ -153,7 +168,10 @@ def rcellular(points: DataFrame, metric: Metric, r: int, cap: float = float("inf
 
 def rcellular_outliers(points: DataFrame, metric: Metric, r: int, eps: str, target: int = REGION) -> Clustering:
     """As rcellular, an eps share of every region deleted (our construction, no proven constant)."""
-    return _regional(points, metric, r, lambda d, f: K.rcellular_outliers(d, f, r, eps), {"r": r, "eps": eps}, target)
+    least = r
+    while K.need(least, eps) < r:
+        least += 1
+    return _regional(points, metric, r, lambda d, f: K.rcellular_outliers(d, f, r, eps), {"r": r, "eps": eps}, target, least)
 
 
 def rcellular_shared(points: DataFrame, metric: Metric, r: int, target: int = REGION) -> DataFrame:

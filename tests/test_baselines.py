@@ -85,3 +85,21 @@ def test_edit_distances_and_their_bound(spark):
     assert len(got) == 9 and got[1, 2] == got[2, 1] == 3 and got[3, 1] == 6 and got[3, 3] == 0
     with pytest.raises(ValueError):
         metric.edit_pairs(df, "id", "t", bound=2)
+
+
+def test_regions_of_equal_and_of_few_coordinates(spark):
+    from anonclust.operators import solvers
+
+    rows = [(k, float(0 if k < 400 else 2), float(k % 7)) for k in range(800)] + [(800, 1.0, 0.0), (801, 1.0, 1.0)]
+    df = spark.createDataFrame(rows, "id bigint, x double, y double")
+    points, m = metric.build(df, [metric.Attribute("x"), metric.Attribute("y")], pid="id")
+    few = points.where("pid % 4 > 0 OR pid >= 800")
+    for frame in (points, few):
+        sizes = [x["count"] for x in solvers.regions(frame, 5, 40).groupBy("region").count().collect()]
+        assert sum(sizes) == frame.count() and min(sizes) >= 5 and max(sizes) <= 80
+    halves = points.where("pid < 300 OR (pid >= 400 AND pid < 700) OR pid >= 800")
+    sizes = [x["count"] for x in solvers.regions(halves, 5).groupBy("region").count().collect()]
+    assert sum(sizes) == 602 and min(sizes) >= 5 and max(sizes) < 300
+    for cl in (solvers.rcellular(halves, m, 5), solvers.rcellular_outliers(halves, m, 5, "0.05")):
+        assert cl.assign.count() == 602
+        assert cl.assign.where("center_pid IS NOT NULL").groupBy("center_pid").count().agg({"count": "min"}).first()[0] >= 5
