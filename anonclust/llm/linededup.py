@@ -1,11 +1,10 @@
 """Line dedup with DataFrame functions only.
 
-The distinct line keys of every document are hashed to 128 bits.  Hashes are
-partitioned by range together with the document, and sorted by (hash, document,
-position) inside each partition, so even a line held by a third of all
-documents is spread over many tasks.  Each task streams its sorted run and keeps
-one row per hash (first and last document); runs of a hash that straddle
-partitions meet in a second, tiny aggregate.  Only hashes seen in two documents
+The line keys of every document are hashed to 128 bits.  Hashes are partitioned by
+range together with the document, so even a line held by a third of all documents is
+spread over many tasks.  A hash aggregate finds the first and last document of each hash;
+it needs no order, so Spark drops the sort inside the ranges.
+Only hashes seen in two documents
 are joined back.  What returns to the documents is a compressed keep bitmap:
 the runs of dropped line numbers, never text.
 
