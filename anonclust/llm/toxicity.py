@@ -153,8 +153,9 @@ def fold(id_column: str = "doc_id"):
 def training_rows(docs: DataFrame, labels: DataFrame, held_out: bool = True, max_rows: int = MAX_TRAIN_ROWS, max_bytes: int = MAX_TRAIN_BYTES):
     """(texts, labels): the bounded sample as Arrow text and an array.
 
-    Rows are taken by ascending hash of the id until a bound is met; rows of the
-    held-out fold are left out.  Only ids and sizes are looked at before the
+    Rows are taken by ascending hash of the id up to the bounds; a row whose text does
+    not fit in the bytes that are left is passed over, and later ones still count.  A class that
+    loses all its rows this way is an error.  Rows of the held-out fold are left out.  Only ids and sizes are looked at before the
     texts of the sample are fetched.
     """
     known = labels.where("toxic IS NOT NULL AND doc_id IS NOT NULL")
@@ -163,10 +164,17 @@ def training_rows(docs: DataFrame, labels: DataFrame, held_out: bool = True, max
     known = known.groupBy("doc_id").agg(F.max("toxic").alias("y"))
     chosen = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_rows)
     small = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
-    sized = small.select("doc_id", F.xxhash64("doc_id").alias("h"), F.coalesce(F.octet_length("text"), F.lit(0)).alias("size")).orderBy("h").limit(max_rows).toPandas()
+    sized = small.select("doc_id", F.xxhash64("doc_id").alias("h"), F.coalesce(F.octet_length("text"), F.lit(0)).alias("size"), "y").orderBy("h").limit(max_rows).toPandas()
     if sized["size"].sum() > max_bytes:
-        total = sized.groupby(["h", "doc_id"], sort=True)["size"].sum().cumsum()
-        ids = [int(i) for (_, i), t in total.items() if t <= max_bytes]
+        total = sized.groupby(["h", "doc_id"], sort=True).agg({"size": "sum", "y": "max"})
+        ids, left, classes = [], max_bytes, set()
+        for (_, i), size, y in zip(total.index, total["size"], total["y"]):
+            if size <= left:
+                ids.append(int(i))
+                left -= int(size)
+                classes.add(y)
+        if classes != set(total["y"]):
+            raise ValueError("no labelled text of some class fits in the bytes of the training sample")
         small = small.where(F.col("doc_id").isin(ids))
     got = small.select("text", "y").limit(max_rows).toArrow()
     if not got.num_rows:

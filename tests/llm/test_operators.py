@@ -100,6 +100,18 @@ def test_toxicity(spark):
     assert toxicity.score(docs, toxicity.fit(docs, labels.limit(0))).agg({"score": "max"}).first()[0] < 1e-6
 
 
+def test_training_sample_passes_over_long_texts(spark):
+    from pyspark.sql import functions as F
+
+    lowest = spark.range(20).orderBy(F.xxhash64("id")).first().id
+    docs = spark.createDataFrame([(k, "word " * (1000 if k == lowest else 4)) for k in range(20)], "doc_id bigint, text string")
+    labels = spark.createDataFrame([(k, k % 2) for k in range(20)], "doc_id bigint, toxic int")
+    texts, y = toxicity.training_rows(docs, labels, False, max_bytes=400)
+    assert len(texts) == 19 and set(y) == {0.0, 1.0}
+    with pytest.raises(ValueError):
+        toxicity.training_rows(docs, labels, False, max_bytes=10)
+
+
 def test_token_counts(spark, docs):
     sp = tokencount.load(tokencount.model_path())
     assert tokencount.words_never_merge(sp)
