@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window, functions as F
 
 from anonclust.functions import publish
+from anonclust.plans import near
 from anonclust.plans.scale import Clustering
 
 
@@ -27,11 +28,27 @@ def deleted(cl: Clustering) -> float:
 
 
 def certificate(cl: Clustering) -> float | None:
-    """Cost over the dual lower bound of the same run."""
+    """Cost over the dual lower bound of the same run; None where the run has no bound of the whole."""
     dual = cl.bounds.get("dual")
     return float(cellular(cl).first().cost) / dual if dual else None
 
 
+def region_certificates(cl: Clustering) -> DataFrame:
+    """region, cost and dual of each region of a cellular run: a bound of that region alone."""
+    cost = publish.sizes(cl).select(F.col("center_pid").alias("pid"), "cell_cost").join(cl.in_region, "pid").groupBy("region").agg(F.sum("cell_cost").alias("cost"))
+    return cl.by_region.join(cost, "region", "left").select("region", F.coalesce("cost", F.lit(0.0)).alias("cost"), "dual")
+
+
+def neighbour_bound(points: DataFrame, metric, r: int) -> float:
+    """Lower bound of any clustering with at least r a cluster: half of every record's distance to its r-th nearest, summed.
+
+    Two members of a cluster are at most twice its radius apart, so each record pays at
+    least half that distance.  It holds for any number of rows and needs no dual.
+    """
+    rth = near.rth_distance(points, metric, r).join(points.select("pid", "wt"), "pid")
+    return float(rth.agg(F.sum(F.col("rth") * F.col("wt") / 2)).first()[0] or 0.0)
+
+
 def gather_certificate(cl: Clustering) -> float | None:
     """Largest radius over half the Condition-1 lower bound."""
     lo = cl.bounds.get("T_lo")
@@ -39,9 +56,51 @@ def gather_certificate(cl: Clustering) -> float | None:
 
 
 def diameter(cl: Clustering) -> DataFrame:
-    """Largest distance inside each cluster; quadratic in the cluster, for small ones."""
-    m = cl.assign.where("center_pid IS NOT NULL").select("pid", "center_pid").join(cl.points.select("pid", F.struct("num", "cat").alias("x")), "pid")
-    return m.select("center_pid", F.col("x").alias("l")).join(m.select("center_pid", F.col("x").alias("r")), "center_pid").groupBy("center_pid").agg(F.max(cl.metric.column("l", "r")).alias("diameter"))
+    """Largest distance inside each cluster.
+
+    Only members far enough from the centre can be an end of it: with L the distance from the
+    farthest member to its own farthest one, both ends are at least L - radius from the centre.
+    Equal members meet as one.
+    """
+    m = cl.assign.where("center_pid IS NOT NULL").select("pid", "center_pid", "dist").join(cl.points.select("pid", "num", "cat"), "pid")
+    m = m.groupBy("center_pid", "num", "cat").agg(F.max("dist").alias("dist")).select("center_pid", "dist", F.struct("num", "cat").alias("x"))
+    tip = m.groupBy("center_pid").agg(F.max("dist").alias("radius"), F.max_by("x", "dist").alias("l"))
+    wide = m.select("center_pid", F.col("x").alias("r")).join(tip, "center_pid").groupBy("center_pid").agg(F.max("radius").alias("radius"), F.max(cl.metric.column("l", "r")).alias("least"))
+    ends = m.join(wide, "center_pid").where(F.col("dist") >= F.col("least") - F.col("radius") - 1e-9)
+    pair = ends.select("center_pid", F.col("x").alias("l")).join(ends.select("center_pid", F.col("x").alias("r")), "center_pid")
+    return pair.groupBy("center_pid").agg(F.max(cl.metric.column("l", "r")).alias("diameter"))
+
+
+def loss(df: DataFrame, group: str, numeric: list[str] = (), categorical: list[str] = ()) -> DataFrame:
+    """Generalisation loss of publishing each group by its intervals and sets: one row, ``loss``, from 0 to 1.
+
+    A record loses, per column, the width of its group's interval over the table's, or the
+    group's other values over the table's other values; the mean over columns and records.
+    """
+    columns = [*numeric, *categorical]
+    whole = df.agg(*[(F.max(c) - F.min(c)).cast("double").alias(c) for c in numeric], *[(F.count_distinct(c) - 1).cast("double").alias(c) for c in categorical]).first()
+    held = df.groupBy(group).agg(F.count("*").alias("__n"), *[(F.max(c) - F.min(c)).cast("double").alias(c) for c in numeric], *[(F.count_distinct(c) - 1).cast("double").alias(c) for c in categorical])
+    share = sum((F.coalesce(F.col(c), F.lit(0.0)) / F.lit(float(whole[c] or 1.0)) for c in columns), F.lit(0.0)) / max(len(columns), 1)
+    return held.agg((F.sum(share * F.col("__n")) / F.sum("__n")).alias("loss"))
+
+
+def engine(spark, run) -> dict:
+    """Engine costs of ``run()``: its value, seconds, jobs, stages, tasks and bytes shuffled."""
+    import time
+    import uuid
+
+    context, group, began = spark.sparkContext, f"engine-{uuid.uuid4().hex}", time.perf_counter()
+    before = context.getLocalProperty("spark.jobGroup.id")
+    context.setLocalProperty("spark.jobGroup.id", group)
+    try:
+        value = run()
+    finally:
+        context.setLocalProperty("spark.jobGroup.id", before)
+    tracker, store = context.statusTracker(), context._jsc.sc().statusStore()
+    jobs = tracker.getJobIdsForGroup(group)
+    stages = {s for j in jobs if (info := tracker.getJobInfo(j)) for s in info.stageIds}
+    known = [x for x in (store.lastStageAttempt(s) for s in stages) if x.numCompleteTasks()]
+    return {"value": value, "seconds": time.perf_counter() - began, "jobs": len(jobs), "stages": len(known), "tasks": sum(x.numCompleteTasks() for x in known), "shuffled": sum(x.shuffleWriteBytes() for x in known)}
 
 
 def distortion(cl: Clustering) -> DataFrame:
@@ -88,7 +147,7 @@ def order_statistics(df: DataFrame, value: str, positions: list[int]) -> list:
     Rows are dealt by ranges of the value, so only counts of ranges meet, and rank
     runs inside a range.
     """
-    from anonclust.plans.near import _cut
+    from anonclust.plans.frames import cut as _cut
 
     dealt = _cut(df.select(F.col(value).alias("v")).repartitionByRange("v").withColumn("part", F.spark_partition_id()))
     before, wanted = 0, []

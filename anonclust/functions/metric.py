@@ -72,6 +72,18 @@ class Metric:
         return np.round(np.sqrt(out) if self.norm == "L2" else out, DIGITS)
 
 
+    def row(self, num: np.ndarray, cat: np.ndarray, at: int) -> np.ndarray:
+        """Distances of one point to all."""
+        gaps = [np.abs(num[:, k] - num[at, k]) for k in range(num.shape[1])]
+        gaps += [np.where(cat[:, k] == cat[at, k], 0.0, w) for k, w in enumerate(self.cat_weights)]
+        if not gaps:
+            return np.zeros(len(num))
+        if self.norm == "Linf":
+            return np.round(np.max(gaps, axis=0), DIGITS)
+        total = sum(gaps) if self.norm == "L1" else np.sqrt(sum(g * g for g in gaps))
+        return np.round(total, DIGITS)
+
+
 def split_roles(df: DataFrame, roles: RoleSpec) -> DataFrame:
     """The table without identifying columns."""
     return df.drop(*roles.ids)
@@ -162,3 +174,36 @@ def edit_pairs(df: DataFrame, id: str, text: str, bound: int = 2000) -> DataFram
         raise ValueError(f"more than {bound} texts")
     wide = t.repartition(min(max(n, 1), 32), "id").alias("l")
     return wide.join(F.broadcast(t.alias("r")), F.lit(True)).select(F.col("l.id").alias("a"), F.col("r.id").alias("b"), F.levenshtein("l.x", "r.x").cast("double").alias("dist"))
+
+
+def function_pairs(df: DataFrame, id: str, column: str, distance, bound: int = 2000) -> DataFrame:
+    """PAIRS(a, b, dist) of a metric given as a function of two Arrow-side arrays of values, for at most ``bound`` rows.
+
+    distance: (pandas Series, pandas Series) -> Series of floats, called on batches.  The size is
+    checked before one side is broadcast.
+    """
+    t = df.select(F.col(id).cast("bigint").alias("id"), F.col(column).alias("x"))
+    n = t.limit(bound + 1).count()
+    if n > bound:
+        raise ValueError(f"more than {bound} rows")
+    wide = t.repartition(min(max(n, 1), 32), "id").alias("l").join(F.broadcast(t.alias("r")), F.lit(True))
+
+    def run(batches):
+        for b in batches:
+            yield b[["a", "b"]].assign(dist=distance(b["x"], b["y"]).astype(float))
+
+    return wide.select(F.col("l.id").alias("a"), F.col("r.id").alias("b"), F.col("l.x").alias("x"), F.col("r.x").alias("y")).mapInPandas(run, "a bigint, b bigint, dist double")
+
+
+def broken_axioms(pairs: DataFrame) -> DataFrame:
+    """One row: how many PAIRS break a zero diagonal, the sign, the symmetry or the triangle inequality.
+
+    Triangles are joined through their middle record, so the pairs must be those of a small table.
+    """
+    flat = pairs.agg(F.sum(((F.col("a") == F.col("b")) & (F.abs("dist") > 1e-9)).cast("bigint")).alias("diagonal"), F.sum((F.col("dist") < 0).cast("bigint")).alias("sign"))
+    back = pairs.select(F.col("b").alias("a"), F.col("a").alias("b"), F.col("dist").alias("other"))
+    skew = pairs.join(back, ["a", "b"], "left").agg(F.sum((F.col("other").isNull() | (F.abs(F.col("dist") - F.col("other")) > 1e-7)).cast("bigint")).alias("asymmetric"))
+    first, second = pairs.select("a", F.col("b").alias("m"), F.col("dist").alias("d1")), pairs.select(F.col("a").alias("m"), "b", F.col("dist").alias("d2"))
+    way = first.join(second, "m").groupBy("a", "b").agg(F.min(F.col("d1") + F.col("d2")).alias("way"))
+    bent = pairs.join(way, ["a", "b"]).agg(F.sum((F.col("dist") > F.col("way") + 1e-7).cast("bigint")).alias("triangle"))
+    return flat.crossJoin(skew).crossJoin(bent).select("diagonal", "sign", "asymmetric", "triangle")

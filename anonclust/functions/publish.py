@@ -19,7 +19,9 @@ def sizes(cl: Clustering) -> DataFrame:
 
 
 def centres(cl: Clustering, mode: str = "member") -> DataFrame:
-    """center_pid, num, cat of the published centre: member, midrange or centroid."""
+    """center_pid, num, cat of the published centre: member, midrange, centroid or best_member (of least radius)."""
+    if mode == "best_member":
+        return _best_members(cl)
     if mode == "member":
         used = cl.assign.select("center_pid").where("center_pid IS NOT NULL").distinct()
         return cl.points.select(F.col("pid").alias("center_pid"), "num", "cat").join(used, "center_pid", "left_semi")
@@ -30,6 +32,19 @@ def centres(cl: Clustering, mode: str = "member") -> DataFrame:
     return out.select("center_pid", F.array(*[f"x{k}" for k in range(dims)]).alias("num"), "cat")
 
 
+def _best_members(cl: Clustering) -> DataFrame:
+    """The member of least radius of each cluster, ties by id.
+
+    A member's radius is at least its distance to the member farthest from the centre, so only
+    those for which that is no more than the centre's own radius are compared with all members.
+    """
+    m = cl.assign.where("center_pid IS NOT NULL").select("pid", "center_pid", "dist").join(cl.points.select("pid", F.struct("num", "cat").alias("x")), "pid")
+    tip = m.groupBy("center_pid").agg(F.max("dist").alias("radius"), F.max_by("x", "dist").alias("r"))
+    able = m.select("center_pid", "pid", F.col("x").alias("l")).join(tip, "center_pid").where(cl.metric.column("l", "r") <= F.col("radius")).select("center_pid", "pid", "l")
+    far = able.join(m.select("center_pid", F.col("x").alias("r")), "center_pid").groupBy("center_pid", "pid").agg(F.max(cl.metric.column("l", "r")).alias("far"), F.first("l").alias("l"))
+    return far.groupBy("center_pid").agg(F.min(F.struct("far", "pid", "l")).alias("b")).select("center_pid", F.col("b.l.num").alias("num"), F.col("b.l.cat").alias("cat"))
+
+
 def recenter(cl: Clustering, mode: str) -> DataFrame:
     """Clusters with centres of the given mode and the radius about them: center_pid, num, cat, num_points, radius."""
     c = centres(cl, mode)
@@ -41,8 +56,9 @@ def recenter(cl: Clustering, mode: str) -> DataFrame:
 def release(cl: Clustering, kind: str = "gather", sensitive: str = "multiset", center: str = "member") -> DataFrame:
     """RELEASE(cluster_no, center, num_points, radius, s_...): one radius for gather, one a cluster for cellular.
 
-    Sensitive values are released as a sorted multiset, a set or a histogram.
-    Cluster numbers are hashes of the centre, so no record id is published.
+    A gather release has the largest radius of all on every row.  Sensitive values are
+    released as a sorted multiset, a set or a histogram.  Cluster numbers are drawn at
+    random, so they tell nothing of a record.
     """
     base = recenter(cl, center)
     held = [c for c in cl.points.columns if c.startswith("s_")]
@@ -58,8 +74,9 @@ def release(cl: Clustering, kind: str = "gather", sensitive: str = "multiset", c
             collect = F.collect_set if sensitive == "set" else F.collect_list
             part = mine.groupBy("center_pid").agg(F.sort_array(collect(c)).alias(c))
         out = out.join(part, "center_pid")
-    radius = F.lit(None).cast("double") if kind == "gather" else F.col("radius")
-    return out.select(F.xxhash64("num", "cat", "center_pid").alias("cluster_no"), F.struct("num", "cat").alias("center"), "num_points", radius.alias("radius"), *held)
+    if kind == "gather":
+        out = out.drop("radius").crossJoin(F.broadcast(base.agg(F.max("radius").alias("radius"))))
+    return out.select(F.xxhash64(F.expr("uuid()")).alias("cluster_no"), F.struct("num", "cat").alias("center"), "num_points", "radius", *held)
 
 
 def as_records(cl: Clustering, center: str = "member") -> DataFrame:
@@ -85,3 +102,28 @@ def audit(cl: Clustering, r: int, eps: str = "0") -> DataFrame:
     least = sizes(cl).agg(F.min("num_points")).first()[0]
     spark = cl.points.sparkSession
     return spark.createDataFrame([(least is not None and least >= r, a.n_rows == n and a.n_ids == n, (a.kept or 0) >= need(n, eps))], "min_size_ok boolean, each_once boolean, deleted_ok boolean")
+
+
+def audit_release(out: DataFrame, cl: Clustering, r: int, ids=(), eps: str = "0", center: str = "member") -> DataFrame:
+    """One row of booleans for a release (a frame of ``release``) of a clustering.
+
+    size_ok: at least r points a cluster.  once_ok: points of the release and deleted ones are all
+    rows.  deleted_ok: at most an eps share is deleted.  radius_ok: no record is farther from its
+    published centre than the radius published for it.  names_ok: none of the columns ``ids`` and no pid is
+    released.  number_ok: cluster numbers are distinct.  A record's cluster is known by its
+    own assignment, the release names none.
+    """
+    from anonclust.operators.kernels import need
+
+    n = cl.points.count()
+    told = out.agg(F.min("num_points").alias("least"), F.sum("num_points").alias("kept"), F.count("*").alias("n"), F.max("radius").alias("most"), F.count_distinct("cluster_no").alias("numbers")).first()
+    kept = cl.assign.where("center_pid IS NOT NULL").count()
+    own = recenter(cl, center).select("center_pid", "radius")
+    # each cluster's true radius must be released at least as often as it occurs, or as one bound for all
+    rounded = lambda df: df.select(F.round("radius", 6).alias("radius")).groupBy("radius").agg(F.count("*").alias("n"))
+    short = rounded(own).alias("t").join(rounded(out).alias("o"), "radius", "left").where("o.n IS NULL OR o.n <> t.n").limit(1).count()
+    top = own.agg(F.max("radius")).first()[0]
+    one_bound = out.select("radius").distinct().count() == 1 and told.most is not None and told.most >= top - 1e-9
+    names = {c.lower() for c in out.columns}
+    values = (told.least is not None and told.least >= r, told.kept == kept and cl.assign.count() == n, kept >= need(n, eps), bool(one_bound or not short), not names & {"pid", "center_pid", *(i.lower() for i in ids)}, told.n == told.numbers == own.count())
+    return out.sparkSession.createDataFrame([values], "size_ok boolean, once_ok boolean, deleted_ok boolean, radius_ok boolean, names_ok boolean, number_ok boolean")

@@ -48,11 +48,53 @@ def radius_one(clauses: list[list[int]]) -> bool:
     return False
 
 
+def clustering_of_radius(dist: np.ndarray, r: int, radius: float = 1.0, limit: int = 16) -> bool:
+    """Whether some gather clustering of the vertices has at most that radius, decided by trying all centre sets.
+
+    Only vertices with r others near enough can be centres; at most ``limit`` of them are tried.
+    """
+    from anonclust.operators import kernels as K
+
+    near = dist <= radius + 1e-9
+    able = np.flatnonzero(near.sum(axis=1) >= r)
+    if len(able) > limit:
+        raise K.TooLargeForExact(len(able))
+    one = np.ones(len(dist), np.int64)
+    for mask in range(1, 1 << len(able)):
+        chosen = able[[k for k in range(len(able)) if mask >> k & 1]]
+        # a centre belongs to its own cluster, so it serves no other
+        reach = near[chosen].copy()
+        reach[:, chosen] = np.eye(len(chosen), dtype=bool)
+        if reach.any(axis=0).all() and K.demand(reach, one, r) is not None:
+            return True
+    return False
+
+
+def from_graph(edges: list[tuple[int, int]], open_cost: float) -> tuple[np.ndarray, np.ndarray]:
+    """Distances and opening costs of a cellular instance in which small dominating sets are cheap.
+
+    A dominating set of s vertices gives cells of radius 1, so a cost of at most
+    s * open_cost + n.
+    """
+    names = sorted({v for e in edges for v in e})
+    return shortest_paths(names, edges), np.full(len(names), float(open_cost))
+
+
+def dominating_number(edges: list[tuple[int, int]], limit: int = 16) -> int:
+    """Fewest vertices that every vertex is or neighbours, by trying all sets."""
+    import itertools
+
+    dist, _ = from_graph(edges, 0.0)
+    if len(dist) > limit:
+        raise ValueError("too many vertices to try all sets")
+    return next(s for s in range(1, len(dist) + 1) for x in itertools.combinations(range(len(dist)), s) if (dist[list(x)] <= 1).any(axis=0).all())
+
+
 def graph_metric(vertices: DataFrame, edges: DataFrame, max_rounds: int = 64) -> DataFrame:
     """Hop distances (a, b, dist) by repeated min-plus steps over checkpointed frames."""
     from pyspark.sql import functions as F
 
-    from anonclust.plans.near import _cut
+    from anonclust.plans.frames import cut as _cut
 
     both = edges.select("a", "b").union(edges.select("b", "a")).distinct()
     dist = vertices.select(F.col("v").alias("a"), F.col("v").alias("b"), F.lit(0).alias("dist"))

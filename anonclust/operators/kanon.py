@@ -104,7 +104,7 @@ def partition(df: DataFrame, dims: list[str], k: int, max_depth: int = 60) -> Da
     aggregations with map-side combining and joins of one row a block; rows never
     gather.  Columns must be numeric and not null; fewer than k rows stay one block.
     """
-    from anonclust.plans.near import _cut
+    from anonclust.plans.frames import cut as _cut
 
     whole = df.agg(*[(F.max(c).cast("double") - F.min(c).cast("double")).alias(c) for c in dims]).first()
     rows = _cut(df.withColumn("block", F.lit("")).withColumn("__open", F.lit(True)))

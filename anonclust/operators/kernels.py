@@ -231,8 +231,12 @@ def core(dist, wt, T: float, r: int) -> np.ndarray:
         keep &= ~poor
 
 
-def outliers(dist, wt, r: int, eps, order="id"):
-    """(r, eps)-gather, factor 4: (T, rows, kept mask)."""
+def outliers(dist, wt, r: int, eps, order="id", readmit: bool = False):
+    """(r, eps)-gather, factor 4: (T, rows, kept mask).
+
+    readmit: a point outside the kept subset joins the nearest centre whose cluster already
+    reaches as far, so no radius grows; it is then kept.
+    """
     keep_at_least = need(int(wt.sum()), eps)
     if keep_at_least < 1 or wt.sum() < r:
         raise Infeasible("nothing would remain")
@@ -258,6 +262,17 @@ def outliers(dist, wt, r: int, eps, order="id"):
         near_first = np.flatnonzero(first & near[p])
         q_ = near_first[int(np.argmin(dist[p, near_first]))]
         rows.append((int(p), int(owner[q_]), int(wt[p]), "attached"))
+    lost = np.flatnonzero(~kept)
+    if readmit and len(lost):
+        reach: dict[int, float] = {}
+        for p, c, _, _ in rows:
+            reach[c] = max(reach.get(c, 0.0), float(dist[p, c]))
+        centres = np.array(sorted(reach))
+        for p in lost:
+            inside = [(float(dist[p, c]), c) for c in centres if dist[p, c] <= reach[c] + EPS]
+            if inside:
+                rows.append((int(p), int(min(inside)[1]), int(wt[p]), "readmitted"))
+                kept[p] = True
     rows += [(int(p), -1, int(wt[p]), "deleted") for p in np.flatnonzero(~kept)]
     return T, rows, kept
 
@@ -404,6 +419,36 @@ def clock(dist, open_cost, r: int | None = None, cap: float = math.inf):
     return assigned, alpha, opened, trace
 
 
+def clock_capped(dist, open_cost, r: int | None = None, start: float | None = None):
+    """As ``clock``, from cells of a small radius only: the cap doubles until no variable grew past it.
+
+    A cell can't be tight before the clock reaches its radius, so a run that ends by the cap is
+    the run without one.  Returns the run and the cap it needed.
+    """
+    cap = start or float(np.sort(dist, axis=1)[:, min(len(dist), r or 2) - 1].max()) or EPS
+    while True:
+        try:
+            run = clock(dist, open_cost, r, cap)
+            if run[1].max(initial=0.0) <= cap + EPS:
+                return run, cap
+        except Infeasible:
+            pass
+        if cap > dist.max(initial=0.0):
+            return clock(dist, open_cost, r), float("inf")
+        cap *= 2
+
+
+def lemma_audit(dist, open_cost, r: int | None = None) -> tuple[int, int, int]:
+    """Records whose radius is over three times their variable, opened cells that the variables don't pay, infeasible cells.
+
+    The radius is that of the opened cell's members, the payment the one of all opened cells.
+    """
+    assigned, alpha, opened, _ = clock(dist, open_cost, r)
+    far = np.array([dist[c, assigned == k].max(initial=0.0) for k, (c, _) in enumerate(opened)])
+    setup = sum(float(open_cost[c]) + (r * d if r is not None else 0.0) for c, d in opened)
+    return int((far[assigned] > 3 * alpha + 1e-6).sum()), int(setup > alpha.sum() + 1e-6), dual_feasible(dist, open_cost, alpha, r)
+
+
 def dual_feasible(dist, open_cost, alpha, r: int | None = None) -> int:
     """Number of cells whose members would pay more than the setup."""
     broken = 0

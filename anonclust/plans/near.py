@@ -3,12 +3,20 @@
 from __future__ import annotations
 
 import itertools
+import math
 
 from pyspark.sql import DataFrame, Window, functions as F
 
 from anonclust.functions.metric import Metric
+from anonclust.plans.frames import cut as _cut
 
 GRID_DIMS = 3
+#: different category vectors that may meet each other where there are no coordinates
+VECTORS = 5_000
+
+
+class TooManyCategories(ValueError):
+    """Points without coordinates have too many different category vectors to compare them all."""
 
 
 def pairs(points: DataFrame, metric: Metric, rho: float, seekers: DataFrame | None = None) -> DataFrame:
@@ -24,7 +32,11 @@ def pairs(points: DataFrame, metric: Metric, rho: float, seekers: DataFrame | No
     side = max(float(rho), 1e-6) * (1 + 1e-9)
     if not dims:
         some = p if seekers is None else seekers.select("pid", "num", "cat", "wt")
-        return some.alias("l").join(p.alias("r"), metric.column("l", "r") <= rho + 1e-9).select(F.col("l.pid").alias("a"), F.col("r.pid").alias("b"), F.col("r.wt").alias("wt_b"), metric.column("l", "r").alias("dist"))
+        vectors = p.select("num", "cat").distinct()
+        if vectors.limit(VECTORS + 1).count() > VECTORS:
+            raise TooManyCategories(f"more than {VECTORS} different category vectors")
+        met = vectors.alias("l").join(F.broadcast(vectors).alias("r"), metric.column("l", "r") <= rho + 1e-9).select(F.col("l.cat").alias("from"), F.col("r.cat").alias("to"), metric.column("l", "r").alias("dist"))
+        return some.select(F.col("pid").alias("a"), F.col("cat").alias("from")).join(met, "from").join(p.select(F.col("pid").alias("b"), F.col("wt").alias("wt_b"), F.col("cat").alias("to")), "to").select("a", "b", "wt_b", "dist")
     cell = [F.floor(F.col("num")[k] / side).alias(f"g{k}") for k in range(dims)]
     left = p.select("*", *cell)
     some = left if seekers is None else seekers.select("pid", "num", "cat", "wt").select("*", *cell)
@@ -41,14 +53,27 @@ def ball_sizes(points: DataFrame, metric: Metric, rho: float) -> DataFrame:
     return pairs(points, metric, rho).groupBy(F.col("a").alias("pid")).agg(F.sum("wt_b").alias("ball"))
 
 
-def rth_distance(points: DataFrame, metric: Metric, r: int, rho: float) -> DataFrame:
+def first_reach(points: DataFrame, metric: Metric, r: int) -> float:
+    """A radius that holds about 2 r records if they were spread evenly over their bounding box."""
+    dims = min(metric.dims, GRID_DIMS)
+    if not dims:
+        return max([0.0, *metric.cat_weights])
+    spans = [(F.max(F.col("num")[k]) - F.min(F.col("num")[k])).alias(f"s{k}") for k in range(dims)]
+    row = points.agg(F.sum("wt").alias("n"), *spans).first()
+    wide = [row[f"s{k}"] for k in range(dims) if row[f"s{k}"]]
+    return (2 * r / max(row.n, 1)) ** (1 / len(wide)) * math.prod(wide) ** (1 / len(wide)) / 2 if wide else 1.0
+
+
+def rth_distance(points: DataFrame, metric: Metric, r: int, rho: float | None = None) -> DataFrame:
     """pid and distance to its r-th nearest record, the search widened until all are found.
 
-    Only points that lack r records within rho are searched again with twice rho.
+    Only points that lack r records within rho are searched again with twice rho; the
+    first rho is taken from the density, if not given.
     """
     total = points.agg(F.sum("wt")).first()[0] or 0
     if total < r:
         raise ValueError("fewer records than r")
+    rho = rho or first_reach(points, metric, r)
     reach = Window.partitionBy("a").orderBy("dist", "b").rowsBetween(Window.unboundedPreceding, Window.currentRow)
 
     lacking, done = points, None
@@ -59,7 +84,7 @@ def rth_distance(points: DataFrame, metric: Metric, r: int, rho: float) -> DataF
         lacking = _cut(lacking.join(found.select("pid"), "pid", "left_anti"))
         if lacking.isEmpty():
             return done
-        rho *= 2
+        rho = 2 * rho or 1.0
 
 
 def core(points: DataFrame, metric: Metric, T: float, r: int) -> DataFrame:
@@ -83,32 +108,27 @@ def core(points: DataFrame, metric: Metric, T: float, r: int) -> DataFrame:
 def open_centres(points: DataFrame, metric: Metric, T: float) -> DataFrame:
     """Greedy centres in id order, in rounds of local minima: ASSIGN(pid, center_pid).
 
-    A point opens when no free neighbour within T has a smaller id; it then
-    covers its free neighbours.  The result equals the sequential walk.
+    The result equals the sequential walk: a point's centre is the first of the walk
+    that covers it, the smallest within T.
     """
     near = pairs(points, metric, T).select("a", "b").persist()
-    free = points.select("pid")
-    done: DataFrame | None = None
     try:
-        while not free.isEmpty():
-            live = near.join(free.withColumnRenamed("pid", "a"), "a", "left_semi").join(free.withColumnRenamed("pid", "b"), "b", "left_semi")
-            first = live.groupBy("a").agg(F.min("b").alias("m")).where("a = m").select("a")
-            covered = _cut(live.join(first, "a").groupBy(F.col("b").alias("pid")).agg(F.min("a").alias("center_pid")))
-            done = covered if done is None else _cut(done.unionByName(covered))
-            free = _cut(free.join(covered.select("pid"), "pid", "left_anti"))
-        return done if done is not None else points.select("pid", F.col("pid").alias("center_pid"))
+        opened = walk(near)
+        return _cut(near.join(opened.withColumnRenamed("pid", "a"), "a").groupBy(F.col("b").alias("pid")).agg(F.min("a").alias("center_pid")))
     finally:
         near.unpersist()
 
 
-def _cut(df: DataFrame) -> DataFrame:
-    """Ends the lineage in the shared checkpoint folder (a folder of our own where none is set)."""
-    context = df.sparkSession.sparkContext
-    if context.getCheckpointDir() is None:
-        folder = df.sparkSession.conf.get("spark.checkpoint.dir", None)
-        if not folder:
-            import tempfile
+def walk(near: DataFrame) -> DataFrame:
+    """pid of the points that a walk by id opens; near: (a, b) within T, each point with itself.
 
-            folder = tempfile.mkdtemp(prefix="anonclust-")
-        context.setCheckpointDir(folder)
-    return df.checkpoint()
+    A point opens when no free neighbour has a smaller id, and covers its free neighbours;
+    only pairs of free points stay for the next round.
+    """
+    live, opened = near.select("a", "b"), None
+    while opened is None or not live.isEmpty():
+        first = _cut(live.groupBy("a").agg(F.min("b").alias("m")).where("a = m").select(F.col("a").alias("pid")))
+        opened = first if opened is None else opened.union(first)
+        covered = live.join(first.withColumnRenamed("pid", "a"), "a").select("b").distinct()
+        live = _cut(live.join(covered, "b", "left_anti").join(covered.withColumnRenamed("b", "a"), "a", "left_anti"))
+    return opened
