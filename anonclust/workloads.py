@@ -11,10 +11,10 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from anonclust.functions import measure, metric, publish
+from anonclust.functions import measure, metric, publish, table_functions
 from anonclust.functions.metric import Attribute, RoleSpec
 from anonclust.operators import baselines, hardness, kanon, kernels as K, solvers
-from anonclust.plans import near, scale
+from anonclust.plans import exact, near, scale
 from anonclust.sources.io import table
 
 QUERIES: dict = {}
@@ -104,24 +104,8 @@ def linkage_customer(spark, sf_dir):
 # ------------------------------------------------------------- metric and neighbourhoods
 
 
-@query("metric_customer", f"WITH {_PAIRS} SELECT a, b, round(dist, 6) AS dist FROM d WHERE a % 50 = 0 AND dist <= 2")
-def metric_customer(spark, sf_dir):
-    points, m = customers(spark, sf_dir)
-    return near.pairs(points, m, 2.0).where("a % 50 = 0").select("a", "b", F.round("dist", 6).alias("dist"))
-
-
-@query("metric_part", """SELECT a.p_partkey AS a, b.p_partkey AS b, round(abs(a.p_size - b.p_size) + abs(a.p_retailprice - b.p_retailprice)
- + CASE WHEN a.p_brand = b.p_brand THEN 0 ELSE 5 END + CASE WHEN a.p_type = b.p_type THEN 0 ELSE 2 END, 6) AS dist FROM part a, part b WHERE a.p_partkey % 20 = 0
- AND abs(a.p_size - b.p_size) + abs(a.p_retailprice - b.p_retailprice) + CASE WHEN a.p_brand = b.p_brand THEN 0 ELSE 5 END + CASE WHEN a.p_type = b.p_type THEN 0 ELSE 2 END <= 6.0000001""")
-def metric_part(spark, sf_dir):
-    df = table(spark, sf_dir, "part").select("p_partkey", "p_size", "p_retailprice", "p_brand", "p_type")
-    points, m = metric.build(df, [Attribute("p_size"), Attribute("p_retailprice"), Attribute("p_brand", weight=5.0), Attribute("p_type", weight=2.0)], "L1", pid="p_partkey")
-    return near.pairs(points, m, 6.0).where("a % 20 = 0").select("a", "b", F.round("dist", 6).alias("dist"))
-
-
 @query("metric_customer_whole", f"WITH {_PAIRS} SELECT a, b, round(dist, 6) AS dist FROM d WHERE dist <= 2.000000001")
 def metric_customer_whole(spark, sf_dir):
-    """As metric_customer, for every row."""
     points, m = customers(spark, sf_dir)
     return near.pairs(points, m, 2.0).select("a", "b", F.round("dist", 6).alias("dist"))
 
@@ -129,7 +113,6 @@ def metric_customer_whole(spark, sf_dir):
 @query("metric_part_whole", """SELECT * FROM (SELECT a.p_partkey AS a, b.p_partkey AS b, round(abs(a.p_size - b.p_size) + abs(a.p_retailprice - b.p_retailprice)
  + CASE WHEN a.p_brand = b.p_brand THEN 0 ELSE 5 END + CASE WHEN a.p_type = b.p_type THEN 0 ELSE 2 END, 6) AS dist FROM part a, part b) WHERE dist <= 6""")
 def metric_part_whole(spark, sf_dir):
-    """As metric_part, for every row."""
     df = table(spark, sf_dir, "part").select("p_partkey", "p_size", "p_retailprice", "p_brand", "p_type")
     points, m = metric.build(df, [Attribute("p_size"), Attribute("p_retailprice"), Attribute("p_brand", weight=5.0), Attribute("p_type", weight=2.0)], "L1", pid="p_partkey")
     return near.pairs(points, m, 6.0).select("a", "b", F.round("dist", 6).alias("dist"))
@@ -155,31 +138,41 @@ def ball_sizes_customer(spark, sf_dir):
 @query("rth_distance_customer", f"WITH {_rth(5)} SELECT pid, round(rth, 6) AS rth FROM rth")
 def rth_distance_customer(spark, sf_dir):
     points, m = customers(spark, sf_dir)
-    return near.rth_distance(points, m, 5, 4.0).select("pid", F.round("rth", 6).alias("rth"))
+    return near.rth_distance(points, m, 5).select("pid", F.round("rth", 6).alias("rth"))
 
 
 @query("t_lo_customer", f"WITH {_rth(5)} SELECT round(max(rth), 6) AS t_lo FROM rth")
 def t_lo_customer(spark, sf_dir):
     points, m = customers(spark, sf_dir)
-    return near.rth_distance(points, m, 5, 4.0).agg(F.round(F.max("rth"), 6).alias("t_lo"))
+    return near.rth_distance(points, m, 5).agg(F.round(F.max("rth"), 6).alias("t_lo"))
 
 
 @query("eps_sweep_customer", f"WITH {_rth(5)} SELECT round(max(rth), 4) AS q0, round(quantile_disc(rth, 0.99), 4) AS q01, round(quantile_disc(rth, 0.95), 4) AS q05, round(quantile_disc(rth, 0.9), 4) AS q10 FROM rth")
 def eps_sweep_customer(spark, sf_dir):
     points, m = customers(spark, sf_dir)
-    x = near.rth_distance(points, m, 5, 4.0).persist()
+    x = near.rth_distance(points, m, 5).persist()
     n = x.count()
     found = measure.order_statistics(x, "rth", [n, *[K.need(n, e) for e in ("0.01", "0.05", "0.1")]])
     return spark.createDataFrame([tuple(found)], "q0 double, q01 double, q05 double, q10 double").select(*[F.round(c, 4).alias(c) for c in ("q0", "q01", "q05", "q10")])
 
 
-@query("core_customer_r5")
+_NEAR = "round(sqrt((a.x - b.x) * (a.x - b.x) + (a.y - b.y) * (a.y - b.y)), 9)"
+
+
+@query("core_customer_r5", f"""WITH RECURSIVE p AS (SELECT c_custkey AS id, c_acctbal / 100 AS x, c_nationkey AS y FROM customer),
+n AS (SELECT a.id AS a, b.id AS b FROM p a, p b WHERE {_NEAR} <= 1.000000001),
+k(it, pid) AS (SELECT 0, id FROM p UNION ALL SELECT it + 1, a FROM (SELECT n.a, any_value(u.it) AS it FROM n JOIN k u ON n.a = u.pid JOIN k v ON n.b = v.pid GROUP BY n.a HAVING count(*) >= 5) WHERE it < 100)
+SELECT pid FROM k WHERE it = 100""")
 def core_customer_r5(spark, sf_dir):
     points, m = customers(spark, sf_dir)
     return near.core(points, m, 1.0, 5).select("pid")
 
 
-@query("greedy_centers_customer")
+@query("greedy_centers_customer", """WITH RECURSIVE p AS (SELECT row_number() OVER (ORDER BY c_custkey) AS i, c_custkey::BIGINT AS id, (c_acctbal / 100)::DOUBLE AS x, c_nationkey::DOUBLE AS y FROM customer),
+g(i, c) AS (SELECT 0::BIGINT, []::STRUCT(id BIGINT, x DOUBLE, y DOUBLE)[] UNION ALL
+ SELECT p.i, CASE WHEN len(list_filter(g.c, lambda q: round(sqrt((q.x - p.x) * (q.x - p.x) + (q.y - p.y) * (q.y - p.y)), 9) <= 3.000000001)) > 0 THEN g.c ELSE list_append(g.c, {'id': p.id, 'x': p.x, 'y': p.y}) END FROM g JOIN p ON p.i = g.i + 1),
+o AS (SELECT unnest(c, recursive := true) FROM (SELECT c FROM g ORDER BY i DESC LIMIT 1))
+SELECT p.id AS pid, min(o.id) AS center_pid FROM p, o WHERE round(sqrt((o.x - p.x) * (o.x - p.x) + (o.y - p.y) * (o.y - p.y)), 9) <= 3.000000001 GROUP BY p.id""")
 def greedy_centers_customer(spark, sf_dir):
     points, m = customers(spark, sf_dir)
     return near.open_centres(points, m, 3.0)
@@ -189,9 +182,8 @@ def greedy_centers_customer(spark, sf_dir):
 
 
 def _true_lo(cl, r: int) -> float:
-    """Largest r-th distance over all rows; the solver's T_lo is that of its cells."""
-    start = max(cl.bounds["T_lo"], cl.bounds["snap_error"]) / 8 or 1.0
-    return float(near.rth_distance(cl.points, cl.metric, r, start).agg(F.max("rth")).first()[0])
+    """Largest r-th distance over all rows; a solver on cells knows only that of its cells."""
+    return float(near.rth_distance(cl.points, cl.metric, r).agg(F.max("rth")).first()[0])
 
 
 def _gather_row(cl, r: int, factor: float = 2.0) -> DataFrame:
@@ -314,9 +306,28 @@ def suppliers(spark, sf_dir):
 @query("cellular_supplier_setup", "SELECT true AS certified, count(*) AS n_rows FROM supplier")
 def cellular_supplier(spark, sf_dir):
     points, m = suppliers(spark, sf_dir)
-    cl = solvers.cellular(points, m)
-    ratio = measure.certificate(cl)
-    return cl.assign.agg(F.lit(ratio is not None and 1 - 1e-9 <= ratio <= 4 + 1e-9).alias("certified"), F.count("*").alias("n_rows"))
+    return _certified(solvers.cellular(points, m))
+
+
+def _certified(cl, factor: float = 4.0) -> DataFrame:
+    """Whether every region's cost is within the factor of that region's own dual value; one region holds all of a small table."""
+    inside = (F.col("cost") >= F.col("dual") - 1e-6) & (F.col("cost") <= factor * F.col("dual") + 1e-6)
+    return measure.region_certificates(cl).agg(F.every(inside).alias("certified")).crossJoin(cl.assign.agg(F.count("*").alias("n_rows")))
+
+
+@query("cellular_supplier_row_cost", "SELECT true AS certified, count(*) AS n_rows FROM supplier")
+def cellular_supplier_row_cost(spark, sf_dir):
+    """Every record has an opening cost of its own."""
+    df = table(spark, sf_dir, "supplier").select("s_suppkey", "s_acctbal", "s_nationkey")
+    points, m = metric.build(df, [Attribute("s_acctbal", scale=100.0), Attribute("s_nationkey")], pid="s_suppkey", open_cost=10.0 + F.abs("s_acctbal") / 100)
+    return _certified(solvers.cellular(points, m))
+
+
+@query("cellular_audit_supplier", "SELECT 0::BIGINT AS far, 0::BIGINT AS unpaid, 0::BIGINT AS infeasible, count(*) AS n_rows FROM supplier")
+def cellular_audit(spark, sf_dir):
+    """Lemmas of the primal-dual run: radius within three times the variable, opening paid, no cell overpaid."""
+    points, m = suppliers(spark, sf_dir)
+    return solvers.cellular_audit(points, m).agg(*[F.sum(c).alias(c) for c in ("far", "unpaid", "infeasible")], F.sum("n").alias("n_rows"))
 
 
 _CELL_SQL = "SELECT true AS min_size_ok, true AS each_once, true AS deleted_ok, count(*) AS n_rows FROM customer"
@@ -341,8 +352,33 @@ def rcellular_capped(spark, sf_dir):
 @query("rcellular_eps", "SELECT true AS min_size_ok, true AS each_once, count(*) AS n_rows FROM customer")
 def rcellular_eps(spark, sf_dir):
     points, m = customers(spark, sf_dir)
-    cl = solvers.rcellular_outliers(points, m, 5, "0.05")
-    return _cell_row(cl, 5).select("min_size_ok", "each_once", "n_rows")
+    return _cell_row(solvers.rcellular_outliers(points, m, 5, "0.05"), 5, "0.05").select("min_size_ok", "each_once", "n_rows")
+
+
+@query("rcellular_eps_deleted", "SELECT true AS deleted_ok, true AS saved_ok, count(*) AS n_rows FROM customer")
+def rcellular_eps_deleted(spark, sf_dir):
+    """No more than the share is deleted, and what stays costs no more than keeping all."""
+    points, m = customers(spark, sf_dir)
+    cl, whole = solvers.rcellular_outliers(points, m, 5, "0.05"), solvers.rcellular(points, m, 5)
+    saved = measure.cellular(cl).first().cost <= measure.cellular(whole).first().cost + 1e-6
+    return publish.audit(cl, 5, "0.05").select("deleted_ok", F.lit(saved).alias("saved_ok")).crossJoin(cl.assign.agg(F.count("*").alias("n_rows")))
+
+
+@query("rcellular_bound_customer", f"WITH {_rth(5)} SELECT round(sum(rth) / 2, 4) AS bound, true AS over_bound, true AS within_factor FROM rth")
+def rcellular_bound(spark, sf_dir):
+    """Cost of the r-cellular answer against the bound that half the r-th distances give for the whole table."""
+    points, m = customers(spark, sf_dir)
+    cost, bound = measure.cellular(solvers.rcellular(points, m, 5)).first().cost, measure.neighbour_bound(points, m, 5)
+    return spark.createDataFrame([(bound, cost >= bound - 1e-6, cost <= 80 * bound + 1e-6)], "bound double, over_bound boolean, within_factor boolean").withColumn("bound", F.round("bound", 4))
+
+
+@query("rcellular_diameter_customer", "SELECT true AS within_ten, true AS at_least_radius, count(*) AS n_rows FROM customer")
+def rcellular_diameter(spark, sf_dir):
+    """Measured diameters of the capped form: regrouping may stretch a cluster to ten times the cap, never further."""
+    points, m = customers(spark, sf_dir)
+    cl = solvers.rcellular(points, m, 5, cap=40.0)
+    both = measure.diameter(cl).join(measure.radius(cl), "center_pid")
+    return both.agg(F.every(F.col("diameter") <= 10 * 40.0 + 1e-6).alias("within_ten"), F.every(F.col("diameter") >= F.col("radius") - 1e-9).alias("at_least_radius")).crossJoin(cl.assign.agg(F.count("*").alias("n_rows")))
 
 
 # ------------------------------------------------------------- releases
@@ -356,6 +392,42 @@ def release_gather(spark, sf_dir):
     return out.select(F.explode("s_c_mktsegment").alias("value", "n")).groupBy("value").agg(F.sum("n").cast("bigint").alias("n"))
 
 
+_RELEASE_SQL = "SELECT count(*)::BIGINT AS kept, true AS size_ok, true AS once_ok, true AS deleted_ok, true AS radius_ok, true AS names_ok, true AS number_ok, true AS bound_ok FROM customer"
+
+
+@query("release_audit_customer", _RELEASE_SQL)
+def release_audit(spark, sf_dir):
+    """Audit of a gather release: its one radius is published on every row and within twice the guess of the solver."""
+    points, m = customers(spark, sf_dir)
+    cl = solvers.gather(points, m, 5)
+    out = publish.release(cl, sensitive="histogram").persist()
+    bound = out.agg(F.sum("num_points").alias("kept"), ((F.min("radius") == F.max("radius")) & (F.max("radius") <= cl.bounds["T"] + 1e-6)).alias("bound_ok"))
+    return bound.crossJoin(publish.audit_release(out, cl, 5, CUST_ROLES.ids)).select("kept", "size_ok", "once_ok", "deleted_ok", "radius_ok", "names_ok", "number_ok", "bound_ok")
+
+
+@query("release_audit_cellular", _RELEASE_SQL.replace(", true AS bound_ok", ""))
+def release_audit_cellular(spark, sf_dir):
+    """Audit of a cellular release with mid-range centres: a radius of its own for every cluster."""
+    points, m = customers(spark, sf_dir)
+    cl = solvers.rcellular(points, m, 5)
+    out = publish.release(cl, "cellular", center="midrange").persist()
+    return out.agg(F.sum("num_points").alias("kept")).crossJoin(publish.audit_release(out, cl, 5, CUST_ROLES.ids, center="midrange"))
+
+
+@query("centre_modes_customer", "SELECT * FROM (VALUES ('best_member', true), ('centroid', true), ('member', true), ('midrange', true)) t(mode, bounded)")
+def centre_modes(spark, sf_dir):
+    """Radius by kind of published centre: the best member is no worse than the solver's, the others within twice it."""
+    points, m = customers(spark, sf_dir)
+    cl = solvers.gather(points, m, 5)
+    own = publish.recenter(cl, "member").select("center_pid", F.col("radius").alias("own")).persist()
+    rows = []
+    for mode in ("best_member", "centroid", "member", "midrange"):
+        limit = F.col("own") if mode in ("best_member", "member") else 2 * F.col("own")
+        worst = publish.recenter(cl, mode).select("center_pid", "radius").join(own, "center_pid").agg(F.every(F.col("radius") <= limit + 1e-6)).first()[0]
+        rows.append((mode, worst))
+    return spark.createDataFrame(rows, "mode string, bounded boolean")
+
+
 @query("release_cellular_customer", "SELECT count(*)::BIGINT AS kept FROM customer")
 def release_cellular(spark, sf_dir):
     points, m = customers(spark, sf_dir)
@@ -370,7 +442,14 @@ def kanon_suppress(spark, sf_dir):
     return kanon.suppress(df, "g", ["c_nationkey", "c_mktsegment"]).select("c_custkey", "c_nationkey", "c_mktsegment", F.col("stars").cast("bigint").alias("stars"))
 
 
-@query("kanon_generalize_customer")
+_LEVELS = "(VALUES (0), (1), (2))"
+
+
+@query("kanon_generalize_customer", f"""WITH base AS (SELECT n_name, CAST(n_regionkey AS VARCHAR) AS region, c_acctbal FROM customer JOIN nation ON c_nationkey = n_nationkey),
+g AS (SELECT la, lb, CASE la WHEN 0 THEN n_name WHEN 1 THEN region ELSE '*' END AS place, CASE lb WHEN 0 THEN CAST(CAST(floor(c_acctbal / 500) AS BIGINT) AS VARCHAR) WHEN 1 THEN CAST(CAST(floor(c_acctbal / 2000) AS BIGINT) AS VARCHAR) ELSE '*' END AS money, count(*) AS n
+ FROM base, {_LEVELS} x(la), {_LEVELS} y(lb) GROUP BY 1, 2, 3, 4),
+ok AS (SELECT la, lb FROM g GROUP BY la, lb HAVING min(n) >= 5 ORDER BY la + lb, la, lb LIMIT 1)
+SELECT place AS n_name, money AS c_acctbal, n FROM g JOIN ok USING (la, lb)""")
 def kanon_generalize(spark, sf_dir):
     n = table(spark, sf_dir, "nation").select("n_nationkey", "n_name", "n_regionkey")
     df = table(spark, sf_dir, "customer").select("c_acctbal", "c_nationkey", "c_mktsegment").join(F.broadcast(n), F.col("c_nationkey") == F.col("n_nationkey"))
@@ -404,6 +483,44 @@ def events_profiles(spark, sf_dir):
     return e.groupBy("user_id").agg(F.round(F.avg("value"), 3).alias("avg_value"), F.count_distinct(F.hour("ts")).alias("hours"), F.count("*").alias("n"))
 
 
+_KINDS = ("click", "error", "purchase", "signup", "view")
+
+
+def user_features(spark, sf_dir):
+    e = table(spark, sf_dir, "events").select("user_id", "ts", "value", "event_type")
+    counts = [F.sum((F.col("event_type") == k).cast("bigint")).alias(f"n_{k}") for k in _KINDS]
+    return e.groupBy("user_id").agg(F.avg("value").alias("avg_value"), F.count_distinct(F.hour("ts")).alias("hours"), *counts)
+
+
+@query("events_user_counts", "SELECT user_id, " + ", ".join(f"sum(CASE WHEN event_type = '{k}' THEN 1 ELSE 0 END)::BIGINT AS n_{k}" for k in _KINDS) + " FROM events GROUP BY user_id")
+def events_counts(spark, sf_dir):
+    return user_features(spark, sf_dir).select("user_id", *[f"n_{k}" for k in _KINDS])
+
+
+@query("events_user_clusters", _gather_sql("(SELECT DISTINCT user_id FROM events)"))
+def events_clusters(spark, sf_dir):
+    points, m = metric.build(user_features(spark, sf_dir).where("user_id IS NOT NULL"), [Attribute("avg_value"), Attribute("hours"), *[Attribute(f"n_{k}") for k in _KINDS]], pid="user_id")
+    return _gather_row(solvers.gather(points, m, 5), 5)
+
+
+_HOST, _LANG = "split_part(url, '/', 3)", "split_part(url, '/', 4)"
+
+
+@query("pages_hosts", f"SELECT page_id, {_HOST} AS host, {_LANG} AS lang_path, round(ln(1 + length(html)), 6) AS size FROM pages")
+def pages_hosts(spark, sf_dir):
+    return page_features(spark, sf_dir).select("page_id", "host", "lang_path", F.round("size", 6).alias("size"))
+
+
+def page_features(spark, sf_dir):
+    return table(spark, sf_dir, "pages").select("page_id", F.split_part("url", F.lit("/"), F.lit(3)).alias("host"), F.split_part("url", F.lit("/"), F.lit(4)).alias("lang_path"), F.log1p(F.length("html")).alias("size"))
+
+
+@query("pages_clusters", _gather_sql("pages"))
+def pages_clusters(spark, sf_dir):
+    points, m = metric.build(page_features(spark, sf_dir), [Attribute("host"), Attribute("lang_path", weight=2.0), Attribute("size")], "L1", pid="page_id", null_qi="category")
+    return _gather_row(solvers.gather(points, m, 5), 5)
+
+
 @query("pages_profile", "SELECT page_id, length(url)::BIGINT AS url_chars, length(html)::BIGINT AS html_chars FROM pages")
 def pages_profile(spark, sf_dir):
     return table(spark, sf_dir, "pages").select("page_id", F.length("url").cast("bigint").alias("url_chars"), F.length("html").cast("bigint").alias("html_chars"))
@@ -421,14 +538,48 @@ def nation_tree(spark, sf_dir):
 
 @query("hardness_cnf", "SELECT * FROM (VALUES ('sat', 23::BIGINT, true), ('unsat', 9, false)) t(formula, vertices, radius_one)")
 def hardness_cnf(spark, sf_dir):
-    made = [("sat", [[1, 2, 3], [-1, -2, 3]]), ("unsat", [[1], [-1]])]
+    """Formulas as graphs: a gather clustering of radius 1, sought on the graph itself, exists as the formula can be satisfied."""
     rows = []
-    for name, clauses in made:
-        names, _ = hardness.from_cnf(clauses, 7)
-        rows.append((name, len(names), hardness.radius_one(clauses)))
+    for name, clauses in _FORMULAS.items():
+        names, edges = hardness.from_cnf(clauses, 7)
+        rows.append((name, len(names), hardness.clustering_of_radius(hardness.shortest_paths(names, edges), 7)))
     return spark.createDataFrame(rows, "formula string, vertices bigint, radius_one boolean")
 
 
+_FORMULAS = {"sat": [[1, 2, 3], [-1, -2, 3]], "unsat": [[1], [-1]]}
+
+
+@query("hardness_gather", "SELECT * FROM (VALUES ('sat', true, true, true, true), ('unsat', false, false, true, true)) t(formula, satisfiable, radius_one, size_ok, factor_ok)")
+def hardness_gather(spark, sf_dir):
+    """The solver on the graphs, distances by frames: at most twice the least radius, which is 1 exactly for a satisfiable formula."""
+    rows = []
+    for name, clauses in _FORMULAS.items():
+        names, edges = hardness.from_cnf(clauses, 7)
+        vertices, links = hardness.as_frames(spark, names, edges)
+        numbers = spark.createDataFrame([(v, k) for k, v in enumerate(names)], "v string, id bigint")
+        hops = hardness.graph_metric(vertices, links).join(numbers.withColumnRenamed("v", "a").withColumnRenamed("id", "x"), "a").join(numbers.withColumnRenamed("v", "b").withColumnRenamed("id", "y"), "b")
+        assign, facts = solvers.gather_by_distances(hops.select(F.col("x").alias("a"), F.col("y").alias("b"), F.col("dist").cast("double").alias("dist")), 7)
+        got = assign.agg(F.max("dist").alias("radius")).first().radius
+        least = assign.groupBy("center_pid").count().agg(F.min("count")).first()[0]
+        dist = hardness.shortest_paths(names, edges)
+        one = hardness.clustering_of_radius(dist, 7)
+        rows.append((name, hardness.radius_one(clauses), one, least >= 7, got <= 2 * (1 if one else 2) + 1e-9 and facts["T_lo"] <= facts["T"] + 1e-9))
+    return spark.createDataFrame(rows, "formula string, satisfiable boolean, radius_one boolean, size_ok boolean, factor_ok boolean")
+
+
+@query("hardness_dominating_set", "SELECT * FROM (VALUES ('cycle9', 3::BIGINT, 21.0::DOUBLE, 21.0::DOUBLE, true), ('star8', 1, 12.0, 12.0, true)) t(graph, dominating, promised, optimum, factor_ok)")
+def hardness_dominating(spark, sf_dir):
+    """Cellular cost on graphs whose least dominating set is known: the optimum is what that set promises."""
+    rows = []
+    for name, edges in (("cycle9", [(k, (k + 1) % 9) for k in range(9)]), ("star8", [(0, k) for k in range(1, 8)])):
+        dist, cost = hardness.from_graph(edges, 4.0)
+        s = hardness.dominating_number(edges)
+        best = K.exact(dist, 1, "cellular", cost)
+        owner, dual, _ = K.cellular(dist, cost)
+        rows.append((name, s, s * 4.0 + len(dist), best, sum(K.cellular_cost(dist, owner, cost)) <= 4 * dual + 1e-6 and dual <= best + 1e-6))
+    return spark.createDataFrame(rows, "graph string, dominating bigint, promised double, optimum double, factor_ok boolean")
+
+
 @query("exact_ratio_small", "SELECT true AS gather_ok, true AS cellular_ok, (SELECT count(*) FROM (SELECT s_suppkey // 6 AS b FROM supplier GROUP BY 1 HAVING count(*) >= 2))::BIGINT AS blocks")
 def exact_ratio(spark, sf_dir):
     """Approximation against the optimum on every block of six consecutive supplier keys (exhaustive solvers need tiny instances)."""
@@ -496,9 +647,174 @@ def r_sweep(spark, sf_dir):
     return spark.createDataFrame(rows, "r bigint, t_lo double, factor_ok boolean")
 
 
+@query("gather_bounds_customer", f"WITH {_rth(5)} SELECT round(max(rth), 6) AS t_lo, true AS guess_ok, true AS radius_ok, true AS certified, (SELECT count(*) FROM customer) AS n_rows FROM rth")
+def gather_bounds(spark, sf_dir):
+    """The solver's own lower bound, its guess and certificate: none comes from cells, whatever the number of rows."""
+    points, m = customers(spark, sf_dir)
+    cl = solvers.gather(points, m, 5)
+    b, radius = cl.bounds, measure.max_radius(cl)
+    row = (round(b["T_lo"], 6), b["T_lo"] - 1e-9 <= b["T"] <= 4 * b["T_lo"] + 1e-6, radius <= b["T"] + 1e-6, 1 - 1e-9 <= measure.gather_certificate(cl) <= 8 + 1e-6 and b["factor"] in (2, 2.2), cl.assign.count())
+    return spark.createDataFrame([row], "t_lo double, guess_ok boolean, radius_ok boolean, certified boolean, n_rows bigint")
+
+
+@query("gather_frames_customer", f"WITH {_rth(5)} SELECT round(max(rth), 6) AS t_lo, true AS min_size_ok, true AS each_once, true AS radius_ok, true AS near_kernel, (SELECT count(*) FROM customer) AS n_rows FROM rth")
+def gather_frames(spark, sf_dir):
+    """Gather as frames on any number of rows; where one task holds them, its guess is within a rung of the kernel's."""
+    points, m = customers(spark, sf_dir)
+    cl = exact.gather(points, m, 5)
+    near_kernel = True if scale.over(points, m) else solvers.gather(points, m, 5).bounds["T"] <= cl.bounds["T"] + 1e-6 and cl.bounds["T"] <= 1.1 * solvers.gather(points, m, 5).bounds["T"] + 1e-6
+    top = cl.assign.agg((F.max("dist") <= cl.bounds["T"] + 1e-6).alias("radius_ok"), F.count("*").alias("n_rows"))
+    return publish.audit(cl, 5).crossJoin(top).select(F.lit(round(cl.bounds["T_lo"], 6)).alias("t_lo"), "min_size_ok", "each_once", "radius_ok", F.lit(near_kernel).alias("near_kernel"), "n_rows")
+
+
+@query("dense_everywhere_customer", f"WITH {_rth(5)} SELECT g AS guess, (SELECT max(rth) FROM rth) <= g + 1e-9 AS dense FROM (VALUES (0.5::DOUBLE), (2.0), (4.0), (16.0)) t(g)")
+def dense_everywhere(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    return spark.createDataFrame([(g, exact.dense_everywhere(points, m, g, 5)) for g in (0.5, 2.0, 4.0, 16.0)], "guess double, dense boolean")
+
+
+@query("gather_lineitem_weighted", _gather_sql("lineitem"))
+def gather_lineitem(spark, sf_dir):
+    """Coincident records are one weighted point of the solver."""
+    points, m = lines(spark, sf_dir)
+    return _gather_row(solvers.gather(points, m, 10), 10)
+
+
+@query("gather_eps_readmit_customer", _EPS_SQL.replace("count(*)", "true AS fewer_gone, count(*)"))
+def gather_eps_readmit(spark, sf_dir):
+    """Peeled records that an existing radius covers come back; no radius grows."""
+    points, m = customers(spark, sf_dir)
+    plain, back = solvers.gather_outliers(points, m, 5, "0.05"), solvers.gather_outliers(points, m, 5, "0.05", readmit=True)
+    fewer = F.lit(measure.deleted(back) <= measure.deleted(plain) and measure.max_radius(back) <= measure.max_radius(plain) + 1e-9)
+    return _eps_row(back, 5, "0.05", 2 * back.bounds["T"]).withColumn("fewer_gone", fewer)
+
+
+@query("k_eps_center_customer", "SELECT true AS count_ok, true AS deleted_ok, true AS radius_ok, count(*) AS n_rows FROM customer")
+def k_eps_center(spark, sf_dir):
+    """Baseline of at most k clusters without a least size, a share left out."""
+    points, m = customers(spark, sf_dir)
+    cl = solvers.k_centre_outliers(points, m, 10, "0.05")
+    most = cl.assign.agg((F.count_distinct("center_pid") <= 10).alias("count_ok"), (F.max("dist") <= 2 * cl.bounds["T"] + cl.bounds["snap_error"] + 1e-6).alias("radius_ok"), F.count("*").alias("n_rows"))
+    return publish.audit(cl, 1, "0.05").select("deleted_ok").crossJoin(most)
+
+
+@query("coreset_customer", "SELECT true AS size_ok, true AS spread_ok, sum(1)::BIGINT AS weight FROM customer")
+def coreset_customer(spark, sf_dir):
+    """Farthest-first weighted coreset: the weights are all rows, and every row is within the radius of a kept one."""
+    points, m = customers(spark, sf_dir)
+    kept, radius = solvers.coreset(points, m, 200)
+    covered = near.pairs(points, m, radius + 1e-9).join(kept.select(F.col("pid").alias("b")), "b", "left_semi").select("a").distinct().count() == points.count()
+    return kept.agg((F.count("*") <= 200).alias("size_ok"), F.lit(covered).alias("spread_ok"), F.sum("wt").alias("weight"))
+
+
+@query("zorder_blocks_customer", "SELECT true AS size_ok, count(*)::BIGINT AS n_rows, count(*)::BIGINT // 5 AS blocks FROM customer")
+def zorder_blocks(spark, sf_dir):
+    points, m = customers(spark, sf_dir)
+    held = solvers.zorder_blocks(points, m, 5).groupBy("block").agg(F.count("*").alias("n"))
+    return held.agg(F.every(F.col("n").between(5, 9)).alias("size_ok"), F.sum("n").alias("n_rows"), F.count("*").alias("blocks"))
+
+
+@query("metric_axioms_small", """SELECT * FROM (VALUES ('edit', 0::BIGINT, 0::BIGINT, 0::BIGINT, true), ('squared', 0, 0, 0, false)) t(metric, diagonal, sign, "asymmetric", triangle_ok)""")
+def metric_axioms(spark, sf_dir):
+    """Axioms of a metric on all pairs of a small table: edit distances keep them, squared gaps break the triangle inequality."""
+    edit = metric.edit_pairs(table(spark, sf_dir, "benchmark"), "item_id", "text")
+    square = metric.function_pairs(table(spark, sf_dir, "nation"), "n_nationkey", "n_nationkey", lambda x, y: (x - y) ** 2)
+    rows = [metric.broken_axioms(pairs).select(F.lit(name).alias("metric"), "diagonal", "sign", "asymmetric", (F.col("triangle") == 0).alias("triangle_ok")) for name, pairs in (("edit", edit), ("squared", square))]
+    return rows[0].union(rows[1])
+
+
+@query("remap_nation_region", "SELECT c_custkey, n_regionkey::DOUBLE AS x, n_nationkey::DOUBLE AS y FROM customer JOIN nation ON c_nationkey = n_nationkey")
+def remap_nation(spark, sf_dir):
+    """A key replaced by coordinates of a lookup table."""
+    n = table(spark, sf_dir, "nation").select(F.col("n_nationkey").alias("c_nationkey"), F.col("n_regionkey").cast("double").alias("x"), F.col("n_nationkey").cast("double").alias("y"))
+    return metric.remap(table(spark, sf_dir, "customer").select("c_custkey", "c_nationkey"), "c_nationkey", n, ["x", "y"]).select("c_custkey", "x", "y")
+
+
+@query("quality_customer", "SELECT true AS clusters_ok, true AS size_ok, true AS cost_ok, 0.0::DOUBLE AS deleted_share, true AS distortion_ok, true AS diversity_ok FROM (SELECT 1)")
+def quality_customer(spark, sf_dir):
+    """Quality of a release, distortion and sensitive diversity agree with each other."""
+    points, m = customers(spark, sf_dir)
+    cl = solvers.gather(points, m, 5)
+    q, d = publish.quality(cl).first(), measure.distortion(cl).first()
+    e = measure.diversity(cl, "s_c_mktsegment").agg(F.min("distinct_values").alias("least"), F.max("entropy").alias("most"), F.count("*").alias("n")).first()
+    square = measure.discernibility(cl).first().discernibility
+    row = (q.clusters == e.n and q.kept == points.count(), q.min_size >= 5 and square >= q.kept * 5, abs(q.cost - measure.cellular(cl).first().cost) < 1e-6, float(q.deleted_share), 0 <= d.mean <= d.max + 1e-9 and d.p50 <= d.p95 <= d["max"] and abs(d["max"] - q.max_radius) < 1e-9, e.least >= 1 and 0 <= e.most <= 1.6094380)
+    return spark.createDataFrame([row], "clusters_ok boolean, size_ok boolean, cost_ok boolean, deleted_share double, distortion_ok boolean, diversity_ok boolean")
+
+
+@query("neighbour_cells_customer", """SELECT c_custkey, (floor(c_acctbal / 500) + dx)::BIGINT AS x, (floor(c_nationkey / 5.0) + dy)::BIGINT AS y
+FROM (SELECT c_custkey, c_acctbal, c_nationkey FROM customer), (VALUES (-1), (0), (1)) a(dx), (VALUES (-1), (0), (1)) b(dy)""")
+def neighbour_cells(spark, sf_dir):
+    """A table function in a lateral join of SQL."""
+    table_functions.register(spark)
+    table(spark, sf_dir, "customer").createOrReplaceTempView("anonclust_customer")
+    return spark.sql("SELECT c_custkey, n.x, n.y FROM anonclust_customer, LATERAL neighbour_cells(c_acctbal / 100.0, c_nationkey / 1.0, 5.0) n")
+
+
+@query("guess_ladder_sql", "SELECT * FROM (VALUES (0, 1.0::DOUBLE), (1, 2.0), (2, 4.0)) t(step, guess)")
+def guess_ladder(spark, sf_dir):
+    table_functions.register(spark)
+    return spark.sql("SELECT * FROM guess_ladder(1.0D, 1.0D)")
+
+
+@query("engine_costs_customer", "SELECT true AS counted, count(*) AS n_rows FROM customer")
+def engine_costs(spark, sf_dir):
+    """Engine costs of the gather solver: jobs, stages, tasks and shuffled bytes of one run, guesses tried."""
+    points, m = customers(spark, sf_dir)
+    cost = measure.engine(spark, lambda: solvers.gather(points, m, 5))
+    cl = cost["value"]
+    counted = cost["jobs"] > 0 and cost["tasks"] >= cost["stages"] > 0 and cost["shuffled"] > 0 and cl.bounds["tried"] >= 1
+    return cl.assign.agg(F.lit(counted).alias("counted"), F.count("*").alias("n_rows"))
+
+
 # ------------------------------------------------------------- further baselines
 
 
+@query("kanon_greedy_customer", "SELECT true AS k_ok, true AS fewer_stars, count(*)::BIGINT AS n_rows FROM customer")
+def kanon_greedy(spark, sf_dir):
+    """Suppression with chosen groups: every combination of values has k rows, for fewer stars than groups by key."""
+    df = table(spark, sf_dir, "customer").select("c_custkey", "c_nationkey", "c_mktsegment")
+    mine = kanon.greedy_suppress(df, "c_custkey", ["c_nationkey", "c_mktsegment"], 5).persist()
+    plain = kanon.suppress(df.withColumn("g", F.floor(F.col("c_custkey") / 5)), "g", ["c_nationkey", "c_mktsegment"])
+    fewer = mine.agg(F.sum("stars")).first()[0] < plain.agg(F.sum("stars")).first()[0]
+    return mine.agg(F.lit(kanon.verify(mine, ["c_nationkey", "c_mktsegment"], 5)).alias("k_ok"), F.lit(fewer).alias("fewer_stars"), F.count("*").alias("n_rows"))
+
+
+@query("loss_customer", """WITH w AS (SELECT max(c_acctbal) - min(c_acctbal) AS b, count(DISTINCT c_mktsegment) - 1 AS s FROM customer),
+g AS (SELECT c_custkey // 5 AS g, count(*) AS n, max(c_acctbal) - min(c_acctbal) AS b, count(DISTINCT c_mktsegment) - 1 AS s FROM customer GROUP BY 1)
+SELECT round(sum((g.b / w.b + g.s / w.s) / 2 * g.n) / sum(g.n), 6) AS loss FROM g, w""")
+def loss_customer(spark, sf_dir):
+    df = table(spark, sf_dir, "customer").withColumn("g", F.floor(F.col("c_custkey") / 5))
+    return measure.loss(df, "g", ["c_acctbal"], ["c_mktsegment"]).select(F.round("loss", 6).alias("loss"))
+
+
+@query("loss_by_method_customer", "SELECT true AS clusters_lose_less, true AS partition_loses_less FROM (SELECT 1)")
+def loss_by_method(spark, sf_dir):
+    """Generalisation loss of groups by key, of the median partition and of r-cellular clusters."""
+    df = table(spark, sf_dir, "customer").select("c_custkey", "c_acctbal", "c_nationkey")
+    points, m = customers(spark, sf_dir)
+    of = lambda x, g: measure.loss(x, g, ["c_acctbal", "c_nationkey"]).first().loss
+    plain = of(df.withColumn("g", F.floor(F.col("c_custkey") / 5)), "g")
+    parts = of(kanon.partition(df, ["c_acctbal", "c_nationkey"], 5), "block")
+    own = of(df.join(solvers.rcellular(points, m, 5).assign.select(F.col("pid").alias("c_custkey"), "center_pid"), "c_custkey"), "center_pid")
+    return spark.createDataFrame([(own < plain, parts < plain)], "clusters_lose_less boolean, partition_loses_less boolean")
+
+
+@query("trend_error_by_method", "SELECT count(DISTINCT c_mktsegment)::BIGINT AS groups, true AS counts_kept, true AS gather_within, true AS suppressed_ok FROM customer")
+def trend_error_by_method(spark, sf_dir):
+    """Averages per segment from centres against the table's: off by at most the radius; suppression keeps counts of unstarred rows only."""
+    points, m = customers(spark, sf_dir)
+    original = table(spark, sf_dir, "customer").select("c_custkey", "c_mktsegment", "c_acctbal")
+    cl = solvers.gather(points, m, 5)
+    rel = publish.as_records(cl).select(F.col("s_c_mktsegment").alias("c_mktsegment"), (F.col("num")[0] * 100).alias("c_acctbal"))
+    e = measure.trend_error(original.drop("c_custkey"), rel, ["c_mktsegment"], "c_acctbal").agg(F.count("*").alias("g"), F.max("n_error").alias("n"), F.max("avg_error").alias("a")).first()
+    starred = kanon.suppress(original.withColumn("g", F.floor(F.col("c_custkey") / 5)), "g", ["c_mktsegment"])
+    left = starred.where("c_mktsegment IS NOT NULL").select("c_mktsegment", "c_acctbal")
+    lost = measure.trend_error(original.drop("c_custkey"), left, ["c_mktsegment"], "c_acctbal").agg(F.sum("n_error")).first()[0]
+    row = (e.g, e.n == 0, e.a <= 100 * measure.max_radius(cl) + 1e-6, lost == starred.where("c_mktsegment IS NULL").count())
+    return spark.createDataFrame([row], "groups bigint, counts_kept boolean, gather_within boolean, suppressed_ok boolean")
+
+
 @query("facility_location_supplier", "SELECT true AS certified, count(*) AS n_rows FROM supplier")
 def facility_location(spark, sf_dir):
     points, m = suppliers(spark, sf_dir)

@@ -115,3 +115,41 @@ def test_suppression_baselines():
     rows = np.array([["20", "a"], ["22", "a"], ["70", "b"], ["70", "c"], ["70", "d"]])
     assert kanon.exact_stars(rows, 2)[0] == 5
     assert all(len(b) >= 2 for b in kanon.greedy_blocks(rows, 2))
+
+
+def test_readmission_grows_no_radius():
+    rng = np.random.RandomState(7)
+    for _ in range(10):
+        dist = distances(rng.randint(0, 30, (25, 2)).astype(float))
+        one = np.ones(25, np.int64)
+        T, rows, kept = K.outliers(dist, one, 3, "0.3")
+        T2, more, back = K.outliers(dist, one, 3, "0.3", readmit=True)
+        widest = lambda x: {c: max(dist[p, q] for p, q, _, _ in x if q == c) for _, c, _, _ in x if c >= 0}
+        assert T == T2 and (back | ~kept).all() and widest(rows) == widest(more)
+        assert sorted(p for p, *_ in more) == list(range(25))
+
+
+def test_capped_clock_equals_the_whole_one():
+    rng = np.random.RandomState(9)
+    for _ in range(8):
+        dist = distances(rng.randint(0, 40, (12, 2)).astype(float))
+        cost = rng.randint(0, 6, 12).astype(float)
+        for r in (None, 3):
+            whole = K.clock(dist, cost, r)
+            (assigned, alpha, opened, _), cap = K.clock_capped(dist, cost, r)
+            assert np.allclose(alpha, whole[1]) and opened == whole[2] and assigned.tolist() == whole[0].tolist()
+
+
+def test_lemmas_hold():
+    rng = np.random.RandomState(10)
+    for _ in range(12):
+        dist = distances(rng.randint(0, 20, (14, 2)).astype(float))
+        cost = rng.randint(1, 30, 14).astype(float)
+        assert K.lemma_audit(dist, cost) == (0, 0, 0) and K.lemma_audit(dist, cost, 3) == (0, 0, 0)
+
+
+def test_radius_one_clusterings():
+    for clauses in ([[1, 2, 3], [-1, -2, 3]], [[1], [-1]], [[1, 2], [-1, 2], [1, -2]], [[1, 2], [-1, 2], [1, -2], [-1, -2]]):
+        names, edges = hardness.from_cnf(clauses, 7)
+        assert hardness.clustering_of_radius(hardness.shortest_paths(names, edges), 7) == hardness.radius_one(clauses)
+    assert hardness.dominating_number([(k, (k + 1) % 9) for k in range(9)]) == 3
