@@ -38,12 +38,13 @@ def dedup(stream: DataFrame, time: str, keys: list[str], lateness: str = "10 min
     return stream.withWatermark(time, lateness).dropDuplicatesWithinWatermark(keys)
 
 
-def buffered_release(stream: DataFrame, cell: Column, r: int, ttl_ms: int = 3_600_000) -> DataFrame:
+def buffered_release(stream: DataFrame, cell: Column, r: int, ttl_ms: int | None = None) -> DataFrame:
     """Arrivals counted by cell (a string) until r are there, then released together: (cell, num_points, how).
 
     What a cell keeps between batches is one number.  After a release counting starts
-    again, so every row that leaves stands for at least r arrivals.  A cell that waits longer than
-    ``ttl_ms`` is given up: how is 'withheld'.  A null cell is a cell of its own.
+    again, so every row that leaves stands for at least r arrivals.  With ``ttl_ms`` a cell that
+    waits longer is given up: how is 'withheld' (the query then runs until it is stopped).  A null
+    cell is a cell of its own.
     """
 
     def step(key, frames, state):
@@ -58,10 +59,11 @@ def buffered_release(stream: DataFrame, cell: Column, r: int, ttl_ms: int = 3_60
             yield pd.DataFrame({"cell": [key[0]], "num_points": [held], "how": ["released"]})
             held = 0
         state.update((held,))
-        state.setTimeoutDuration(ttl_ms)
+        if ttl_ms:
+            state.setTimeoutDuration(ttl_ms)
 
     keyed = stream.select(cell.cast("string").alias("cell"))
-    return keyed.groupBy("cell").applyInPandasWithState(step, "cell string, num_points bigint, how string", "held bigint", "append", GroupStateTimeout.ProcessingTimeTimeout)
+    return keyed.groupBy("cell").applyInPandasWithState(step, "cell string, num_points bigint, how string", "held bigint", "append", GroupStateTimeout.ProcessingTimeTimeout if ttl_ms else GroupStateTimeout.NoTimeout)
 
 
 def cluster_batches(stream: DataFrame, solve: Callable[[DataFrame, int], DataFrame], path: str, checkpoint: str):
