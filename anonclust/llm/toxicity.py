@@ -7,11 +7,12 @@ a sparse weight vector; only its non-zero entries are broadcast, and their
 number is bounded by the hashed dimension.
 
 Besides words, neighbouring pairs and one-gap skip pairs, the features hold the
-leading and inner character runs of a word (sub-word n-grams), so inflected
-forms of a rare word share weight.  Feature values are presence flags.
+leading characters of a word (4, 5 and 6 of them), so inflected forms of a rare
+word share weight.  Feature values are presence flags.
 
 Defined results: null or empty text scores the bias alone; null labels and
-rows without a label are not trained on; repeated labels count once each;
+rows without a label are not trained on; an id labelled more than once is toxic if
+any of its labels says so; equal rows are trained on once, other texts of an id each;
 without labelled rows every score is 0.
 """
 
@@ -105,20 +106,21 @@ def fit_arrays(texts: pa.Array, labels: np.ndarray, epochs: int = EPOCHS) -> dic
     """Sparse model of a sample held in memory: {'slots', 'values', 'bias'}."""
     model = Ftrl()
     data, offsets = tc.buffers(texts)
-    pieces = []
+    held, sizes = [np.zeros(0, np.int32)], [np.zeros(0, np.int64)]
     for lo, hi in tc.blocks(offsets):
-        part = data[offsets[lo] : offsets[hi]]
-        slots, rows = features(part, offsets[lo : hi + 1] - offsets[lo])
+        slots, rows = features(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
         both = np.unique(rows.astype(np.int64) << BITS | slots)
-        edges = np.searchsorted(both, np.arange(hi - lo + 1, dtype=np.int64) << BITS)
-        ids = (both & ((1 << BITS) - 1)).astype(np.int32)
-        pieces += [ids[edges[k] : edges[k + 1]] for k in range(hi - lo)]
+        held.append((both & ((1 << BITS) - 1)).astype(np.int32))
+        sizes.append(np.diff(np.searchsorted(both, np.arange(hi - lo + 1, dtype=np.int64) << BITS)))
+    # one array for all texts: many small ones would stay in the worker's heap
+    flat, ends = np.concatenate(held), np.cumsum(np.concatenate(sizes))
+    del held, data
     y = np.asarray(labels, float)
     for epoch in range(epochs):
         order = np.random.RandomState(epoch).permutation(len(y))
         for at in range(0, len(order), BATCH):
             own = order[at : at + BATCH]
-            own_slots = [pieces[k] for k in own]
+            own_slots = [flat[ends[k - 1] if k else 0 : ends[k]] for k in own]
             model.step(np.concatenate(own_slots), np.repeat(np.arange(len(own)), [len(s) for s in own_slots]), y[own])
     w = model.weights()
     slots = np.flatnonzero(w)
@@ -150,42 +152,59 @@ def fold(id_column: str = "doc_id"):
     return F.crc32(F.coalesce(F.col(id_column).cast("string"), F.lit("")).cast("binary")) % 3
 
 
-def training_rows(docs: DataFrame, labels: DataFrame, held_out: bool = True, max_rows: int = MAX_TRAIN_ROWS, max_bytes: int = MAX_TRAIN_BYTES):
-    """(texts, labels): the bounded sample as Arrow text and an array.
+def sample(docs: DataFrame, labels: DataFrame, held_out: bool = True, max_rows: int = MAX_TRAIN_ROWS, max_bytes: int = MAX_TRAIN_BYTES) -> DataFrame:
+    """(h, doc_id, th, text, y): the bounded training sample, one row a text.
 
-    Rows are taken by ascending hash of the id up to the bounds; a row whose text does
-    not fit in the bytes that are left is passed over, and later ones still count.  A class that
-    loses all its rows this way is an error.  Rows of the held-out fold are left out.  Only ids and sizes are looked at before the
-    texts of the sample are fetched.
+    Rows are taken by ascending hash of the id (then of the text) up to the bounds; a row whose
+    text does not fit in the bytes that are left is passed over, and later ones still count.  A
+    class that loses all its rows this way is an error.  Rows of the held-out fold are left out.
+    Only ids, hashes and sizes of at most ``max_rows`` rows come to the driver.
     """
     known = labels.where("toxic IS NOT NULL AND doc_id IS NOT NULL")
     if held_out:
         known = known.where(fold() != 1)
     known = known.groupBy("doc_id").agg(F.max("toxic").alias("y"))
     chosen = known.orderBy(F.xxhash64("doc_id"), "doc_id").limit(max_rows)
-    small = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id")
-    sized = small.select("doc_id", F.xxhash64("doc_id").alias("h"), F.coalesce(F.octet_length("text"), F.lit(0)).alias("size"), "y").orderBy("h").limit(max_rows).toPandas()
-    if sized["size"].sum() > max_bytes:
-        total = sized.groupby(["h", "doc_id"], sort=True).agg({"size": "sum", "y": "max"})
-        ids, left, classes = [], max_bytes, set()
-        for (_, i), size, y in zip(total.index, total["size"], total["y"]):
-            if size <= left:
-                ids.append(int(i))
-                left -= int(size)
-                classes.add(y)
-        if classes != set(total["y"]):
-            raise ValueError("no labelled text of some class fits in the bytes of the training sample")
-        small = small.where(F.col("doc_id").isin(ids))
-    got = small.select("text", "y").limit(max_rows).toArrow()
-    if not got.num_rows:
-        return pa.array([], pa.string()), np.zeros(0)
-    text = got["text"].combine_chunks()
-    return text, got["y"].to_numpy().astype(float)
+    keyed = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select(F.xxhash64("doc_id").alias("h"), "doc_id", F.xxhash64("text").alias("th"), "text", "y")
+    sized = keyed.select("h", "doc_id", "th", F.coalesce(F.octet_length("text"), F.lit(0)).alias("size"), "y").distinct()
+    rows = sized.orderBy("h", "doc_id", "th").limit(max_rows).collect()
+    taken, left = [], max_bytes
+    for r in rows:
+        if r.size <= left:
+            taken.append((r.doc_id, r.th, r.y))
+            left -= r.size
+    if {y for _, _, y in taken} != {r.y for r in rows}:
+        raise ValueError("no labelled text of some class fits in the bytes of the training sample")
+    keys = docs.sparkSession.createDataFrame([x[:2] for x in taken], "doc_id bigint, th bigint")
+    return keyed.join(F.broadcast(keys), ["doc_id", "th"]).groupBy("h", "doc_id", "th").agg(F.first("text").alias("text"), F.max("y").alias("y"))
+
+
+def training_rows(docs: DataFrame, labels: DataFrame, held_out: bool = True, max_rows: int = MAX_TRAIN_ROWS, max_bytes: int = MAX_TRAIN_BYTES):
+    """(texts, labels): the sample as Arrow text and an array, brought to the driver."""
+    got = sample(docs, labels, held_out, max_rows, max_bytes).orderBy("h", "doc_id", "th").select("text", "y").toArrow()
+    return pa.array(got["text"].to_pylist(), pa.string()), got["y"].to_numpy().astype(float)
 
 
 def fit(docs: DataFrame, labels: DataFrame, held_out: bool = True) -> dict:
-    """Sparse model from the labelled sample; see :func:`training_rows` for its bounds."""
-    return fit_arrays(*training_rows(docs, labels, held_out))
+    """Sparse model from the labelled sample (see :func:`sample` for its bounds), fitted in one task.
+
+    Minibatches follow each other, so the fit is one task of an executor; its input is bounded by
+    ``MAX_TRAIN_BYTES``, and only the sparse weights return.  The sample is sorted in the task, so
+    the model doesn't depend on how files are laid out.
+    """
+
+    def run(batches):
+        parts = [(b.column(0), b.column(1)) for b in batches if b.num_rows]
+        texts = pa.concat_arrays([t for t, _ in parts]) if parts else pa.array([], pa.string())
+        made = fit_arrays(texts, np.concatenate([y.to_numpy(zero_copy_only=False).astype(float) for _, y in parts]) if parts else np.zeros(0))
+        lists = [pa.array([made["slots"]], pa.list_(pa.int32())), pa.array([made["values"]], pa.list_(pa.float32())), pa.array([made["bias"]], pa.float64())]
+        yield pa.RecordBatch.from_arrays(lists, ["slots", "values", "bias"])
+
+    rows = sample(docs, labels, held_out).repartition(1).sortWithinPartitions("h", "doc_id", "th").select("text", "y")
+    got = rows.mapInArrow(run, "slots array<int>, values array<float>, bias double").toArrow()
+    if not got.num_rows:
+        return fit_arrays(pa.array([], pa.string()), np.zeros(0))
+    return {"slots": got["slots"].combine_chunks().flatten().to_numpy(), "values": got["values"].combine_chunks().flatten().to_numpy(), "bias": got["bias"][0].as_py()}
 
 
 def score(docs: DataFrame, model: dict) -> DataFrame:
