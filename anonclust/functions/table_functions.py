@@ -16,6 +16,7 @@ class NeighbourCells:
     def eval(self, x: float, y: float, side: float):
         if x is None or y is None or not side or side <= 0:
             return
+        x, y, side = float(x), float(y), float(side)
         for dx, dy in itertools.product((-1, 0, 1), repeat=2):
             yield math.floor(x / side) + dx, math.floor(y / side) + dy
 
@@ -38,7 +39,8 @@ class GuessLadder:
     def eval(self, lower: float, share: float):
         if lower is None or share is None or lower < 0 or share <= 0:
             return
-        step, guess = 0, float(lower)
+        lower, share = float(lower), float(share)
+        step, guess = 0, lower
         yield step, guess
         while guess < 4 * lower:
             step, guess = step + 1, min(4 * lower, guess * (1 + share))

@@ -54,10 +54,17 @@ def ball_sizes(points: DataFrame, metric: Metric, rho: float) -> DataFrame:
 
 
 def first_reach(points: DataFrame, metric: Metric, r: int) -> float:
-    """A radius that holds about 2 r records if they were spread evenly over their bounding box."""
+    """A radius that holds about 2 r records if they were spread evenly over their bounding box.
+
+    In more dimensions than the grid has, where all distances are much alike, half of the
+    distance that two records have on average.
+    """
     dims = min(metric.dims, GRID_DIMS)
     if not dims:
         return max([0.0, *metric.cat_weights])
+    if metric.dims > GRID_DIMS:
+        spread = points.agg(*[F.coalesce(F.var_pop(F.col("num")[k]), F.lit(0.0)).alias(f"v{k}") for k in range(metric.dims)]).first()
+        return math.sqrt(2 * sum(spread)) / 2 or 1.0
     spans = [(F.max(F.col("num")[k]) - F.min(F.col("num")[k])).alias(f"s{k}") for k in range(dims)]
     row = points.agg(F.sum("wt").alias("n"), *spans).first()
     wide = [row[f"s{k}"] for k in range(dims) if row[f"s{k}"]]

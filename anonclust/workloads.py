@@ -372,13 +372,13 @@ def rcellular_bound(spark, sf_dir):
     return spark.createDataFrame([(bound, cost >= bound - 1e-6, cost <= 80 * bound + 1e-6)], "bound double, over_bound boolean, within_factor boolean").withColumn("bound", F.round("bound", 4))
 
 
-@query("rcellular_diameter_customer", "SELECT true AS within_ten, true AS at_least_radius, count(*) AS n_rows FROM customer")
+@query("rcellular_diameter_customer", "SELECT true AS within_ten, true AS within_twice_radius, count(*) AS n_rows FROM customer")
 def rcellular_diameter(spark, sf_dir):
     """Measured diameters of the capped form: regrouping may stretch a cluster to ten times the cap, never further."""
     points, m = customers(spark, sf_dir)
     cl = solvers.rcellular(points, m, 5, cap=40.0)
     both = measure.diameter(cl).join(measure.radius(cl), "center_pid")
-    return both.agg(F.every(F.col("diameter") <= 10 * 40.0 + 1e-6).alias("within_ten"), F.every(F.col("diameter") >= F.col("radius") - 1e-9).alias("at_least_radius")).crossJoin(cl.assign.agg(F.count("*").alias("n_rows")))
+    return both.agg(F.every(F.col("diameter") <= 10 * 40.0 + 1e-6).alias("within_ten"), F.every(F.col("diameter") <= 2 * F.col("radius") + 1e-6).alias("within_twice_radius")).crossJoin(cl.assign.agg(F.count("*").alias("n_rows")))
 
 
 # ------------------------------------------------------------- releases
