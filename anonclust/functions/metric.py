@@ -9,6 +9,8 @@ from pyspark.sql import Column, DataFrame, functions as F, types as T
 
 #: decimals to which distances are rounded, so that equal distances compare equal
 DIGITS = 9
+#: coordinates up to which a distance is spelled out one by one
+WIDE = 8
 
 
 class NullQuasiIdentifier(ValueError):
@@ -44,7 +46,15 @@ class Metric:
     cat_weights: tuple[float, ...] = field(default=())
 
     def column(self, a: str, b: str) -> Column:
-        """Distance of points aliased a and b, as a built-in expression."""
+        """Distance of points aliased a and b, as a built-in expression; one over arrays where there are many coordinates."""
+        if self.dims > WIDE:
+            one = F.zip_with(f"{a}.num", f"{b}.num", lambda x, y: F.abs(x - y) if self.norm != "L2" else (x - y) * (x - y))
+            fold = (lambda s, x: F.greatest(s, x)) if self.norm == "Linf" else (lambda s, x: s + x)
+            total = F.aggregate(one, F.lit(0.0), fold)
+            for k, w in enumerate(self.cat_weights):
+                gap = F.when(F.col(f"{a}.cat")[k].eqNullSafe(F.col(f"{b}.cat")[k]), 0.0).otherwise(float(w) if self.norm != "L2" else float(w) * float(w))
+                total = F.greatest(total, gap) if self.norm == "Linf" else total + gap
+            return F.round(F.sqrt(total) if self.norm == "L2" else total, DIGITS)
         gaps = [F.abs(F.col(f"{a}.num")[k] - F.col(f"{b}.num")[k]) for k in range(self.dims)]
         gaps += [F.when(F.col(f"{a}.cat")[k].eqNullSafe(F.col(f"{b}.cat")[k]), 0.0).otherwise(w) for k, w in enumerate(self.cat_weights)]
         if not gaps:
