@@ -13,10 +13,12 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; one of our own only where none is set (tests)."""
+    """The folder that driver and executors share; one of our own only where none is set and one process is all there is."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if found:
         return found
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
     own = tempfile.mkdtemp(prefix="anonclust-")
     spark.sparkContext.setCheckpointDir(own)
     return own
@@ -48,5 +50,24 @@ def write(df: DataFrame, what: str, partition_by: list[str] | None = None) -> Wr
     return Written(df, what, partition_by)
 
 
+class Scratch:
+    """Written tables of one run, deleted as soon as no later step reads them."""
+
+    def __init__(self):
+        self.held: list[Written] = []
+
+    def write(self, df: DataFrame, what: str) -> DataFrame:
+        return self.keep(write(df, what))
+
+    def keep(self, table: Written) -> DataFrame:
+        self.held.append(table)
+        return table.read()
+
+    def clear(self) -> None:
+        for t in self.held:
+            t.drop()
+        self.held = []
+
+
 def shuffle_width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))

@@ -48,11 +48,12 @@ def labels(edges: DataFrame) -> DataFrame:
     return edges.groupBy(F.col("a").alias("node")).agg(F.min("b").alias("root"))
 
 
-def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+def connected_components(edges: DataFrame, max_rounds: int = 60, scratch=None) -> DataFrame:
     """(node, root) for every node of ``edges`` (columns a, b); root is the smallest node reachable.
 
     Each round replaces the edges by stars around smaller nodes, until only stars are left.
-    Every round is written to the shared folder, and the round before it deleted.
+    Every round is written to the shared folder, and the round before it deleted; the last
+    one stays, or goes with ``scratch`` if given.
     Joins carry one aggregated row per node on one side, so a hub splits like any skewed join.
     """
     from anonclust.llm.base import write
@@ -65,5 +66,5 @@ def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
         before.drop()
     else:
         raise RuntimeError("components did not settle")
-    stars = held.read()
+    stars = held.read() if scratch is None else scratch.keep(held)
     return stars.select(F.col("a").alias("node"), F.col("b").alias("root")).union(stars.select("b", "b").distinct())

@@ -2,9 +2,9 @@
 
 A paragraph is a line of at least ``MIN_WORDS`` words, or a run of neighbouring shorter
 lines with words that have as many together.  Passages that repeat word for word but
-lie inside longer paragraphs or across their ends come from ``passages``; those whose
-occurrences all lie inside returned paragraphs are not returned again.  Equal word sequences
-are one text (64-bit hash of the normalised words).  Distinct texts are banded;
+lie inside longer paragraphs or across their ends come from ``passages``, where every
+``passages.RUN`` words are a paragraph; it searches what the removed paragraphs leave.
+Equal word sequences are one text (64-bit hash of the normalised words).  Distinct texts are banded;
 bands are tuned for a recall of at least ``RECALL`` at the similarity threshold.
 
 Colliding texts are verified by exact Jaccard of five-word shingle sets, without
@@ -165,9 +165,12 @@ def _verified(pairs: DataFrame, texts: DataFrame, similarity: float) -> DataFram
 
 
 def passage_texts(docs: DataFrame, holders: DataFrame) -> DataFrame:
-    """pid and passage for (pid, doc, start, end) holders, read from the documents again."""
-    keyed = docs.select(F.coalesce("doc_id", F.lit(-(1 << 63))).alias("doc"), "text")
-    cut = keyed.join(holders, "doc").select("pid", F.substring("text", F.col("start") + 1, F.col("end") - F.col("start")).alias("passage"), "n_words")
+    """pid and passage for (pid, doc, row, start, end) holders, read from the documents (doc_id, row, text) again.
+
+    A row is told by its id and text, so other texts of a repeated or null id don't mix in.
+    """
+    keyed = docs.select(F.coalesce("doc_id", F.lit(-(1 << 63))).alias("doc"), "row", "text")
+    cut = keyed.join(holders, ["doc", "row"]).select("pid", F.substring("text", F.col("start") + 1, F.col("end") - F.col("start")).alias("passage"))
     return cut.groupBy("pid").agg(F.max("passage").alias("passage"))
 
 
@@ -219,15 +222,13 @@ def prefixes(sets: DataFrame, chosen: DataFrame, least: float) -> DataFrame:
     return lists.where(length > 0).select("pid", "n", "c", F.posexplode(F.slice("order", F.lit(1), length.cast("int"))).alias("i", "x")).select(F.col("x.s").alias("key"), "pid", "n", (F.col("c") - F.col("i")).alias("c"))
 
 
-def _split_groups(members: DataFrame, roots: DataFrame) -> DataFrame:
+def _split_groups(members: DataFrame, roots: DataFrame, scratch) -> DataFrame:
     """Members (key, pid, root, main, ...) of the groups that hold several components; main: the largest."""
-    from anonclust.llm.base import write
-
     kept = [c for c in members.columns if c not in ("least", "root", "main")]
     rooted = members.select(*kept).join(roots, F.col("pid") == F.col("node"), "left").select(*kept, F.coalesce("root", "pid").alias("root"))
     sizes = rooted.groupBy("key", "root").agg(F.count("*").alias("m"))
     largest = sizes.groupBy("key").agg(F.max(F.struct("m", "root")).alias("x"), F.count("*").alias("parts")).where("parts > 1").select("key", F.col("x.root").alias("main"))
-    return write(rooted.join(largest, "key"), "split").read()
+    return scratch.write(rooted.join(largest, "key"), "split")
 
 
 def _may_match(n, c, m, d, least: float):
@@ -238,45 +239,53 @@ def _may_match(n, c, m, d, least: float):
 
 def classes(docs: DataFrame, similarity: float = SIMILARITY, min_words: int = MIN_WORDS) -> DataFrame:
     """One row per occurrence of a paragraph or exact passage in a class that reaches two documents."""
-    from anonclust.llm.base import write
-
     docs = docs.select("doc_id", F.xxhash64("doc_id", "text").alias("row"), "text")
-    found = write(paragraphs(docs, min_words), "paragraphs")
-    rows = found.read()
+    out = near_copies(docs, similarity, min_words)
+    gone = out.where("NOT kept").select(F.col("__doc").alias("doc"), "row", "at", "n_words")
+    exact = passages.runs(docs.select(F.coalesce("doc_id", F.lit(-(1 << 63))).alias("doc"), "row", "text"), gone)
+    columns = ["doc_id", "para", "start", "end", "n_words", "class_id", "passage_id", "kept"]
+    return out.select(*columns).unionByName(exact.withColumn("doc_id", F.nullif("doc", F.lit(-(1 << 63)))).select(*columns))
+
+
+def near_copies(docs: DataFrame, similarity: float = SIMILARITY, min_words: int = MIN_WORDS) -> DataFrame:
+    """The paragraphs of docs (doc_id, row, text) in classes that reach two documents, written; nothing else stays on disk."""
+    from anonclust.llm.base import Scratch, write
+
+    scratch = Scratch()
+    rows = scratch.write(paragraphs(docs, min_words), "paragraphs")
     doc = F.coalesce("doc_id", F.lit(-(1 << 63)))
-    banded = rows.select("pid", F.explode("bands").alias("key")).distinct()
+    banded = rows.groupBy("pid").agg(F.first("bands").alias("bands")).select("pid", F.explode("bands").alias("key"))
     buckets = banded.groupBy("key").agg(F.min("pid").alias("least"), F.max("pid").alias("most")).where("least < most").select("key", "least")
-    members = write(banded.join(buckets, "key").select("key", "pid", "least"), "members").read()
+    members = scratch.write(banded.join(buckets, "key").select("key", "pid", "least"), "members")
     colliding = members.select("pid").distinct()
-    holders = rows.join(colliding, "pid", "left_semi").groupBy("pid").agg(F.min(F.struct(doc.alias("doc"), F.col("start"), F.col("end"), F.col("n_words"))).alias("x")).select("pid", "x.*")
-    texts = write(passage_texts(docs, holders), "passages").read()
+    holders = rows.join(colliding, "pid", "left_semi").groupBy("pid").agg(F.min(F.struct(doc.alias("doc"), "row", "start", "end")).alias("x")).select("pid", "x.*")
+    texts = scratch.write(passage_texts(docs, holders), "passages")
     first = members.where("pid <> least").select(F.col("least").alias("a"), F.col("pid").alias("b")).distinct()
-    links = shrink(write(_verified(first, texts, similarity), "links").read(), STARS).read()
+    links = scratch.keep(shrink(scratch.write(_verified(first, texts, similarity), "links"), STARS))
     roots = labels(links)
-    apart = _split_groups(members, roots)
-    sets = write(shingle_sets(texts.join(apart.select("pid").distinct(), "pid", "left_semi")), "shingles").read()
+    apart = _split_groups(members, roots, scratch)
+    sets = scratch.write(shingle_sets(texts.join(apart.select("pid").distinct(), "pid", "left_semi")), "shingles")
     least = similarity - 1e-9
     open_members = apart.join(shared_counts(sets).where(F.col("c") >= least * F.col("n")), "pid").select("key", "pid", "n", "c")
-    open_members = write(open_members, "open").read()
+    open_members = scratch.write(open_members, "open")
     for seed in range(ROUNDS):
-        split = _split_groups(open_members, roots)
+        split = _split_groups(open_members, roots, scratch)
         probes = split.groupBy("key").agg(*[F.min_by(F.struct("pid", "root", "n", "c"), F.xxhash64("pid", F.lit(seed * PROBES + k))).alias(f"p{k}") for k in range(PROBES)])
         tried = split.join(probes.select("key", F.array_distinct(F.array(*[f"p{k}" for k in range(PROBES)])).alias("probes")), "key")
         pairs = tried.select("pid", "root", "n", "c", F.explode("probes").alias("x")).where((F.col("x.root") != F.col("root")) & _may_match(F.col("n"), F.col("c"), F.col("x.n"), F.col("x.c"), least))
-        probed = write(_verified(pairs.select(F.least("pid", "x.pid").alias("a"), F.greatest("pid", "x.pid").alias("b")).distinct(), texts, similarity), "links").read()
-        links = shrink(links.union(probed), STARS).read()
+        probed = scratch.write(_verified(pairs.select(F.least("pid", "x.pid").alias("a"), F.greatest("pid", "x.pid").alias("b")).distinct(), texts, similarity), "links")
+        links = scratch.keep(shrink(links.union(probed), STARS))
         roots = labels(links)
-    chosen = _split_groups(open_members, roots).select("pid", "n", "c").distinct()
-    split = _split_groups(prefixes(sets, chosen, least), roots)
+    chosen = _split_groups(open_members, roots, scratch).select("pid", "n", "c").distinct()
+    split = _split_groups(prefixes(sets, chosen, least), roots, scratch)
     minor = split.where("root <> main").select("key", *[F.col(c).alias(f"a_{c}") for c in ("pid", "root", "n", "c")])
     cross = minor.join(split, "key").where((F.col("a_root") != F.col("root")) & _may_match(F.col("n"), F.col("c"), F.col("a_n"), F.col("a_c"), least)).select(F.least("a_pid", "pid").alias("a"), F.greatest("a_pid", "pid").alias("b")).distinct()
-    final = connected_components(links.union(_verified(cross, texts, similarity)))
+    final = connected_components(links.union(_verified(cross, texts, similarity)), scratch=scratch)
     labelled = rows.join(final, rows["pid"] == final["node"], "left").select("doc_id", doc.alias("__doc"), "row", "at", "para", "start", "end", "n_words", F.coalesce("root", "pid").alias("root"))
-    spread = labelled.groupBy("root").agg(F.min("__doc").alias("lo"), F.max("__doc").alias("hi"), F.min(F.struct("__doc", "para")).alias("kept")).where("lo < hi")
-    out = write(labelled.join(spread, "root").select("doc_id", "__doc", "row", "at", "para", "start", "end", "n_words", F.col("lo").alias("class_id"), F.col("root").alias("passage_id"), (F.struct("__doc", "para") == F.col("kept")).alias("kept")), "classes").read()
-    exact = passages.beside(passages.runs(docs.select(doc.alias("doc"), "row", "text")), out.select(F.col("__doc").alias("doc"), "row", "at", "n_words"))
-    columns = ["doc_id", "para", "start", "end", "n_words", "class_id", "passage_id", "kept"]
-    return out.select(*columns).unionByName(exact.withColumn("doc_id", F.nullif("doc", F.lit(-(1 << 63)))).select(*columns))
+    spread = labelled.groupBy("root").agg(F.min("__doc").alias("lo"), F.max("__doc").alias("hi"), F.min(F.struct("__doc", "row", "para")).alias("kept")).where("lo < hi")
+    out = write(labelled.join(spread, "root").select("doc_id", "__doc", "row", "at", "para", "start", "end", "n_words", F.col("lo").alias("class_id"), F.col("root").alias("passage_id"), (F.struct("__doc", "row", "para") == F.col("kept")).alias("kept")), "classes").read()
+    scratch.clear()
+    return out
 
 
 def op9_paragraphs(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -1,13 +1,20 @@
-"""Exact repeated passages: runs of at least ``RUN`` words that two documents hold, wherever lines end.
+"""Repeated passages that don't depend on lines: runs of at least ``RUN`` words that two documents hold.
 
-Hashes of ``GRAM`` words are winnowed: of any ``SPAN`` neighbouring ones the smallest is
-chosen, by content alone, so any ``RUN`` equal words share a chosen one.  Only around chosen
-hashes of two documents every window of ``RUN`` words is hashed; windows of two documents
-point to their first holder, and neighbouring ones that point to neighbouring places
+Every ``RUN`` neighbouring words, wherever lines end, are a sliding paragraph whose one
+MinHash band is the smallest hash of its ``GRAM``-word shingles: equal ones always collide,
+and neighbouring ones mostly share their band, so a document has few bands.  Only around
+bands that two documents hold every sliding paragraph is hashed and verified whole; equal
+ones point to their first holder, and neighbouring ones that point to neighbouring places
 make one passage.
 
+Words inside paragraphs that are removed already make no band of their own, so copies of
+whole paragraphs are not searched again; any ``RUN`` equal words of what remains are found.
+
+Counts of a band or hash are combined before they are shuffled, and the joins have one row
+a key on one side, so a passage that a third of all documents hold splits like any skewed join.
+
 Defined results: a null doc_id counts as a document of its own, before all others; rows
-of equal id and text are one.
+of equal id and text are one; a passage that repeats in one document alone is none.
 """
 
 from __future__ import annotations
@@ -103,30 +110,46 @@ def _windows(marked: DataFrame) -> DataFrame:
 
 
 def _shared(found: DataFrame, key: str) -> DataFrame:
-    return found.groupBy(key).agg(F.min("doc").alias("lo"), F.max("doc").alias("hi"), F.min(F.struct("doc", "row", "at")).alias("first")).where("lo < hi").select(key, "first")
-
-
-def runs(docs: DataFrame) -> DataFrame:
-    """(doc, row, para, start, end, at, n_words, class_id, passage_id, kept) of docs (doc, row, text)."""
-    from anonclust.llm.base import write
-
-    places = write(_places(docs), "places").read()
-    marks = places.join(_shared(places, "fp").select("fp"), "fp").groupBy("doc", "row").agg(F.collect_set("at").alias("marks"))
-    windows = write(_windows(docs.join(marks, ["doc", "row"])), "windows").read()
-    both = windows.join(_shared(windows, "key"), "key").withColumn("shift", F.col("at") - F.col("first.at")).select("*", F.col("first.doc").alias("class_id"), F.col("first.row").alias("first_row"))
-    line = ["doc", "row", "class_id", "first_row", "shift"]
-    step = F.col("at") - F.dense_rank().over(Window.partitionBy(*line).orderBy("at"))
-    whole = both.withColumn("step", step).groupBy(*line, "step").agg(F.min(F.struct("start", "para")).alias("x"), F.max("end").alias("end"), F.min("at").alias("at"), F.max("at").alias("last"))
-    whole = write(whole.select(*line, "x.para", "x.start", "end", "at", (F.col("last") - F.col("at") + RUN).alias("n_words")), "runs").read()
-    own = (F.col("shift") == 0) & (F.col("doc") == F.col("class_id")) & (F.col("row") == F.col("first_row"))
-    heads = whole.where(own).select("class_id", "first_row", F.col("at").alias("from"), (F.col("at") + F.col("n_words")).alias("to"), F.xxhash64("class_id", "first_row", "at").alias("passage_id"))
-    named = whole.join(heads, ["class_id", "first_row"]).where((F.col("at") - F.col("shift") >= F.col("from")) & (F.col("at") - F.col("shift") + F.col("n_words") <= F.col("to")))
-    return named.select("doc", "row", "para", "start", "end", "at", "n_words", "class_id", "passage_id", own.alias("kept"))
-
-
-def beside(found: DataFrame, held: DataFrame) -> DataFrame:
-    """Passages of ``found`` of which some occurrence is not inside the words (doc, row, at, n_words) of ``held``."""
-    spans = held.groupBy("doc", "row").agg(F.sort_array(F.collect_list(F.struct(F.col("at").alias("a"), (F.col("at") + F.col("n_words")).alias("b")))).alias("spans"))
+    """Keys that two documents hold, with the smallest of these."""
+    return found.groupBy(key).agg(F.min("doc").alias("lo"), F.max("doc").alias("hi")).where("lo < hi").select(key, F.col("lo").alias("class_id"))
+
+
+def _outside(places: DataFrame, spans: DataFrame) -> DataFrame:
+    """Places (doc, row, at) of which not all ``GRAM`` words are inside spans (doc, row, at, n_words)."""
+    held = spans.groupBy("doc", "row").agg(F.sort_array(F.collect_list(F.struct(F.col("at").alias("a"), (F.col("at") + F.col("n_words")).alias("b")))).alias("spans"))
     reach = F.aggregate("spans", F.col("at"), lambda r, x: F.when(x["a"] <= r, F.greatest(r, x["b"])).otherwise(r))
-    marked = found.join(spans, ["doc", "row"], "left").withColumn("inside", F.coalesce(reach >= F.col("at") + F.col("n_words"), F.lit(False))).drop("spans")
-    return marked.join(marked.where("NOT inside").select("passage_id").distinct(), "passage_id", "left_semi").drop("inside")
+    return places.join(held, ["doc", "row"], "left").where(F.col("spans").isNull() | (reach < F.col("at") + GRAM)).drop("spans")
+
+
+def _chained(frame: DataFrame, line: list[str], at: str) -> DataFrame:
+    """Adds ``head``: the first of each chain of neighbouring places per ``line``."""
+    order = Window.partitionBy(*line).orderBy(at)
+    first = F.coalesce(F.col(at) - F.lag(at).over(order) > 1, F.lit(True))
+    return frame.withColumn("__starts", F.when(first, F.col(at))).withColumn("head", F.max("__starts").over(order)).drop("__starts")
+
+
+def runs(docs: DataFrame, removed: DataFrame | None = None) -> DataFrame:
+    """(doc, row, para, start, end, at, n_words, class_id, passage_id, kept) of docs (doc, row, text).
+
+    removed: spans (doc, row, at, n_words) of words that are gone already.
+    """
+    from anonclust.llm.base import Scratch, write
+
+    scratch = Scratch()
+    places = scratch.write(_places(docs), "places")
+    hits = places.join(_shared(places, "fp").select("fp"), "fp")
+    if removed is not None:
+        left = scratch.write(_outside(hits, removed), "hits")
+        hits = left.join(_shared(left, "fp").select("fp"), "fp")
+    found = write(hits.groupBy("doc", "row").agg(F.collect_set("at").alias("marks")), "marks")
+    scratch.clear()
+    windows = scratch.write(_windows(docs.join(scratch.keep(found), ["doc", "row"])), "windows")
+    both = write(windows.join(_shared(windows, "key"), "key"), "shared").read()
+    scratch.clear()
+    first = both.where("doc = class_id").groupBy("key", "class_id").agg(F.min(F.struct("row", "at")).alias("x")).select("key", "class_id", F.col("x.row").alias("first_row"), F.col("x.at").alias("first_at"))
+    named = _chained(first, ["class_id", "first_row"], "first_at").select("key", "first_row", "first_at", F.xxhash64("class_id", "first_row", "head").alias("passage_id"))
+    own = (F.col("doc") == F.col("class_id")) & (F.col("row") == F.col("first_row")) & (F.col("at") == F.col("first_at"))
+    line = ["doc", "row", "passage_id", "class_id", "shift", "own"]
+    placed = both.join(named, "key").select("doc", "row", "at", "para", "start", "end", "passage_id", "class_id", (F.col("at") - F.col("first_at")).alias("shift"), own.alias("own"))
+    whole = _chained(placed, line, "at").groupBy(*line, "head").agg(F.min("para").alias("para"), F.min("start").alias("start"), F.max("end").alias("end"), F.min("at").alias("at"), F.max("at").alias("last"))
+    return whole.select("doc", "row", "para", "start", "end", "at", (F.col("last") - F.col("at") + RUN).alias("n_words"), "class_id", "passage_id", F.col("own").alias("kept"))
