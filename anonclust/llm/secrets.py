@@ -243,3 +243,22 @@ def op8_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
         return F.size(F.filter("found", lambda s: s["kind"] == name)).cast("bigint").alias(f"n_{name}")
 
     return found.select("doc_id", *map(count, base), F.sha2(text(F.filter("found", lambda s: s["kind"].isin(base))), 256).alias("base_sha256"), text(F.col("found")).alias("spans"))
+
+
+def _sql() -> str:
+    """All rules in SQL: pieces between the matches of an expression say where each match starts."""
+    sides = []
+    for k, r in enumerate(RULES):
+        pattern = r.pattern.replace("'", "''")
+        at = f"list_sum(list_transform(list_slice(parts, 1, i), lambda x: length(x))) + coalesce(list_sum(list_transform(list_slice(hits, 1, i - 1), lambda x: length(x))), 0)"
+        sides.append(f"""SELECT r, {k} AS rank, '{r.name}' AS kind, {str(r.base).lower()} AS base, ({at})::BIGINT AS a, length(hits[i]) AS n, length(regexp_extract(hits[i], '{pattern}', {r.group})) >= {r.shortest} AS good
+FROM (SELECT r, parts, hits, unnest(generate_series(1, len(hits))) AS i FROM (SELECT r, regexp_split_to_array(t, '{pattern}') AS parts, regexp_extract_all(t, '{pattern}') AS hits FROM d))""")
+    told = "kind || ':' || a || ':' || (a + n)"
+    counts = ", ".join(f"count(*) FILTER (WHERE kind = '{r.name}') AS n_{r.name}" for r in RULES if r.base)
+    return f"""WITH d AS (SELECT row_number() OVER () AS r, doc_id, coalesce(text, '') AS t FROM documents),
+f AS ({" UNION ALL ".join(sides)}),
+g AS (SELECT r, {counts}, string_agg({told}, ',' ORDER BY a, rank) FILTER (WHERE base) AS b, string_agg({told}, ',' ORDER BY a, rank) AS s FROM f WHERE good GROUP BY r)
+SELECT doc_id, {", ".join(f"coalesce(n_{r.name}, 0)::BIGINT AS n_{r.name}" for r in RULES if r.base)}, sha256(coalesce(b, '')) AS base_sha256, coalesce(s, '') AS spans FROM d LEFT JOIN g USING (r)"""
+
+
+ORACLE = _sql()
