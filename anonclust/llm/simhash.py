@@ -55,14 +55,14 @@ def simhash(text: str | None) -> int:
 
 
 def fingerprints(docs: DataFrame) -> DataFrame:
-    """doc_id and fingerprint (signed 64-bit) of every row."""
+    """doc_id, fingerprint (signed 64-bit) and text hash of every row."""
 
     def run(batches):
         for b in batches:
             prints = np.array([simhash(t) for t in b.column(1).to_pylist()], _U)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(prints.view(np.int64))], ["doc_id", "fp"])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(prints.view(np.int64)), b.column(2)], ["doc_id", "fp", "row"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id bigint, fp bigint")
+    return docs.select("doc_id", "text", F.xxhash64("text").alias("row")).mapInArrow(run, "doc_id bigint, fp bigint, row bigint")
 
 
 def key_bits(k: int) -> list[int]:
@@ -167,7 +167,7 @@ def links(prints: DataFrame, distinct: int, width: int) -> DataFrame:
 
 
 def components(docs: DataFrame) -> DataFrame:
-    """doc_id, fp and component_id (smallest doc_id reachable) of every row."""
+    """doc_id, fp, component_id (smallest doc_id reachable), root (a print that names the component) and row (text hash) of every row."""
     from anonclust.llm.base import shuffle_width, write
 
     rows = write(fingerprints(docs), "prints").read()
@@ -176,18 +176,23 @@ def components(docs: DataFrame) -> DataFrame:
     roots = connected_components(found)
     labelled = nodes.join(roots, nodes["fp"] == roots["node"], "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
     least = labelled.groupBy("root").agg(F.min("least").alias("component_id"))
-    by_print = write(labelled.join(least, "root").select("fp", "component_id"), "components").read()
-    return rows.join(by_print, "fp").select("doc_id", "fp", "component_id")
+    by_print = write(labelled.join(least, "root").select("fp", "component_id", "root"), "components").read()
+    return rows.join(by_print, "fp").select("doc_id", "fp", "component_id", "root", "row")
 
 
 def keep_representatives(docs: DataFrame) -> DataFrame:
     """The rows whose doc_id is the smallest of their component.
 
-    Rows that repeat an id are one document and stay together; rows without an
-    id stay only if some component holds nothing but such rows.
+    Rows that repeat an id are one document and stay together.  Of a component without any id
+    the rows of one text (that of the smallest hash) stay; rows without an id go where some
+    row has one.
     """
-    found = components(docs).where("doc_id = component_id OR component_id IS NULL").select("doc_id").distinct()
-    return docs.join(found.withColumnRenamed("doc_id", "__doc"), docs["doc_id"].eqNullSafe(F.col("__doc")), "left_semi")
+    found = components(docs)
+    named = found.where("doc_id = component_id").select(F.col("doc_id").alias("__id"), F.lit(0).cast("bigint").alias("__text")).distinct()
+    unnamed = found.where("component_id IS NULL").groupBy("root").agg(F.min("row").alias("__text")).select(F.lit(None).cast("bigint").alias("__id"), "__text")
+    stay = named.union(unnamed)
+    text = F.when(docs["doc_id"].isNull(), F.xxhash64(docs["text"])).otherwise(F.lit(0).cast("bigint"))
+    return docs.join(stay, docs["doc_id"].eqNullSafe(stay["__id"]) & (text == stay["__text"]), "left_semi")
 
 
 def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
