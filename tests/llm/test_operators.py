@@ -1,6 +1,7 @@
 """The ten operators on small fixtures: brute force, round trips and odd rows."""
 
 import hashlib
+import pickle
 import random
 import re
 import zlib
@@ -290,3 +291,230 @@ def test_components_of_chains_and_stars(spark):
     assert all(root[r.node] == root[r.root] for r in labels(halfway).collect())
     assert {r.node: r.root for r in connected_components(halfway).collect()} == {v: root[v] for v in linked}
     assert connected_components(df.limit(0)).count() == 0
+
+
+def test_training_equals_plain_ftrl():
+    """Weights of a run against one coordinate at a time, in plain Python."""
+    rng = random.Random(8)
+    rows = [(sorted(rng.sample(range(40), rng.randint(1, 9))), float(rng.random() < 0.3)) for _ in range(400)]
+    model = toxicity.Ftrl()
+    z, n, bias = Counter(), Counter(), [0.0, 0.0]
+
+    def weight(k):
+        if abs(z[k]) <= toxicity.L1:
+            return 0.0
+        return -(z[k] - (toxicity.L1 if z[k] > 0 else -toxicity.L1)) / ((toxicity.BETA + n[k] ** 0.5) / toxicity.ALPHA + toxicity.L2)
+
+    for at in range(0, len(rows), toxicity.BATCH):
+        part = rows[at : at + toxicity.BATCH]
+        model.step(np.concatenate([s for s, _ in part]), np.repeat(np.arange(len(part)), [len(s) for s, _ in part]), np.array([y for _, y in part]))
+        b = -bias[0] / ((toxicity.BETA + bias[1] ** 0.5) / toxicity.ALPHA)
+        grads = []
+        for s, y in part:
+            p = 1 / (1 + np.exp(-(b + sum(weight(k) for k in s))))
+            grads.append((p - y) * (toxicity.POSITIVE if y else 1.0))
+        before = {k: (weight(k), n[k]) for s, _ in part for k in s}
+        for (s, _), g in zip(part, grads):
+            for k in s:
+                n[k] += g * g
+                z[k] += g
+        for k, (w, old) in before.items():
+            z[k] -= (n[k] ** 0.5 - old**0.5) / toxicity.ALPHA * w
+        old, bias[1] = bias[1], bias[1] + sum(g * g for g in grads)
+        bias[0] += sum(grads) - (bias[1] ** 0.5 - old**0.5) / toxicity.ALPHA * b
+    w = model.weights()
+    assert max(abs(w[k] - weight(k)) for k in range(40)) < 1e-9 and np.any(w != 0)
+    assert abs(model.bias[0] - bias[0]) < 1e-9
+
+
+def test_training_sample_of_repeated_rows(spark):
+    """Equal rows count once, other texts of an id each, and the order of files doesn't matter."""
+    rows = [(1, "a b"), (1, "a b"), (1, "c d"), (2, "e f"), (3, None), (None, "x"), (4, "")]
+    labels = spark.createDataFrame([(1, 1), (1, 0), (2, 0), (3, 0), (4, 0), (None, 1)], "doc_id bigint, toxic int")
+    one = spark.createDataFrame(rows, "doc_id bigint, text string")
+    other = spark.createDataFrame(rows[::-1], "doc_id bigint, text string").repartition(5)
+    texts, y = toxicity.training_rows(one, labels, False)
+    assert Counter(zip(texts.to_pylist(), y)) == Counter([("a b", 1.0), ("c d", 1.0), ("e f", 0.0), (None, 0.0), ("", 0.0)])
+    a, b = toxicity.fit(one, labels, False), toxicity.fit(other, labels, False)
+    assert a["bias"] == b["bias"] and a["slots"].tolist() == b["slots"].tolist()
+    assert toxicity.fit(one.limit(0), labels)["bias"] < -20
+
+
+def test_licences_of_a_family():
+    texts = {
+        "Licensed under CC BY-ND 4.0.": "cc-by-nd-line", "Licensed under CC BY-NC-SA 4.0.": "cc-by-nc-sa-line", "Licensed under CC BY 3.0.": "cc-by-line-3",
+        "This work is licensed under the GNU Affero General Public License, version 3.": "agpl3-line", "This work is licensed under the GNU General Public License, version 2.": "gpl2-line",
+        "Licensed under CC BY 2.5.": None, "This work is licensed under the GNU General Public License, version 9.": None, "This work is licensed under a Creative Commons Attribution-NoDerivatives 4.0 International License.": "cc-by-nd-long",
+    }
+    data, offsets = tc.buffers(pa.array([*texts, None, ""]))
+    got = licenses.scan_block(data, offsets, licenses.Index(licenses.TEMPLATES))
+    found = {t: name for t, name, *_ in got}
+    assert [found.get(k) for k in range(len(texts))] == list(texts.values()) and len(got) == len(found)
+
+
+@pytest.mark.parametrize("seed", range(12))
+def test_alignment_against_the_whole_table(seed):
+    """Score of the banded alignment, its band as wide as the table, against a plain recursion."""
+    rng = np.random.default_rng(seed)
+    a, b = rng.integers(0, 5, rng.integers(1, 14)).astype(np.uint64), rng.integers(0, 5, rng.integers(1, 18)).astype(np.uint64)
+    pairs = licenses.align(a, b, -len(a) - 1, len(b) + 1)
+    best = 0.0
+    table = np.full((len(a), len(b)), -np.inf)
+    for i in range(len(a)):
+        for j in range(len(b)):
+            if a[i] == b[j]:
+                table[i, j] = 1 + max([0.0, *[table[x, y] - licenses.CHARGE * (j - y - 1) for x in range(i) for y in range(j)]])
+                best = max(best, table[i, j])
+    score = len(pairs) - licenses.CHARGE * (pairs[-1][1] - pairs[0][1] + 1 - len(pairs)) if pairs else 0.0
+    assert score == best and all(a[i] == b[j] for i, j in pairs)
+    assert all(x < u and y < v for (x, y), (u, v) in zip(pairs, pairs[1:]))
+
+
+def test_licences_of_odd_rows(spark, docs):
+    long = "word " * 200_000 + licenses.TEMPLATES["apache-line"]
+    both = docs.select("doc_id", "text").union(spark.createDataFrame([(90, long), (90, long)], "doc_id bigint, text string"))
+    got = licenses.scan(both).collect()
+    assert Counter(r.doc_id for r in got) == Counter([r[0] for r in odd_rows()] + [90, 90])
+    assert {(r.doc_id, m.license, m.start) for r in got for m in r.matches} == {(90, "apache-line", 1_000_000)}
+    assert licenses.scan(docs.limit(0)).count() == 0
+
+
+def test_decontamination_in_blocks_and_of_long_items(spark, docs, monkeypatch):
+    rng = random.Random(6)
+    words = [rng.choice("abcdefgh") + str(rng.randint(0, 3000)) for _ in range(100_000)]
+    one = decontam.Items([7], [" ".join(words)])
+    assert len(pickle.dumps(one)) < 16_000_000 and len(one.matrix) == 100_000 - 12
+    texts = [(1, "x y " + " ".join(words[500:90_500]) + " z"), (2, " ".join(words[:12])), (2, " ".join(words[40:60])), (3, None)]
+    frame = spark.createDataFrame(texts, "doc_id bigint, text string")
+    bench = spark.createDataFrame([(7, " ".join(words)), (8, "q r s"), (9, " ".join(words[300:700]))], "item_id bigint, text string")
+    whole = decontam.find(frame, bench).orderBy("doc_id", "n_words").collect()
+    assert [(r.doc_id, r.n_words, r.n_hit, r.item_ids) for r in whole] == [(1, 90_003, 90_000, [7, 9]), (2, 12, 0, []), (2, 20, 20, [7]), (3, 0, 0, [])]
+    assert [tuple(m) for m in whole[0].matches] == [(2, 90_000, 7)] and [tuple(m) for m in whole[2].matches] == [(0, 20, 7)]
+    monkeypatch.setattr(decontam.load_items, "__defaults__", (10,))
+    parts = decontam.find(frame, bench).orderBy("doc_id", "n_words").collect()
+    assert [(r.doc_id, r.n_words, r.n_hit, r.item_ids) for r in parts] == [(r.doc_id, r.n_words, r.n_hit, r.item_ids) for r in whole]
+    kept = decontam.remove(frame.withColumnRenamed("doc_id", "found"), bench)
+    assert kept.columns == ["found", "text"] and sorted(r.found for r in kept.collect()) == [2, 3]
+
+
+def test_longest_matches_against_all_pairs():
+    rng = random.Random(7)
+    window = decontam.WINDOW_WORDS
+    for _ in range(20):
+        items = [[rng.choice("ab") for _ in range(rng.randint(1, 60))] for _ in range(4)]
+        text = [rng.choice("ab") for _ in range(80)] + items[0] + ["c"] + items[1]
+        block = decontam.Items([5, 6, 7, 8], [" ".join(x) for x in items])
+        data, offsets = tc.buffers(pa.array([" ".join(text)]))
+        _, hits, seq = decontam._shard([(data, offsets)], block)
+        got = decontam._longest(sorted(((w, k, at) for _, w, k, at in hits), key=lambda x: (x[0], -int(block.size[x[1]]))), seq, block)
+        want, end = [], 0
+        for w in range(len(text)):
+            best = 0
+            for x in items:
+                for a in range(len(x)) if len(x) >= window else [0]:
+                    n = 0
+                    while a + n < len(x) and w + n < len(text) and x[a + n] == text[w + n]:
+                        n += 1
+                    best = max(best, n if n >= min(window, len(x)) else 0)
+            if w + best > end and best:
+                want.append((w, best))
+                end = w + best
+        assert [(m["word"], m["words"]) for m in got] == want
+
+
+def test_representatives_of_rows_without_an_id(spark):
+    long = " ".join(f"w{k}" for k in range(60))
+    rows = [(None, "a b c d", 1), (None, "a b c d", 2), (None, "a b c d ", 3), (4, long, 4), (None, long, 5), (3, long, 6), (3, long, 7), (8, "other words here", 8)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string, __id int")
+    got = simhash.keep_representatives(docs)
+    kept = sorted(r["__id"] for r in got.collect())
+    assert got.columns == docs.columns and kept[-3:] == [6, 7, 8] and kept[:-3] in ([1, 2], [3])
+
+
+def test_simhash_against_its_definition():
+    import xxhash
+
+    rng = random.Random(3)
+    texts = [None, "", " \t", "One", "one two", "A b  C d A b c D", "é É\x0bx\x1cy z"] + [" ".join(rng.choice("abcdé") for _ in range(n)) for n in (3, 9, 70)]
+    for t in texts:
+        words = re.findall("[^\x20\x09-\x0d]+", lower(t))
+        parts = [" ".join(words[k : k + 3]) for k in range(max(1, len(words) - 2))] if words else []
+        h = [xxhash.xxh64_intdigest(x.encode(), 42) for x in parts]
+        assert simhash.simhash(t) == sum(1 << b for b in range(64) if 2 * sum(x >> b & 1 for x in h) > len(h)), t
+
+
+def test_empty_tables_and_clashing_names(spark):
+    """Every operator on no rows, and on columns named like its own."""
+    none = spark.createDataFrame([], "doc_id bigint, text string")
+    assert licenses.scan(none).count() == tokencount.count_tokens(none).count() == secrets.scan(none).count() == 0
+    assert linededup.with_kept(none).count() == paragraphs.classes(none).count() == minhash.compare_with_next(none).count() == 0
+    assert simhash.keep_representatives(none).count() == 0
+    odd = spark.createDataFrame([(1, "a line of text here\nx", 1, 2, 3, 4), (2, "A line of text here \ny", 5, 6, 7, 8)], "doc_id bigint, text string, __doc int, __th int, row int, __kept int")
+    got = {r.doc_id: r for r in linededup.with_kept(odd).collect()}
+    assert got[2]["__kept"] == "y" and got[1]["__kept"].startswith("a line") and (got[2]["__doc"], got[2]["__th"], got[2].row) == (5, 6, 7)
+    assert simhash.keep_representatives(odd).columns == odd.columns
+    bench = spark.createDataFrame([(1, "zz")], "item_id bigint, text string")
+    kept = decontam.remove(odd.withColumn("found", odd["row"]), bench)
+    assert kept.columns == [*odd.columns, "found"] and kept.count() == 2
+
+
+def test_frequent_lines_are_dealt_over_partitions(spark):
+    """A line of every document and its first holder, wherever its rows go."""
+    rows = [(k, f"the very common line\nown line number {k}\n" + ("The very common line " if k % 2 else "z")) for k in range(600)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string").repartition(7)
+    lines = linededup._lines(docs)
+    assert linededup._frequent(lines, 4).count() == 1
+    got = {r.doc_id: r for r in linededup.with_kept(docs).collect()}
+    assert got[0]["__n_dropped"] == 0 and all(got[k]["__kept"] == f"own line number {k}" + ("" if k % 2 else "\nz") for k in range(1, 600))
+
+
+def test_bitmaps_of_long_documents(spark):
+    rows = [(1, "\n".join(f"shared line {k}" for k in range(0, 1000, 3))), (2, "\n".join(f"shared line {k}" for k in range(1000)))]
+    got = {r.doc_id: r for r in linededup.with_kept(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()}
+    assert got[2]["__kept"] == "\n".join(f"shared line {k}" for k in range(1000) if k % 3) and got[2]["__n_dropped"] == 334 and got[1]["__n_dropped"] == 0
+
+
+def test_passages_of_repeated_ids(spark):
+    """Other texts of an id, and rows without one, don't hide a class."""
+    rng = random.Random(21)
+    make = lambda n: " ".join(rng.choice("abcdefghij") + str(rng.randint(0, 9_999)) for _ in range(n))
+    base = make(60)
+    near = base.split()
+    near[30] = "changed"
+    rows = [(1, base), (1, make(90)), (2, " ".join(near)), (None, make(70)), (None, base + " end")]
+    got = paragraphs.classes(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()
+    assert {(r.doc_id, r.kept) for r in got} == {(1, False), (2, False), (None, True)}
+
+
+def test_words_in_shared_runs_are_found(spark):
+    """Recall over all runs of 51 words that two documents of the smallest table share: brute force."""
+    rows = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text").collect()
+    n, words, holders = passages.RUN, {}, {}
+    for r in rows:
+        words[r.doc_id] = [(m[0], m.start(), m.end()) for m in WORD.finditer(lower(r.text))]
+        for i in range(len(words[r.doc_id]) - n + 1):
+            holders.setdefault(tuple(w for w, _, _ in words[r.doc_id][i : i + n]), set()).add(r.doc_id)
+    want = {(d, i + k) for d, w in words.items() for i in range(len(w) - n + 1) if len(holders[tuple(x for x, _, _ in w[i : i + n])]) > 1 for k in range(n)}
+    got = {}
+    for r in paragraphs.classes(spark.createDataFrame(rows, "doc_id bigint, text string")).collect():
+        got.setdefault(r.doc_id, []).append((r.start, r.end))
+    found = {(d, i) for d, i in want if any(a <= words[d][i][1] and words[d][i][2] <= e for a, e in got.get(d, ()))}
+    assert {d for d, _ in found} == {d for d, _ in want} and len(found) >= 0.98 * len(want)
+
+
+def test_pipeline_runs_on_odd_rows(spark, tmp_path):
+    import corpus_pipeline as P
+
+    rows = [(d, t, "en", "s", len(t or "")) for d, t, _, _ in odd_rows()]
+    schema = "doc_id bigint, text string, lang string, source string, n_chars bigint"
+    for name, some in (("full", rows), ("none", [])):
+        sf = str(tmp_path / name)
+        spark.createDataFrame(some, schema).write.parquet(f"{sf}/documents.parquet")
+        spark.createDataFrame([(k, 0, int(k % 7 == 3)) for k in range(10, 40)] if some else [], "doc_id bigint, quality int, toxic int").write.parquet(f"{sf}/labels.parquet")
+        spark.createDataFrame([(1, "never found here")], "item_id bigint, text string").write.parquet(f"{sf}/benchmark.parquet")
+        got = P.run(spark, sf).collect()
+        assert bool(got) == bool(some)
+        by = Counter()
+        for r in got:
+            by[r.doc_id] += r.length
+        assert all(r.doc_tokens >= 1 and r.length >= 1 for r in got) and set(by) <= {d for d, *_ in rows}
