@@ -5,12 +5,18 @@ each window of ``WINNOW`` trigrams); the inverted index maps a fingerprint to
 (template, word).  A document's own winnowed fingerprints are looked up; hits
 on neighbouring diagonals of one template make a candidate, whose document words
 are aligned with the template inside a band of ``2 * BAND`` words around these
-diagonals, wherever the document begins or ends.  A match is reported if at least
-``COVERAGE`` of the template's words are matched; the words beside it are aligned again.
+diagonals, wherever the document begins or ends.  Words that the document puts in
+between are charged.  A match is reported if at least ``COVERAGE`` of the template's
+words are matched; the words beside it are aligned again.
+
+Licences of a family differ in a word or two, so words that tell them apart
+(``TELLING`` and all numbers) must agree: none of a template's may be missing, and
+none may be put in.  Of overlapping matches the one of most words matched per words
+of template and text stays.
 
 The index grows with the templates, never with the data.  Defined results: a
 null or empty text has no match; a template found twice is reported twice; one
-row is returned per document, with or without matches.
+row is returned per document, with or without matches, repeated ids too.
 """
 
 from __future__ import annotations
@@ -27,25 +33,61 @@ COVERAGE = 0.8
 BAND = 6
 _U = np.uint64
 
-#: Short notices of public licences.
-TEMPLATES = {
+#: charge of a document word put in between
+CHARGE = 0.25
+
+#: Words that tell licences of a family apart, besides numbers.
+TELLING = ("affero", "by", "cc0", "generic", "international", "lesser", "library", "nc", "nd", "noderivatives", "noncommercial", "sa", "sharealike", "unported", "zero")
+
+_CC = {"BY": "Attribution", "BY-SA": "Attribution-ShareAlike", "BY-NC": "Attribution-NonCommercial", "BY-ND": "Attribution-NoDerivatives", "BY-NC-SA": "Attribution-NonCommercial-ShareAlike", "BY-NC-ND": "Attribution-NonCommercial-NoDerivatives"}
+_GNU = {"gpl": "", "lgpl": "Lesser ", "agpl": "Affero "}
+
+#: Notices of public licences.
+NOTICES = {
     "mit-line": "Released under the MIT License.",
     "mit-grant": "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the \"Software\"), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions:",
+    "mit-warranty": "THE SOFTWARE IS PROVIDED \"AS IS\", WITHOUT WARRANTY OF ANY KIND, EXPRESS OR IMPLIED, INCLUDING BUT NOT LIMITED TO THE WARRANTIES OF MERCHANTABILITY, FITNESS FOR A PARTICULAR PURPOSE AND NONINFRINGEMENT. IN NO EVENT SHALL THE AUTHORS OR COPYRIGHT HOLDERS BE LIABLE FOR ANY CLAIM, DAMAGES OR OTHER LIABILITY, WHETHER IN AN ACTION OF CONTRACT, TORT OR OTHERWISE, ARISING FROM, OUT OF OR IN CONNECTION WITH THE SOFTWARE OR THE USE OR OTHER DEALINGS IN THE SOFTWARE.",
     "isc-grant": "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies.",
+    "bsd-line": "Use of this source code is governed by a BSD-style license that can be found in the LICENSE file.",
     "bsd-grant": "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met:",
+    "bsd-source-clause": "Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer.",
+    "bsd-binary-clause": "Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution.",
+    "bsd-endorsement-clause": "Neither the name of the copyright holder nor the names of its contributors may be used to endorse or promote products derived from this software without specific prior written permission.",
+    "bsd-advertising-clause": "All advertising materials mentioning features or use of this software must display the following acknowledgement:",
     "apache-line": "Licensed under the Apache License, Version 2.0.",
     "apache-notice": "Licensed under the Apache License, Version 2.0 (the \"License\"); you may not use this file except in compliance with the License. You may obtain a copy of the License at",
-    "gpl3-line": "This work is licensed under the GNU General Public License, version 3.",
-    "gpl3-notice": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
-    "lgpl3-line": "This work is licensed under the GNU Lesser General Public License, version 3.",
     "mpl2-notice": "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0.",
-    "cc-by-line": "Licensed under CC BY 4.0.",
-    "cc-by-sa-line": "Licensed under CC BY-SA 4.0.",
-    "cc-by-nc-line": "Licensed under CC BY-NC 4.0.",
-    "cc-by-long": "This work is licensed under a Creative Commons Attribution 4.0 International License.",
+    "epl2-notice": "This program and the accompanying materials are made available under the terms of the Eclipse Public License 2.0",
+    "bsl1-line": "Distributed under the Boost Software License, Version 1.0.",
+    "cc0-line": "Licensed under CC0 1.0.",
+    "cc0-long": "This work is dedicated to the public domain under the CC0 1.0 Universal Public Domain Dedication.",
+    "unlicense-line": "This is free and unencumbered software released into the public domain.",
+    "zlib-grant": "Permission is granted to anyone to use this software for any purpose, including commercial applications, and to alter it and redistribute it freely, subject to the following restrictions:",
+    "gpl2-notice": "This program is free software; you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation; either version 2 of the License, or (at your option) any later version.",
+    "gpl3-notice": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
+    "lgpl3-notice": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
+    "agpl3-notice": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU Affero General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
+    "lgpl2.1-notice": "This library is free software; you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the Free Software Foundation; either version 2.1 of the License, or (at your option) any later version.",
 }
 
 
+def _family_lines() -> dict[str, str]:
+    """One-line notices of families whose members differ in a tag or a version."""
+    out = {}
+    for tag, name in _CC.items():
+        for version, scope in (("4.0", "International"), ("3.0", "Unported")):
+            end = "" if version == "4.0" else "-3"
+            out[f"cc-{tag.lower()}-line{end}"] = f"Licensed under CC {tag} {version}."
+            out[f"cc-{tag.lower()}-long{end}"] = f"This work is licensed under a Creative Commons {name} {version} {scope} License."
+    for short, word in _GNU.items():
+        for version in ("2", "3") if short == "gpl" else ("2.1", "3") if short == "lgpl" else ("3",):
+            out[f"{short}{version}-line"] = f"This work is licensed under the GNU {word}General Public License, version {version}."
+    return out
+
+
+TEMPLATES = NOTICES | _family_lines()
+
+
 def winnow(grams: np.ndarray, counts: np.ndarray, window: int = WINNOW) -> np.ndarray:
     """Indices of the winnowed grams of each text (texts with fewer grams than the window keep their smallest)."""
     n = len(grams)
@@ -73,9 +115,13 @@ class Index:
     def __init__(self, templates: dict[str, str]):
         self.names = list(templates)
         data, offsets = tc.buffers(pa.array(list(templates.values()), pa.string()))
-        _, _, h, counts = tc.words(data, offsets)
+        starts, ends, h, counts = tc.words(data, offsets)
         edge = np.cumsum(counts) - counts
         self.words = [h[a : a + n] for a, n in zip(edge, counts)]
+        low = tc.ALNUM[data]
+        spelled = [low[a:b].tobytes().decode() for a, b in zip(starts, ends)]
+        telling = np.array([w in TELLING or w.isdigit() for w in spelled], bool)
+        self.telling = [telling[a : a + n] for a, n in zip(edge, counts)]
         grams, per = tc.shingles(h, counts, GRAM)
         chosen = winnow(grams, per)
         own = tc.owners(per)
@@ -85,40 +131,44 @@ class Index:
         self.prints, self.template, self.word = grams[chosen], own[chosen], place[chosen]
 
 
-def align(template: np.ndarray, words: np.ndarray, least: int = -2 * BAND, most: int = 2 * BAND) -> tuple[int, int, int]:
-    """(matched, first, end): longest common subsequence on the diagonals (document less template word)
-    from ``least`` to ``most``, with the document words of its first and after its last match; free ends in the document."""
-    m, n = len(template), len(words)
-    width = most - least + 1
-    none = (0, -1, -1)
-    row = [none] * width
-    best = none
+def align(template: np.ndarray, words: np.ndarray, least: int = -2 * BAND, most: int = 2 * BAND) -> list[tuple[int, int]]:
+    """(template word, document word) pairs of the best alignment on the diagonals (document less template
+    word) from ``least`` to ``most``: one for each pair, less ``CHARGE`` for each document word between them."""
+    m, n, width = len(template), len(words), most - least + 1
+    slope = CHARGE * np.arange(width)
+    scores = np.zeros((m + 1, width + 1))
+    same = np.zeros((m, width), bool)
+    if not m or not n:
+        return []
     for i in range(m):
-        new = [none] * len(row)
-        for k in range(len(row)):
-            j = i + least + k
-            if not 0 <= j < n:
-                continue
-            cell = row[k + 1] if k + 1 < len(row) else none
-            if k and new[k - 1][0] > cell[0]:
-                cell = new[k - 1]
-            if template[i] == words[j]:
-                score, start, _ = row[k]
-                if score + 1 > cell[0] or (score + 1 == cell[0] and start > cell[1]):
-                    cell = (score + 1, start if score else j, j + 1)
-            new[k] = cell
-        row = new
-        top = max(row, key=lambda c: (c[0], c[1] - c[2]))
-        if (top[0], top[1] - top[2]) > (best[0], best[1] - best[2]):
-            best = top
-    return best
+        j = i + least + np.arange(width)
+        inside = (j >= 0) & (j < n)
+        same[i] = inside & (words[np.clip(j, 0, n - 1)] == template[i])
+        before = scores[i]
+        best = np.maximum(np.maximum(before[:width] + np.where(same[i], 1.0, -CHARGE), before[1:]), 0.0)
+        best[~inside] = 0.0
+        scores[i + 1, :width] = np.maximum(np.maximum.accumulate(best + slope) - slope, 0.0) * inside
+    i, k = divmod(int(np.argmax(scores[1:])), width + 1)
+    pairs = []
+    while i >= 0 and k >= 0 and scores[i + 1, k] > 0:
+        score = scores[i + 1, k]
+        if same[i, k] and score == scores[i, k] + 1:
+            pairs.append((i, i + least + k))
+            i -= 1
+        elif score == scores[i, k + 1]:
+            i, k = i - 1, k + 1
+        elif score == scores[i, k] - CHARGE:
+            i -= 1
+        else:
+            k -= 1
+    return pairs[::-1]
 
 
 def best_of_overlapping(found: list[tuple]) -> list[tuple[int, str, int, int, float]]:
-    """Of overlapping matches of a text the one of most coverage stays, then of most words, then by name."""
+    """Of overlapping matches of a text the one of most matched words per words of template and text stays, then of most words, then by name."""
     taken: dict[int, list[tuple[int, int]]] = {}
     out = []
-    for t, name, a, e, share, matched in sorted(set(found), key=lambda x: (x[0], -x[4], -x[5], x[1], x[2])):
+    for t, name, a, e, share, _, _ in sorted(set(found), key=lambda x: (x[0], -x[5], -x[6], x[1], x[2])):
         if all(e <= x or a >= y for x, y in taken.get(t, ())):
             taken.setdefault(t, []).append((a, e))
             out.append((t, name, a, e, share))
@@ -146,31 +196,45 @@ def scan_block(data: np.ndarray, offsets: np.ndarray, index: Index) -> list[tupl
             template = int(index.template[p])
             seen.setdefault((t, template), []).append(at - int(index.word[p]))
     out = []
+    low = tc.ALNUM[data]
+
+    def tells(word: int) -> bool:
+        spelled = low[starts[word] : ends[word]].tobytes()
+        return spelled.isdigit() or spelled.decode(errors="replace") in TELLING
+
     for (t, template), diagonals in sorted(seen.items()):
         words = index.words[template]
         held: list[tuple[int, int]] = []
-        every = sorted(set(diagonals))
+        every, tried = sorted(set(diagonals)), None
         for at, d in enumerate(every):
-            if any(d < y and x < d + len(words) for x, y in held):
+            if (tried is not None and d <= tried) or any(d < y and x < d + len(words) for x, y in held):
                 continue
             reach = d
             for other in every[at + 1 :]:
                 if other > min(reach + 2 * BAND, d + len(words)):
                     break
                 reach = other
-            free = [(max(0, d - BAND), min(int(counts[t]), reach + len(words) + BAND))]
+            free, before = [(max(0, d - BAND), min(int(counts[t]), reach + len(words) + BAND))], len(held)
             while free:
                 a, b = free.pop()
                 a, b = max([a, *[y for x, y in held if x <= a < y]]), min([b, *[x for x, y in held if a <= x < b]])
                 if b - a < COVERAGE * len(words):
                     continue
-                part = h[base[t] + a : base[t] + b]
-                matched, first, end = align(words.tolist(), part.tolist(), d - a - 2 * BAND, reach - a + 2 * BAND)
-                if matched >= COVERAGE * len(words):
+                pairs = align(words, h[base[t] + a : base[t] + b], d - a - 2 * BAND, reach - a + 2 * BAND)
+                if len(pairs) < COVERAGE * len(words):
+                    continue
+                first, end = pairs[0][1], pairs[-1][1] + 1
+                placed = {j for _, j in pairs}
+                put_in = [j for j in range(first, end) if j not in placed]
+                missing = index.telling[template].copy()
+                missing[[i for i, _ in pairs]] = False
+                if not missing.any() and not any(tells(int(base[t]) + a + j) for j in put_in):
                     i, j = int(base[t]) + a + first, int(base[t]) + a + end - 1
-                    out.append((t, index.names[template], int(starts[i]), int(ends[j]), matched / len(words), matched))
-                    held.append((a + first, a + end))
-                    free += [(a, a + first), (a + end, b)]
+                    out.append((t, index.names[template], int(starts[i]), int(ends[j]), len(pairs) / len(words), len(pairs) / (len(words) + len(put_in)), len(pairs)))
+                held.append((a + first, a + end))
+                free += [(a, a + first), (a + end, b)]
+            if len(held) == before:
+                tried = reach
     return best_of_overlapping(out)
 
 
