@@ -85,10 +85,10 @@ def attempt(nodes: DataFrame, metric: Metric, T: float, r: int, k: int | None =
         if units is None or units.select("center").distinct().count() < waiting.count():
             return None
         # the nodes of a group follow each other by id; each unit of the group is one place in that row
-        ends = units.groupBy("g").agg(F.sort_array(F.collect_list(F.struct("center", "units"))).alias("to"))
-        member = running(sets.join(grouped.select("centers", "g"), "centers").join(ends, "g"), "g", "cell", "wt", "upto")
         offers = F.aggregate("to", F.array().cast("array<struct<center:bigint,a:bigint,b:bigint>>"), lambda a, x: F.concat(a, F.array(F.struct(x["center"].alias("center"), F.coalesce(F.get(a, F.size(a) - 1)["b"], F.lit(0)).alias("a"), (F.coalesce(F.get(a, F.size(a) - 1)["b"], F.lit(0)) + x["units"]).alias("b")))))
-        each = member.select("cell", "wt", "upto", F.explode(offers).alias("o"))
+        ends = units.groupBy("g").agg(F.sort_array(F.collect_list(F.struct("center", "units"))).alias("to")).select("g", offers.alias("offers"))
+        member = running(sets.join(grouped.select("centers", "g"), "centers").join(ends, "g").select("cell", "wt", "g", "offers"), "g", "cell", "wt", "upto")
+        each = member.select("cell", "wt", "upto", F.explode("offers").alias("o"))
         size = F.least("upto", "o.b") - F.greatest(F.col("upto") - F.col("wt"), F.col("o.a"))
         dealt = each.select("cell", F.col("o.center").alias("center"), size.alias("units")).where("units > 0")
         taken = cut(dealt) if taken is None else cut(taken.union(dealt))

@@ -127,12 +127,12 @@ def spread(points: DataFrame, metric: Metric, side: float, cells: DataFrame, giv
     small: the cells are few enough to be broadcast.
     """
     hint = F.broadcast if small else lambda x: x
-    parts = given.groupBy("cell").agg(F.sort_array(F.collect_list(F.struct(F.coalesce("center_cell", F.lit(-1)).alias("c"), "units", "how"))).alias("to"))
+    ends = F.aggregate("to", F.array().cast("array<bigint>"), lambda a, x: F.concat(a, F.array(F.coalesce(F.get(a, F.size(a) - 1), F.lit(0)) + x["units"])))
+    parts = given.groupBy("cell").agg(F.sort_array(F.collect_list(F.struct(F.coalesce("center_cell", F.lit(-1)).alias("c"), "units", "how"))).alias("to")).withColumn("ends", ends)
     keyed = points.withColumn("key", cell_key(metric, side)).join(hint(cells.select("key", "cell").join(parts, "cell")), "key")
     whole = keyed.where(F.size("to") == 1).select("pid", "num", "cat", F.col("to")[0].alias("t"))
-    ranked = running(keyed.where(F.size("to") > 1).select("pid", "num", "cat", "wt", "cell", "to"), "cell", "pid", "wt", "k")
-    ends = F.aggregate("to", F.array().cast("array<bigint>"), lambda a, x: F.concat(a, F.array(F.coalesce(F.get(a, F.size(a) - 1), F.lit(0)) + x["units"])))
-    dealt = ranked.withColumn("ends", ends).select("pid", "num", "cat", F.get("to", F.size(F.filter("ends", lambda e: e < F.col("k")))).alias("t"))
+    ranked = running(keyed.where(F.size("to") > 1).select("pid", "num", "cat", "wt", "cell", "to", "ends"), "cell", "pid", "wt", "k")
+    dealt = ranked.select("pid", "num", "cat", F.get("to", F.size(F.filter("ends", lambda e: e < F.col("k")))).alias("t"))
     chosen = whole.unionByName(dealt).select("pid", "num", "cat", F.nullif(F.col("t.c"), F.lit(-1)).alias("center_pid"), F.col("t.how").alias("how"))
     centres = cells.select(F.col("cell").alias("center_pid"), F.struct("num", "cat").alias("r"))
     joined = chosen.select("pid", "center_pid", "how", F.struct("num", "cat").alias("l")).join(hint(centres), "center_pid", "left")
