@@ -298,7 +298,7 @@ def _pass(docs: DataFrame, text: str, found: str, shared, drop_text: bool) -> Da
         if slices:
             yield from flush(slices, blocks)
 
-    return docs.mapInArrow(run, StructType([*[docs.schema[c] for c in carried], StructField(found, _parse_datatype_string(_FOUND_SQL))]))
+    return docs.mapInArrow(tc.tidy(run), StructType([*[docs.schema[c] for c in carried], StructField(found, _parse_datatype_string(_FOUND_SQL))]))
 
 
 def scan(docs: DataFrame, benchmark: DataFrame, found: str, keep_text: bool = False) -> DataFrame:

@@ -28,6 +28,8 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
+from anonclust.llm import textcore as tc
+
 SEQUENCE = 4096
 END_ID = 2
 FILL = 512
@@ -112,15 +114,9 @@ class Encoder:
         return [b"".join(parts) for parts in out]
 
 
-_kept: dict[str, Encoder] = {}
-
-
 def encoder(path: str) -> Encoder:
-    """This process's encoder; a Python worker keeps it from task to task."""
-    if path not in _kept:
-        _kept.clear()
-        _kept[path] = Encoder(path)
-    return _kept[path]
+    """This process's encoder; a Python worker keeps it from task to task, until one of another operator."""
+    return tc.kept(path, lambda: Encoder(path))
 
 
 _PIECES = "doc_id bigint, part int, row_in_part bigint, n bigint, rem int, rank_in_part bigint, rem_crc bigint, full_crcs array<bigint>, tail binary"
@@ -136,10 +132,10 @@ def tokenise(docs: DataFrame, path: str, sequence: int = SEQUENCE) -> DataFrame:
         enc = encoder(path)
         closing = np.array([END_ID], "<u4").tobytes()
         for b in batches:
-            ids, texts = b.column(0).to_pylist(), b.column(1).to_pylist()
-            for at in range(0, len(ids), 256):
+            for at in range(0, b.num_rows, 256):
                 cols: list[list] = [[] for _ in range(9)]
-                for doc, raw in zip(ids[at : at + 256], enc.encode(texts[at : at + 256])):
+                some = b.slice(at, 256)
+                for doc, raw in zip(some.column(0).to_pylist(), enc.encode(some.column(1).to_pylist())):
                     raw += closing
                     n = len(raw) // 4
                     rem = n % sequence
@@ -152,7 +148,7 @@ def tokenise(docs: DataFrame, path: str, sequence: int = SEQUENCE) -> DataFrame:
                 kinds = [pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.list_(pa.int64()), pa.binary()]
                 yield pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds)], [x.split()[0] for x in _PIECES.split(", ")])
 
-    return docs.select("doc_id", "text").mapInArrow(run, _PIECES)
+    return docs.select("doc_id", "text").mapInArrow(tc.tidy(run, keep=True), _PIECES)
 
 
 def plan(histogram: dict[int, int], sequence: int = SEQUENCE, fill: int = FILL) -> dict:

@@ -23,6 +23,7 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
+from anonclust.llm import textcore as tc
 from anonclust.llm.components import connected_components
 
 SHINGLE = 3
@@ -59,10 +60,10 @@ def fingerprints(docs: DataFrame) -> DataFrame:
 
     def run(batches):
         for b in batches:
-            prints = np.array([simhash(t) for t in b.column(1).to_pylist()], _U)
+            prints = np.array([simhash(t) for at in range(0, b.num_rows, 256) for t in b.column(1).slice(at, 256).to_pylist()], _U)
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(prints.view(np.int64)), b.column(2)], ["doc_id", "fp", "row"])
 
-    return docs.select("doc_id", "text", F.xxhash64("text").alias("row")).mapInArrow(run, "doc_id bigint, fp bigint, row bigint")
+    return docs.select("doc_id", "text", F.xxhash64("text").alias("row")).mapInArrow(tc.tidy(run), "doc_id bigint, fp bigint, row bigint")
 
 
 def key_bits(k: int) -> list[int]:

@@ -8,6 +8,8 @@ bounded by the window (or by one word, if a single word is longer).
 
 from __future__ import annotations
 
+import ctypes
+
 import numpy as np
 import pyarrow as pa
 
@@ -16,6 +18,41 @@ WINDOW = 1 << 21
 _BASE = 0x9E3779B97F4A7C15 | 1
 _MASK = (1 << 64) - 1
 _tables: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+_kept: dict[str, object] = {}
+
+
+def kept(key: str, make):
+    """This process's ``make()``; a Python worker keeps one such object from task to task."""
+    if key not in _kept:
+        _kept.clear()
+        _kept[key] = make()
+    return _kept[key]
+
+
+def release(keep: bool = False) -> None:
+    """Lets the kept object go, unless it is to stay, and returns freed memory to the system."""
+    if not keep:
+        _kept.clear()
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # of glibc only
+    if trim:
+        trim(0)
+
+
+def tidy(run, keep: bool = False):
+    """``run`` over batches; what earlier tasks left in the worker goes before it, what it has freed itself after it.
+
+    Spark's Python workers outlive their tasks, and one that waits still counts as memory of its executor.
+    """
+
+    def tidied(batches):
+        release(keep)
+        try:
+            yield from run(batches)
+        finally:
+            release(keep)
+
+    return tidied
 
 
 def separators(keep) -> np.ndarray:

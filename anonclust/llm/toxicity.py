@@ -31,6 +31,8 @@ MAX_TRAIN_ROWS = 12_000
 MAX_TRAIN_BYTES = 48_000_000
 EPOCHS = 2
 BATCH = 16
+#: bytes of text whose features are made at once; a longer text stands alone
+BLOCK = 1 << 18
 ALPHA, BETA, L1, L2 = 0.1, 1.0, 5.0, 0.1
 #: weight of a toxic row's gradient
 POSITIVE = 3.0
@@ -102,25 +104,31 @@ class Ftrl:
         self.bias[1] = grown
 
 
-def fit_arrays(texts: pa.Array, labels: np.ndarray, epochs: int = EPOCHS) -> dict:
-    """Sparse model of a sample held in memory: {'slots', 'values', 'bias'}."""
-    model = Ftrl()
+def distinct_features(texts) -> list[np.ndarray]:
+    """Distinct slots of each text of an Arrow string column, ascending; views of one array a block."""
     data, offsets = tc.buffers(texts)
-    held, sizes = [np.zeros(0, np.int32)], [np.zeros(0, np.int64)]
-    for lo, hi in tc.blocks(offsets):
+    out: list[np.ndarray] = []
+    for lo, hi in tc.blocks(offsets, BLOCK):
         slots, rows = features(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
         both = np.unique(rows.astype(np.int64) << BITS | slots)
-        held.append((both & ((1 << BITS) - 1)).astype(np.int32))
-        sizes.append(np.diff(np.searchsorted(both, np.arange(hi - lo + 1, dtype=np.int64) << BITS)))
-    # one array for all texts: many small ones would stay in the worker's heap
-    flat, ends = np.concatenate(held), np.cumsum(np.concatenate(sizes))
-    del held, data
+        out += np.split((both & ((1 << BITS) - 1)).astype(np.int32), np.searchsorted(both, np.arange(1, hi - lo, dtype=np.int64) << BITS))
+    return out
+
+
+def fit_arrays(texts: pa.Array, labels: np.ndarray, epochs: int = EPOCHS) -> dict:
+    """Sparse model of a sample held in memory: {'slots', 'values', 'bias'}."""
+    return fit_features(distinct_features(texts), labels, epochs)
+
+
+def fit_features(held: list[np.ndarray], labels: np.ndarray, epochs: int = EPOCHS) -> dict:
+    """Sparse model of texts given by their distinct slots."""
+    model = Ftrl()
     y = np.asarray(labels, float)
     for epoch in range(epochs):
         order = np.random.RandomState(epoch).permutation(len(y))
         for at in range(0, len(order), BATCH):
             own = order[at : at + BATCH]
-            own_slots = [flat[ends[k - 1] if k else 0 : ends[k]] for k in own]
+            own_slots = [held[k] for k in own]
             model.step(np.concatenate(own_slots), np.repeat(np.arange(len(own)), [len(s) for s in own_slots]), y[own])
     w = model.weights()
     slots = np.flatnonzero(w)
@@ -133,7 +141,7 @@ def scores(texts, model: dict, dense: np.ndarray | None = None) -> np.ndarray:
         dense = expand(model)
     data, offsets = tc.buffers(texts)
     out = np.zeros(len(offsets) - 1)
-    for lo, hi in tc.blocks(offsets):
+    for lo, hi in tc.blocks(offsets, BLOCK):
         slots, rows = features(data[offsets[lo] : offsets[hi]], offsets[lo : hi + 1] - offsets[lo])
         hit = dense[slots] != 0
         both = np.unique(rows[hit].astype(np.int64) << BITS | slots[hit])
@@ -194,14 +202,16 @@ def fit(docs: DataFrame, labels: DataFrame, held_out: bool = True) -> dict:
     """
 
     def run(batches):
-        parts = [(b.column(0), b.column(1)) for b in batches if b.num_rows]
-        texts = pa.concat_arrays([t for t, _ in parts]) if parts else pa.array([], pa.string())
-        made = fit_arrays(texts, np.concatenate([y.to_numpy(zero_copy_only=False).astype(float) for _, y in parts]) if parts else np.zeros(0))
+        held, labels = [], [np.zeros(0)]
+        for b in batches:  # of each batch only the features stay
+            held += distinct_features(b.column(0))
+            labels.append(b.column(1).to_numpy(zero_copy_only=False).astype(float))
+        made = fit_features(held, np.concatenate(labels))
         lists = [pa.array([made["slots"]], pa.list_(pa.int32())), pa.array([made["values"]], pa.list_(pa.float32())), pa.array([made["bias"]], pa.float64())]
         yield pa.RecordBatch.from_arrays(lists, ["slots", "values", "bias"])
 
     rows = sample(docs, labels, held_out).repartition(1).sortWithinPartitions("h", "doc_id", "th").select("text", "y")
-    got = rows.mapInArrow(run, "slots array<int>, values array<float>, bias double").toArrow()
+    got = rows.mapInArrow(tc.tidy(run), "slots array<int>, values array<float>, bias double").toArrow()
     if not got.num_rows:
         return fit_arrays(pa.array([], pa.string()), np.zeros(0))
     return {"slots": got["slots"].combine_chunks().flatten().to_numpy(), "values": got["values"].combine_chunks().flatten().to_numpy(), "bias": got["bias"][0].as_py()}
@@ -217,7 +227,7 @@ def score(docs: DataFrame, model: dict) -> DataFrame:
             if b.num_rows:
                 yield pa.RecordBatch.from_arrays([b.column(0), pa.array(scores(b.column(1), shared.value, dense))], ["doc_id", "score"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id bigint, score double")
+    return docs.select("doc_id", "text").mapInArrow(tc.tidy(run), "doc_id bigint, score double")
 
 
 def reject(docs: DataFrame, model: dict, threshold: float = THRESHOLD) -> DataFrame:
@@ -231,7 +241,7 @@ def reject(docs: DataFrame, model: dict, threshold: float = THRESHOLD) -> DataFr
             if b.num_rows:
                 yield b.filter(pa.array(scores(b.column(at), shared.value, dense) < threshold))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(tc.tidy(run), docs.schema)
 
 
 def op3_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:

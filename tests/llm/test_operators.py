@@ -518,3 +518,27 @@ def test_pipeline_runs_on_odd_rows(spark, tmp_path):
         for r in got:
             by[r.doc_id] += r.length
         assert all(r.doc_tokens >= 1 and r.length >= 1 for r in got) and set(by) <= {d for d, *_ in rows}
+
+
+def test_scores_and_features_take_little_memory():
+    """Scratch memory of the classifier follows a small block of text, not the batch."""
+    import tracemalloc
+
+    rng = random.Random(4)
+    words = [rng.choice("abcdefgh") + "word" * rng.randint(0, 2) + str(rng.randint(0, 3000)) for _ in range(4000)]
+    texts = pa.array([" ".join(rng.choices(words, k=400)) for _ in range(1500)] + [None, ""])
+    model = {"slots": np.arange(0, 1 << toxicity.BITS, 7, dtype=np.int32), "values": np.ones(-(-(1 << toxicity.BITS) // 7), np.float32) / 100, "bias": -1.0}
+    peaks = []
+    for work in (lambda: toxicity.scores(texts, model), lambda: toxicity.fit_arrays(texts, np.arange(len(texts)) % 2, 0)):
+        tracemalloc.start()
+        work()
+        peaks.append(tracemalloc.get_traced_memory()[1] / 1e6)
+        tracemalloc.stop()
+    assert texts.nbytes > 4e6 and max(peaks) < 60, peaks
+
+
+def test_workers_let_go_of_what_other_operators_keep():
+    enc = packing.encoder(packing.model_path())
+    assert list(tc.tidy(lambda batches: batches, keep=True)(iter([1, 2]))) == [1, 2] and packing.encoder(packing.model_path()) is enc
+    seen = list(tc.tidy(lambda batches: (len(tc._kept) for _ in batches))(iter([1, 2])))
+    assert seen == [0, 0] and packing.encoder(packing.model_path()) is not enc
