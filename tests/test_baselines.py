@@ -4,6 +4,7 @@ import itertools
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from anonclust.functions import measure, metric
 from anonclust.operators import baselines as B, kanon, kernels as K
@@ -103,3 +104,24 @@ def test_regions_of_equal_and_of_few_coordinates(spark):
     for cl in (solvers.rcellular(halves, m, 5), solvers.rcellular_outliers(halves, m, 5, "0.05")):
         assert cl.assign.count() == 602
         assert cl.assign.where("center_pid IS NOT NULL").groupBy("center_pid").count().agg({"count": "min"}).first()[0] >= 5
+
+
+@pytest.mark.parametrize("eps", ["0", "0.1"])
+def test_facility_location_of_the_whole_table(spark, eps):
+    """More rows than a region had: the answer and the bound are those of one instance."""
+    x = np.random.default_rng(5).random((320, 2)) * 60
+    df = spark.createDataFrame([(k, float(a), float(b), float(k % 9) * 4) for k, (a, b) in enumerate(x)], "id bigint, x double, y double, f double")
+    points, m = metric.build(df, [metric.Attribute("x"), metric.Attribute("y")], pid="id", open_cost=df["f"])
+    dist = m.matrix(x, np.zeros((320, 0), object))
+    owner, bound = B.greedy_stars(dist, np.arange(320) % 9 * 4.0, eps)
+    cl = B.facility_location(points, m, eps)
+    got = {r.pid: r for r in cl.assign.collect()}
+    assert [got[p].center_pid for p in range(320)] == [None if c < 0 else c for c in owner]
+    assert abs(cl.bounds["dual"] - bound) < 1e-6 and all(r.dist is None or abs(r.dist - dist[r.pid, r.center_pid]) < 1e-9 for r in got.values())
+
+
+def test_facilities_that_only_pay_for_all(spark):
+    df = spark.createDataFrame([(k, float(k)) for k in range(12)], "id bigint, x double")
+    points, m = metric.build(df, [metric.Attribute("x")], pid="id", open_cost=F.lit(1e6))
+    cl = B.facility_location(points, m)
+    assert cl.assign.select("center_pid").distinct().count() == 1 and cl.assign.agg({"dist": "sum"}).first()[0] == 36.0
