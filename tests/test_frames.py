@@ -164,3 +164,67 @@ def test_loss_and_table_functions(spark):
     assert spark.sql("SELECT * FROM formula_edges('1 2; -1', 7)").count() == 2 * (1 + 10) + 3
     assert [r.guess for r in spark.sql("SELECT * FROM guess_ladder(1.0D, 0.5D)").collect()] == [1.0, 1.5, 2.25, 3.375, 4.0]
     assert spark.sql("SELECT * FROM neighbour_cells(CAST(NULL AS DOUBLE), 1.0D, 1.0D)").count() == 0
+
+
+def test_visits_of_cells_are_never_broadcast(spark):
+    """Each row visits nine cells, so the side is larger than its table says; sent to the driver, it fills it."""
+    points, m, _ = instance(spark, 50, 1)
+    plan = near.pairs(points, m, 2.0)._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" not in plan and "SortMergeJoin" in plan
+
+
+def test_largest_rth_of_uneven_points(spark):
+    rng = np.random.default_rng(9)
+    x = np.round(np.vstack([rng.random((300, 2)), rng.random((60, 2)) * 40, [[90.0, 0.0]] * 3]), 3)
+    df = spark.createDataFrame([(k, float(a), float(b)) for k, (a, b) in enumerate(x)], "id bigint, x double, y double")
+    points, m = metric.build(df, [metric.Attribute("x"), metric.Attribute("y")], pid="id")
+    dist = np.sort(distances(x), axis=1)
+    nodes = exact.nodes_of(points, m)
+    for r in (1, 2, 3, 4, 20):
+        assert near.largest_rth(nodes, m, r) == dist[:, r - 1].max()
+        lo = dist[:, r - 1].max()
+        assert exact.dense_everywhere(points, m, lo, r) and (not lo or not exact.dense_everywhere(points, m, lo * 0.99, r))
+
+
+def test_dense_points_are_told_by_cells(spark, monkeypatch):
+    """Only points of thin cells are compared with others."""
+    rows = [(k, k % 50 / 50, k // 50 / 50) for k in range(2500)] + [(2500, 9.0, 9.0), (2501, 9.5, 9.0)]
+    points, m = metric.build(spark.createDataFrame(rows, "id bigint, x double, y double"), [metric.Attribute("x"), metric.Attribute("y")], pid="id")
+    asked, plain = [], near.pairs
+    monkeypatch.setattr(near, "pairs", lambda p, m, rho, seekers=None: asked.append(seekers.count()) or plain(p, m, rho, seekers))
+    assert not exact.dense_everywhere(points, m, 2.0, 3) and asked and max(asked) < 100
+
+
+def test_only_distances_to_centres_are_worked_out(spark, monkeypatch):
+    points, m, _ = instance(spark, 400, 2, 200)
+    nodes, made, plain = exact.nodes_of(points, m), [], near.pairs
+    monkeypatch.setattr(near, "pairs", lambda p, m, rho, seekers=None: made.append(seekers is not None and seekers.count()) or plain(p, m, rho, seekers))
+    assert exact.attempt(nodes, m, 60.0, 3) is not None and all(0 < n < 40 for n in made)
+
+
+def test_parts_of_a_walk_equal_the_whole(spark, monkeypatch):
+    points, m, x = instance(spark, 300, 5)
+    _, by = K.open_centres(distances(x), 7.0, np.arange(300))
+    monkeypatch.setattr(near, "FIRST", 20)
+    assert sorted(r.pid for r in near.walk_points(points, m, 7.0).collect()) == sorted({int(c) for c in by})
+
+
+def test_flows_of_many_groups_equal_those_of_few(spark, monkeypatch):
+    points, m, _ = instance(spark, 150, 7)
+    nodes = exact.nodes_of(points, m)
+    few = [exact.attempt(nodes, m, T, 6) is None for T in (9.0, 11.0, 14.0, 20.0)]
+    monkeypatch.setattr(exact, "GROUPS", 1)
+    assert [exact.attempt(nodes, m, T, 6) is None for T in (9.0, 11.0, 14.0, 20.0)] == few
+
+
+def test_wide_points_by_tiles(spark, monkeypatch):
+    x = np.random.default_rng(4).random((90, 12))
+    x[50:] = x[:40] + 0.001
+    df = spark.createDataFrame([(k, [float(v) for v in row], "ab"[k % 2]) for k, row in enumerate(x)], "id bigint, v array<double>, c string")
+    monkeypatch.setattr(near, "TILE", (16, 32))
+    for norm in ("L2", "L1", "Linf"):
+        points, m = metric.build(df, [metric.Attribute("v"), metric.Attribute("c", weight=0.5)], norm, pid="id", vec_dims=12)
+        dist = m.matrix(x, np.array([["ab"[k % 2]] for k in range(90)], object))
+        got = {(r.a, r.b): r.dist for r in near.pairs(points, m, 1.2).collect()}
+        assert set(got) == {(int(a), int(b)) for a, b in zip(*np.nonzero(dist <= 1.2 + 1e-9))} and all(abs(d - dist[k]) < 1e-8 for k, d in got.items())
+        assert abs(near.largest_rth(points, m, 4) - np.sort(dist, axis=1)[:, 3].max()) < 1e-8
