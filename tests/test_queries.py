@@ -90,3 +90,27 @@ def test_null_policies(spark):
         metric.build(df, attributes, pid="id")
     assert metric.build(df, attributes, pid="id", null_qi="drop")[0].count() == 1
     assert metric.build(df, attributes, pid="id", null_qi="category")[0].count() == 2
+
+
+def test_orders_are_never_clustered_by_cells(spark, tmp_path, monkeypatch):
+    """More than 1,500 different orders are solved as they are, like fewer are."""
+    import datetime
+
+    day = datetime.datetime(1995, 1, 1)
+    rows = [(k, k * 7919 % 400000 / 1.0, day + datetime.timedelta(days=k * 31 % 2000), "x") for k in range(2200)]
+    spark.createDataFrame(rows, "o_orderkey bigint, o_totalprice double, o_orderdate timestamp, o_orderpriority string").write.parquet(f"{tmp_path}/orders.parquet")
+    made, plain = [], workloads.solvers.gather
+    monkeypatch.setattr(workloads.solvers, "gather", lambda *a, **b: made.append(plain(*a, **b)) or made[0])
+    assert tuple(workloads.QUERIES["gather_orders_price_date"](spark, str(tmp_path)).first()) == (True, True, True, True, 2200)
+    assert made[0].bounds["snap_error"] == 0 and made[0].bounds["T_lo"] > 0 and made[0].bounds["factor"] in (2, 2.2)
+
+
+def test_lower_bounds_meet_coincident_rows_once(spark, monkeypatch):
+    from anonclust.functions import metric
+    from anonclust.plans import near, scale
+
+    df = spark.createDataFrame([(k, float(k % 20)) for k in range(2000)], "id bigint, x double")
+    points, m = metric.build(df, [metric.Attribute("x")], pid="id")
+    seen, plain = [], near.pairs
+    monkeypatch.setattr(near, "pairs", lambda p, *a: seen.append(p.count()) or plain(p, *a))
+    assert workloads._true_lo(scale.Clustering(points, m, points), 150) == 1.0 and seen and max(seen) == 20
