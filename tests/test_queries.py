@@ -114,3 +114,18 @@ def test_lower_bounds_meet_coincident_rows_once(spark, monkeypatch):
     seen, plain = [], near.pairs
     monkeypatch.setattr(near, "pairs", lambda p, *a: seen.append(p.count()) or plain(p, *a))
     assert workloads._true_lo(scale.Clustering(points, m, points), 150) == 1.0 and seen and max(seen) == 20
+
+
+def test_user_averages_are_worked_out_once(spark, tmp_path):
+    """Sums in another order differ in their last bits, which would lose users when points are joined by value."""
+    import datetime
+
+    rows = [(k, datetime.datetime(2024, 1, 1, k % 24), k % 30, "view", k / 7) for k in range(600)]
+    spark.createDataFrame(rows, "event_id bigint, ts timestamp, user_id bigint, event_type string, value double").write.parquet(f"{tmp_path}/events.parquet")
+    seen, plain = [], workloads.solvers.gather
+    try:
+        workloads.solvers.gather = lambda points, *a: seen.append(points) or plain(points, *a)
+        assert workloads.QUERIES["events_user_clusters"](spark, str(tmp_path)).first().n_rows == 30
+    finally:
+        workloads.solvers.gather = plain
+    assert "Aggregate" not in seen[0]._jdf.queryExecution().optimizedPlan().toString()
