@@ -61,39 +61,43 @@ def exact_stars(rows: np.ndarray, k: int, limit: int = 10) -> tuple[int, list[li
 
 def greedy_blocks(rows: np.ndarray, k: int) -> list[list[int]]:
     """Groups of k to 2k - 1: the k rows nearest (by differing cells) to the first free row, rest to the last group."""
-    free, out = list(range(len(rows))), []
+    rows = np.stack([np.unique(c, return_inverse=True)[1].reshape(-1) for c in rows.T], axis=1) if rows.size else rows
+    free, out = np.arange(len(rows)), []
     while len(free) >= 2 * k:
-        gap = [int((rows[free[0]] != rows[p]).sum()) for p in free]
-        chosen = [free[i] for i in sorted(range(len(free)), key=lambda i: (gap[i], i))[:k]]
-        out.append(chosen)
-        free = [p for p in free if p not in set(chosen)]
-    if free:
-        out.append(free)
+        gap = (rows[free] != rows[free[0]]).sum(axis=1)
+        chosen = np.argsort(gap, kind="stable")[:k]
+        out.append(free[chosen].tolist())
+        free = np.delete(free, chosen)
+    if len(free):
+        out.append(free.tolist())
     return out
 
 
 def greedy_suppress(df: DataFrame, pid: str, qis: list[str], k: int, target: int = 200) -> DataFrame:
-    """greedy_blocks inside hash-free regions of about ``target`` rows, then suppression."""
+    """greedy_blocks inside regions, then suppression.
+
+    Regions are even shares of about ``target`` rows (at least 2 k) in the order of the values, ties
+    by id, so a value of any number of rows spans as many regions as it needs.
+    """
     import pandas as pd
 
-    n = max(1, df.count() // max(target, 2 * k))
-    order = df.select(pid, *qis)
-    while True:
-        cut = order.withColumn("__r", F.pmod(F.xxhash64(*[F.col(q).cast("string") for q in qis[:1]]), F.lit(n)))
-        if n == 1 or cut.groupBy("__r").agg(F.count("*").alias("c")).where(F.col("c") < k).isEmpty():
-            break
-        n //= 2
+    from anonclust.plans.frames import running
+
+    n = df.count()
+    parts = max(1, n // max(target, 2 * k))
+    text = [F.col(q).cast("string").alias(q) for q in qis]
+    keyed = df.select(pid, *text).withColumn("__all", F.lit(0)).withColumn("__one", F.lit(1).cast("bigint")).withColumn("__at", F.struct(*qis, pid))
+    placed = running(keyed, "__all", "__at", "__one", "__rank").select(pid, *qis, F.floor((F.col("__rank") - 1) * parts / F.lit(max(n, 1))).alias("__r"))
 
     def one(frame):
         frame = frame.sort_values([*qis, pid], kind="stable").reset_index(drop=True)
-        blocks = greedy_blocks(frame[qis].astype(str).to_numpy(), k)
         label = np.zeros(len(frame), np.int64)
-        for b in blocks:
+        for b in greedy_blocks(frame[qis].astype(str).to_numpy(), k):
             label[b] = int(frame[pid].iloc[b].min())
         return pd.DataFrame({pid: frame[pid], "block": label})
 
-    groups = cut.groupBy("__r").applyInPandas(one, f"{pid} bigint, block bigint")
-    return suppress(df.join(groups, pid), "block", qis)
+    groups = placed.groupBy("__r").applyInPandas(one, f"{pid} bigint, block bigint")
+    return suppress(df.join(groups.hint("merge"), pid), "block", qis)
 
 
 def partition(df: DataFrame, dims: list[str], k: int, max_depth: int = 60) -> DataFrame:

@@ -125,3 +125,25 @@ def test_facilities_that_only_pay_for_all(spark):
     points, m = metric.build(df, [metric.Attribute("x")], pid="id", open_cost=F.lit(1e6))
     cl = B.facility_location(points, m)
     assert cl.assign.select("center_pid").distinct().count() == 1 and cl.assign.agg({"dist": "sum"}).first()[0] == 36.0
+
+
+def test_greedy_regions_of_one_value(spark):
+    """A value that most rows share is dealt over many regions, and still every group has k rows."""
+    df = spark.createDataFrame([(k, 0 if k < 1900 else k % 7, "abc"[k % 3]) for k in range(2000)], "id bigint, x int, c string")
+    made = kanon.greedy_suppress(df, "id", ["x", "c"], 5, 100).persist()
+    assert made.count() == 2000 and kanon.verify(made, ["x", "c"], 5)
+    assert made.groupBy("block").count().agg({"count": "max"}).first()[0] < 10
+    sizes = made._jdf.queryExecution().logical().toString()
+    assert "__rank" in sizes and "pmod" not in sizes
+
+
+@pytest.mark.parametrize("seed", range(4))
+def test_greedy_blocks_take_the_nearest_rows(seed):
+    rows = np.random.default_rng(seed).integers(0, 3, (43, 3)).astype(str).astype(object)
+    free, want = list(range(43)), []
+    while len(free) >= 10:
+        gap = [int((rows[free[0]] != rows[p]).sum()) for p in free]
+        chosen = [free[i] for i in sorted(range(len(free)), key=lambda i: (gap[i], i))[:5]]
+        want.append(chosen)
+        free = [p for p in free if p not in chosen]
+    assert kanon.greedy_blocks(rows, 5) == [*want, free]
