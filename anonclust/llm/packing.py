@@ -10,8 +10,10 @@ poured into the gaps and cut at their ends, so almost nothing is padded.
 Patterns are joined back to documents by rank.
 
 The token ids of a text come from the library; white-space chunks are encoded
-independently (the tokenizer drops white space and never merges across it),
-misses in one call, and kept in a bounded memo.
+independently (the tokenizer drops white space and never merges across it)
+and kept in a bounded memo.  New chunks of ASCII and Latin-1 letters are cut
+into the tokenizer's pre-tokens here, and each new one goes to its model alone;
+all others go through the whole tokenizer in one call.
 
 Defined results: a null text is an empty one, whose ids are just the closing
 id; an empty table gives no pieces; repeated rows are packed separately.
@@ -21,6 +23,7 @@ from __future__ import annotations
 
 import bisect
 import re
+import struct
 import zlib
 from collections import defaultdict
 
@@ -37,8 +40,12 @@ MEMO = 450_000
 MEMO_CHARS = 40
 #: white space of str.split() that the tokenizer's own class doesn't hold
 _ODD_SPACE = re.compile("[\x1c-\x1f]")
-#: the tokenizer's own pre-token pattern, for lower-case ASCII
-_ASCII_PIECES = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-z]+|[0-9]|[^\sa-z0-9]+")
+#: characters that normalisation leaves alone but for their case, which both sides lower alike
+_PLAIN = re.compile("[\x00-\x7fÀ-ÖØ-öø-ÿ]+")
+#: the tokenizer's own pre-token pattern, for lower-case ones of these
+_PLAIN_PIECES = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[a-zß-öø-ÿ]+|[0-9]|[^\sa-z0-9ß-öø-ÿ]+")
+#: the character that stands for a byte in the model's vocabulary, where it isn't the byte's own
+_BYTES = dict(zip([*range(0x21), *range(0x7F, 0xA1), 0xAD], map(chr, range(0x100, 0x144))))
 
 
 def model_path(name: str = "word_bpe_49k.json") -> str:
@@ -57,6 +64,7 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
+        self.model = self.tokenizer.model
         self.special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.memo: dict[str, bytes] = {}
         self.words: dict[str, bytes] = {}
@@ -74,19 +82,29 @@ class Encoder:
             out.update(zip(some, (ids[a:b] for a, b in zip(cuts, cuts[1:]))))
         return out
 
+    def word(self, w: str) -> bytes:
+        """Ids of a lower-case pre-token of plain characters."""
+        got = self.words.get(w)
+        if got is None:
+            raw = w if w.isascii() and w.isprintable() else w.encode().decode("latin-1").translate(_BYTES)
+            ids = [t.id for t in self.model.tokenize(raw)]
+            got = struct.pack(f"<{len(ids)}I", *ids)
+            if len(w) <= MEMO_CHARS:
+                self.words[w] = got
+        return got
+
     def learn(self, chunks: set[str]) -> dict[str, bytes]:
-        """Ids of new chunks; an ASCII chunk is put together from its lower-case pre-tokens."""
-        plain = {c: _ASCII_PIECES.findall(c.lower()) for c in chunks if c.isascii()}
+        """Ids of new chunks; a plain chunk is put together from its lower-case pre-tokens, one of letters only is one."""
         if len(self.words) > MEMO:
             self.words = {}
-        known = self.words
-        fresh = {w for ws in plain.values() for w in ws if w not in known}
-        found = self.library([*fresh, *(c for c in chunks if c not in plain)])
-        known.update((w, found[w]) for w in fresh if len(w) <= MEMO_CHARS)
-        get = lambda w: known.get(w) or found[w]
-        out = {c: b"".join(map(get, ws)) for c, ws in plain.items()}
-        out.update((c, found[c]) for c in chunks if c not in plain)
-        return out
+        word, out, others = self.word, {}, []
+        for c in chunks:
+            if c.isascii() or _PLAIN.fullmatch(c):
+                low = c.lower()
+                out[c] = word(low) if low.isalpha() else b"".join(map(word, _PLAIN_PIECES.findall(low)))
+            else:
+                others.append(c)
+        return out | self.library(others) if others else out
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
         if len(self.memo) > MEMO:
@@ -101,8 +119,10 @@ class Encoder:
                 continue
             chunks = t.split()
             parts = list(map(look, chunks))
-            out.append(parts)
-            if None in parts:
+            try:
+                out.append([b"".join(parts)])
+            except TypeError:  # some are new
+                out.append(parts)
                 at = [k for k, p in enumerate(parts) if p is None]
                 holes.append((parts, at, [chunks[k] for k in at]))
         if holes:
