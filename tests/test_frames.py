@@ -228,3 +228,20 @@ def test_wide_points_by_tiles(spark, monkeypatch):
         got = {(r.a, r.b): r.dist for r in near.pairs(points, m, 1.2).collect()}
         assert set(got) == {(int(a), int(b)) for a, b in zip(*np.nonzero(dist <= 1.2 + 1e-9))} and all(abs(d - dist[k]) < 1e-8 for k, d in got.items())
         assert abs(near.largest_rth(points, m, 4) - np.sort(dist, axis=1)[:, 3].max()) < 1e-8
+
+
+def test_rounded_equals_round_and_pairs_need_little_of_it(spark):
+    """The cheap form has the same bits, halves, edges and large values included, and pairs under rho aren't rounded to be found."""
+    rng = np.random.default_rng(11)
+    x = np.concatenate([rng.random(20000) * 10.0 ** rng.integers(-9, 9, 20000), (rng.integers(0, 10**6, 5000) + 0.5) / 1e6, (rng.integers(0, 10**6, 5000) + 0.5) / 1e9, rng.integers(0, 10**9, 5000) / 1e9, [0.0, -0.3, 9999.9999999995, 1e4, 1e15, 1e300, float("inf")]])
+    df = spark.createDataFrame([(float(v),) for v in x], "x double")
+    for digits in (6, 9):
+        assert df.where(~metric.rounded(F.col("x"), digits).eqNullSafe(F.round("x", digits))).count() == 0
+    for norm, rho in (("L2", 0.3), ("L1", 0.5), ("Linf", 0.2)):
+        rows = [(k, [round(float(a), 1), round(float(b), 1)], ["u" if k % 3 else None], 1) for k, (a, b) in enumerate(rng.random((150, 2)) * 2)]
+        points, m = spark.createDataFrame(rows, "pid bigint, num array<double>, cat array<string>, wt bigint"), metric.Metric(norm, 2, (0.1,))
+        dist = m.matrix(np.array([r[1] for r in rows]), np.array([r[2] for r in rows], object))
+        got = near.pairs(points, m, rho)
+        assert {(r.a, r.b, r.dist) for r in got.collect()} == {(int(a), int(b), dist[a, b]) for a, b in zip(*np.nonzero(dist <= rho + 1e-9))}
+    plan = got._jdf.queryExecution().optimizedPlan().toString()
+    assert "Join Inner" in plan and "<= 0.2)" in plan
