@@ -245,3 +245,15 @@ def test_rounded_equals_round_and_pairs_need_little_of_it(spark):
         assert {(r.a, r.b, r.dist) for r in got.collect()} == {(int(a), int(b), dist[a, b]) for a, b in zip(*np.nonzero(dist <= rho + 1e-9))}
     plan = got._jdf.queryExecution().optimizedPlan().toString()
     assert "Join Inner" in plan and "<= 0.2)" in plan
+
+
+def test_categories_that_differ_leave_less_for_the_coordinates(spark):
+    """Under L1 all sets of categories that may differ are joined apart: the pairs are those of the matrix, each once."""
+    rng = np.random.default_rng(12)
+    rows = [(k, [round(float(a), 2), round(float(b), 2)], [["u", "v", None][k % 3], ["x", None, "z", "\0"][k // 7 % 4]], 1) for k, (a, b) in enumerate(rng.random((120, 2)) * 8)]
+    points, m = spark.createDataFrame(rows, "pid bigint, num array<double>, cat array<string>, wt bigint"), metric.Metric("L1", 2, (5.0, 2.0))
+    dist = m.matrix(np.array([r[1] for r in rows]), np.array([r[2] for r in rows], object))
+    for rho, joins in ((6.0, 3), (1.0, 1), (2.0, 2)):
+        got = near.pairs(points, m, rho)
+        assert sorted((r.a, r.b, r.dist) for r in got.collect()) == [(int(a), int(b), dist[a, b]) for a, b in zip(*np.nonzero(dist <= rho + 1e-9))]
+        assert got._jdf.queryExecution().optimizedPlan().toString().count("Join Inner") == joins
