@@ -257,3 +257,54 @@ def test_categories_that_differ_leave_less_for_the_coordinates(spark):
         got = near.pairs(points, m, rho)
         assert sorted((r.a, r.b, r.dist) for r in got.collect()) == [(int(a), int(b), dist[a, b]) for a, b in zip(*np.nonzero(dist <= rho + 1e-9))]
         assert got._jdf.queryExecution().optimizedPlan().toString().count("Join Inner") == joins
+
+
+def test_widths_of_cells_are_counted_in_one_pass(spark):
+    rng = np.random.default_rng(13)
+    rows = [(k, [float(a), float(b)], ["uv"[k % 2], None if k % 5 else "x"], 1 + k % 2) for k, (a, b) in enumerate(rng.normal(0, 3, (300, 2)))]
+    points = spark.createDataFrame(rows, "pid bigint, num array<double>, cat array<string>, wt bigint")
+    for norm in ("L2", "L1", "Linf"):
+        m = metric.Metric(norm, 2, (5.0, 2.0))
+        counts = near.thin_counts(points, m, 0.3, 5, 8)
+        assert counts == [near.thin(points, m, 0.3 * 2**j, 5).count() for j in range(8)] and counts[0] > counts[-1]
+
+
+def test_bound_of_uneven_texts_takes_few_rounds(spark, monkeypatch):
+    """Sizes, languages and sources as documents have them, some of them rare: few joins, and an end if more points than sought at once are rare."""
+    rng = np.random.default_rng(14)
+    size = np.log1p(np.floor(np.exp(rng.normal(7, 1.5, 1500))))
+    lang, source = rng.choice(["en", "de", "fr"], 1500, p=[0.6, 0.3, 0.1]).tolist(), [f"src{k}" for k in rng.geometric(0.3, 1500) % 12]
+    rows = [(k, float(s), lang[k], f"rare{k % 9}" if k < 27 else source[k]) for k, s in enumerate(size)]
+    points, m = metric.build(spark.createDataFrame(rows, "id bigint, size double, lang string, source string"), [metric.Attribute("size"), metric.Attribute("lang", weight=2.0), metric.Attribute("source")], "L1", pid="id")
+    dist = np.sort(m.matrix(size.reshape(-1, 1), np.array([[x[2], x[3]] for x in rows], object)), axis=1)
+    nodes, asked, plain = exact.nodes_of(points, m), [], near.pairs
+    monkeypatch.setattr(near, "pairs", lambda p, m, rho, *more: asked.append(rho) or plain(p, m, rho, *more))
+    assert near.largest_rth(nodes, m, 5) == dist[:, 4].max() and len(asked) <= 4
+    monkeypatch.setattr(near, "LEVELS", 3)
+    monkeypatch.setattr(near, "SCARCE", 2)
+    monkeypatch.setattr(near, "FEW", 2)
+    for r in (2, 5):
+        assert near.largest_rth(nodes, m, r) == dist[:, r - 1].max()
+    # many points that lack neighbours of their own source are sought just beyond its weight, not at twice the width
+    monkeypatch.setattr(near, "MEETINGS", 0)
+    asked.clear()
+    assert near.largest_rth(nodes, m, 5) == dist[:, 4].max() > 1.0 and any(1.0 < x < 1.1 for x in asked)
+    got = {x.pid: x.rth for x in near.rth_distance(points, m, 5).collect()}
+    assert sorted(got.values()) == sorted(dist[:, 4].tolist())
+
+
+def test_radii_of_a_search_stop_just_beyond_categories():
+    m = metric.Metric("L1", 1, (2.0, 1.0))
+    steps = [0.5]
+    while steps[-1] < 6:
+        steps.append(near._wider(m, steps[-1], 0.01))
+    assert all(a < b for a, b in zip(steps, steps[1:])) and {1.01, 2.01, 3.01} <= set(steps)
+    assert near._wider(metric.Metric("L1", 1, (1e6,)), 1e6, 1e-12) > 1e6 and near._wider(metric.Metric("L2", 1, (2.0,)), 1.5, 0.01) == 3.0
+
+
+def test_cost_of_coincident_points_is_that_of_the_smallest_id(spark):
+    rows = [(5, [1.0, 2.0], ["u"], 1, 5.0), (3, [1.0, 2.0], ["u"], 2, 7.0), (4, [1.0, 2.0], [None], 1, 1.0), (9, [-0.0, 2.0], ["u"], 1, 2.0), (8, [0.0, 2.0], ["u"], 1, 3.0)]
+    points = spark.createDataFrame(rows, "pid bigint, num array<double>, cat array<string>, wt bigint, open_cost double")
+    cells = scale.snap(points, metric.Metric("L2", 2, (1.0,)))
+    assert sorted((x.cell, x.num, x.cat, x.wt, x.open_cost) for x in cells.collect()) == [(3, [1.0, 2.0], ["u"], 3, 7.0), (4, [1.0, 2.0], [None], 1, 1.0), (8, [0.0, 2.0], ["u"], 2, 3.0)]
+    assert "SortAggregate" not in cells._jdf.queryExecution().executedPlan().toString()
